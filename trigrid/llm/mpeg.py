@@ -209,9 +209,8 @@ def store_media(docs: DataFrame) -> DataFrame:
 
     def write(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            texts = strings(batch)
-            for k in range(0, len(texts), 500):
-                part = texts[k : k + 500]
+            for k in range(0, batch.num_rows, 500):
+                part = strings(batch.slice(k, 500))
                 yield pa.RecordBatch.from_arrays(
                     [batch.column("doc_id").slice(k, len(part)), pa.array([len(t.encode()) for t in part], pa.int64()), pa.array([store(padded(t)) for t in part], pa.binary())],
                     names=["doc_id", "n_bytes", "media"],
@@ -229,10 +228,9 @@ def read_media(media: DataFrame) -> DataFrame:
     }
 
     def read(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in (b.slice(k, 200) for b in batches for k in range(0, b.num_rows, 200)):
             rows = []
-            raw = batch.column("media").to_pylist()
-            for data in raw:
+            for data in batch.column("media").to_pylist():
                 s = parse(data or b"")
                 rows.append((s.payload, s.samples, s.hertz, s.offsets, len(s.offsets), s.crc_bad, s.resyncs, s.vbr_frames, s.vbr_bytes, data))
             cols = list(zip(*rows, strict=True)) or [()] * len(added)
@@ -248,25 +246,28 @@ def read_media(media: DataFrame) -> DataFrame:
 
 def media_digest(docs: DataFrame) -> DataFrame:
     """Hashes of what was stored and read back, and the stream's features as text."""
-    read = read_media(store_media(docs))
+    kinds = [pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.int64(), pa.int64(), pa.string(), pa.string()]
+    names = ["doc_id", "n_bytes", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature"]
 
     def digest(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             rows = []
-            for r in batch.to_pylist():
-                seek = zlib.crc32(np.array(r["offsets"], dtype="<u8").tobytes())
+            for k in range(batch.num_rows):  # one stream in memory at a time
+                m = batch.column("media")[k].as_py()
+                s = parse(m)
+                seek = zlib.crc32(np.array(s.offsets, dtype="<u8").tobytes())
+                samples, hertz = s.duration
                 feature = (
-                    f"mpeg1-layer3 frames={r['frames']} duration={r['samples']}/{r['hertz'] or 1}s crc_bad={r['crc_bad']} "
-                    f"resyncs={r['resyncs']} vbr={r['vbr_frames']}/{r['vbr_bytes']} seek_crc32={seek}"
+                    f"mpeg1-layer3 frames={len(s.offsets)} duration={samples}/{hertz}s crc_bad={s.crc_bad} "
+                    f"resyncs={s.resyncs} vbr={s.vbr_frames}/{s.vbr_bytes} seek_crc32={seek}"
                 )
-                p, m = r["payload"], r["media"]
-                rows.append((r["doc_id"], r["n_bytes"], len(p), hashlib.sha256(p).hexdigest(), zlib.crc32(p[-64:]), len(m), hashlib.sha256(m).hexdigest(), feature))
-            kinds = [pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.int64(), pa.int64(), pa.string(), pa.string()]
-            names = ["doc_id", "n_bytes", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature"]
-            cols = list(zip(*rows, strict=True)) or [()] * 8
-            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, kinds, strict=True)], names=names)
-
-    return read.mapInArrow(
+                p = s.payload
+                rows.append((len(p), hashlib.sha256(p).hexdigest(), zlib.crc32(p[-64:]), len(m), hashlib.sha256(m).hexdigest(), feature))
+            cols = list(zip(*rows, strict=True)) or [()] * 6
+            own = [batch.column("doc_id"), batch.column("n_bytes")]
+            yield pa.RecordBatch.from_arrays([*own, *(pa.array(c, t) for c, t in zip(cols, kinds[2:], strict=True))], names=names)
+
+    return store_media(docs).mapInArrow(
         digest,
         "doc_id long, n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string",
     )
