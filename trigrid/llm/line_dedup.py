@@ -16,6 +16,7 @@ from pyspark.sql import functions as F
 
 from .common import word_key
 
+SALTS = 16
 STRIPPED = " \t\n\x0b\x0c\r"
 
 
@@ -42,9 +43,11 @@ def line_dedup(
         .where(F.col("_n") >= min_docs)
         .select("_h", "_g", "_keeper")
     )
-    # A hot line makes one large key here; it stands directly under a sort-merge join, which AQE splits.
+    # A hot line would be one large key here, so documents are salted and the few repeated lines stand under every salt.
+    salted = hashed.withColumn("_salt", F.pmod(F.xxhash64("_id"), F.lit(SALTS)).cast("int"))
+    every = repeated.withColumn("_salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
     dropped = (
-        hashed.join(repeated.hint("merge"), ["_h", "_g"])
+        salted.join(every.hint("merge"), ["_h", "_g", "_salt"])
         .where(F.col("_id") < F.col("_keeper"))
         .groupBy("_id")
         .agg(F.collect_list("_pos").alias("_gone"))
