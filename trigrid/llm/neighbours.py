@@ -36,7 +36,8 @@ def build_index(vectors: DataFrame, pivots: int = 256, depth: int = 64) -> tuple
     own = usable(vectors).groupBy("vec_id").agg(F.max("v").alias("v"))
     chosen = own.orderBy(F.xxhash64(F.lit("pivot"), "vec_id"), "vec_id").limit(pivots).toArrow().column("v").to_pylist()
     dim = len(chosen[0]) if chosen else 0
-    basis = np.array([c for c in chosen if len(c) == dim], dtype=np.float64).reshape(-1, dim)
+    same = [c for c in chosen if len(c) == dim]
+    basis = np.array(same, dtype=np.float64).reshape(len(same), dim)
     norm = basis / np.maximum(np.linalg.norm(basis, axis=1, keepdims=True), 1e-300)
 
     def order(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
