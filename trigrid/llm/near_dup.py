@@ -7,8 +7,8 @@ threshold is confirmed on the full sets.
 
 No bucket is expanded into all its pairs. First each member meets the smallest class of its bucket; confirmed links
 give components. Then, only in buckets that still hold several components, the members outside the largest one are compared
-with the rest, by blocks of bounded size, on packed signatures; pairs that may reach the threshold are confirmed.
-A link inside a component changes nothing and is not asked for.
+with the rest, by blocks of bounded size: packed signatures rule pairs out, full sets decide within the block, and one link for
+each member and other component leaves it. A link inside a component changes nothing and is not asked for.
 
 Defined cases: no words or null text: an empty set, linked with nothing. One to four words: the whole sequence
 is the one shingle. Rows of one doc_id count as one document; if their texts differ, the least one is
@@ -34,7 +34,7 @@ BANDS = MINIMA // ROWS
 #: Texts hashed together, in bytes, so that the arrays stay small.
 CHUNK = 1 << 20
 #: Members of a bucket compared in one block.
-BLOCK = 2048
+BLOCK = 512
 
 _rng = np.random.Generator(np.random.PCG64(7))
 _A = (_rng.integers(0, 1 << 32, MINIMA, dtype=np.uint32) | np.uint32(1))[:, None]
@@ -249,7 +249,7 @@ def near_duplicates(docs: DataFrame, percent: int = 85) -> DataFrame:
         .where("kinds > 1")
         .select("key", F.col("top.component").alias("main"), F.ceil(F.col("top.n") / BLOCK).cast("int").alias("mains"), F.ceil((F.col("total") - F.col("top.n")) / BLOCK).cast("int").alias("others"))
     )
-    rest = held.join(opened.hint("merge"), "key").join(classes.select("rep", "packed").hint("merge"), "rep")
+    rest = held.join(opened.hint("merge"), "key").join(classes.select("rep", "packed", "bands").hint("merge"), "rep").join(texts.hint("merge"), "rep")
     rest = rest.withColumn("outside", F.col("component") != F.col("main")).withColumn("h", F.xxhash64("rep"))
     # A member outside meets every block; a member of the main component meets the blocks of those outside.
     i = F.when(F.col("outside"), F.pmod("h", "others")).cast("int")
@@ -261,10 +261,11 @@ def near_duplicates(docs: DataFrame, percent: int = 85) -> DataFrame:
             F.transform(F.sequence(F.lit(0), F.col("others") - 1), lambda j: F.struct(j.alias("i"), (-1 - i).alias("j"), F.lit(False).alias("query"))),
         ),
     ).otherwise(F.transform(F.sequence(F.lit(0), F.col("others") - 1), lambda j: F.struct(j.alias("i"), F.pmod("h", "mains").cast("int").alias("j"), F.lit(False).alias("query"))))
-    dealt = rest.select("key", "rep", "component", "packed", F.explode(to).alias("to")).select("key", "to.i", "to.j", "to.query", "rep", "component", "packed")
-    more = dealt.repartition("key", "i", "j").sortWithinPartitions("key", "i", "j").mapInArrow(functools.partial(_blocks, bound), "a long, b long")
-    again = materialize(more.distinct().join(first, ["a", "b"], "left_anti"), "pairs")
-    label = components(links.unionByName(_confirmed(again, texts, percent)))
+    columns = ["rep", "component", "packed", "bands", "text"]
+    dealt = rest.select("key", *columns, F.explode(to).alias("to")).select("key", "to.i", "to.j", "to.query", *columns)
+    work = functools.partial(_blocks, bound, percent)
+    more = dealt.repartition("key", "i", "j").sortWithinPartitions("key", "i", "j").mapInArrow(work, "a long, b long")
+    label = components(links.unionByName(more))
 
     of_digest = classes.select("digest", "rep").join(label.withColumnRenamed("id", "rep"), "rep", "left").select("digest", F.coalesce("component", "rep").alias("component"))
     mine = signed.select("doc_id", "n_shingles", "digest").join(of_digest.hint("merge"), "digest", "left")
@@ -273,24 +274,64 @@ def near_duplicates(docs: DataFrame, percent: int = 85) -> DataFrame:
     return mine.select("doc_id", "n_shingles", component).withColumn("kept", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(True)))
 
 
-def _blocks(bound: float, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Rows sorted by block; pairs of a query and another row of the block, in different components, that may be similar."""
+def shared_counts(left: list[np.ndarray], right: list[np.ndarray], width: int = 4096) -> np.ndarray:
+    """How many elements each set of ``left`` has in common with each of ``right``: products of membership columns."""
+    both = left + right
+    row = np.repeat(np.arange(len(both)), [len(s) for s in both])
+    label = np.unique(np.concatenate(both), return_inverse=True)[1] if len(row) else np.empty(0, np.int64)
+    order = np.argsort(label, kind="stable")
+    row, label = row[order], label[order]
+    out = np.zeros((len(left), len(right)), dtype=np.float32)
+    for k in range(0, int(label[-1]) + 1 if len(label) else 0, width):
+        part = slice(np.searchsorted(label, k), np.searchsorted(label, k + width))
+        member = np.zeros((len(both), width), dtype=np.float32)
+        member[row[part], label[part] - k] = 1
+        out += member[: len(left)] @ member[len(left) :].T
+    return out.astype(np.int64)
+
+
+def _linked(batches: list[pa.RecordBatch], bound: float, percent: int) -> pa.RecordBatch | None:
+    """One confirmed link, if there is any, for each query and each other component of a block."""
+    t = pa.Table.from_batches(batches)
+    query = t.column("query").to_numpy()
+    if query.all() or not query.any():
+        return None
+    t = t.combine_chunks().to_batches()[0]
+    key, j = t.column("key")[0].as_py(), t.column("j")[0].as_py()
+    sigs, rep, comp = _words_of(t, "packed"), t.column("rep").to_numpy(), t.column("component").to_numpy()
+    bands = t.column("bands").flatten().to_numpy().reshape(len(rep), BANDS)
+    other, asks, meets = np.flatnonzero(~query), [], []
+    for k in np.flatnonzero(query):
+        near = other[(comp[other] != comp[k]) & (estimate(sigs[k][None, :], sigs[other]) >= bound)]
+        if j < 0:  # two members outside the main component: each is the other's query
+            near = near[rep[near] > rep[k]]
+        # A pair is looked at in the first bucket that it shares.
+        near = near[bands[k][(bands[near] == bands[k]).argmax(axis=1)] == key]
+        asks.append(np.full(len(near), k)), meets.append(near)
+    asks, meets = np.concatenate(asks), np.concatenate(meets)
+    if not len(asks):
+        return None
+    left, lk = np.unique(asks, return_inverse=True)
+    right, rk = np.unique(meets, return_inverse=True)
+    text = t.column("text")
+    sets = {int(k): s for k in {*left.tolist(), *right.tolist()} for s in shingle_sets([text[k].as_py().encode()])}
+    ls, rs = [sets[k] for k in left.tolist()], [sets[k] for k in right.tolist()]
+    if len(asks) > 64:
+        shared = shared_counts(ls, rs)[lk, rk]
+    else:
+        shared = np.array([len(np.intersect1d(ls[x], rs[y], assume_unique=True)) for x, y in zip(lk, rk, strict=True)])
+    union = np.array([len(s) for s in ls])[lk] + np.array([len(s) for s in rs])[rk] - shared
+    good = 100 * shared >= percent * union
+    asks, meets = asks[good], meets[good]
+    once = np.unique(np.stack([rep[asks], comp[meets]]), axis=1, return_index=True)[1] if len(asks) else []
+    return pa.RecordBatch.from_arrays([pa.array(rep[asks[once]] if len(asks) else [], pa.int64()), pa.array(rep[meets[once]] if len(asks) else [], pa.int64())], names=["a", "b"])
+
+
+def _blocks(bound: float, percent: int, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Rows sorted by block; confirmed links between a query and another row of the block, in different components."""
     held: list[pa.RecordBatch] = []
     now = None
 
-    def flush() -> pa.RecordBatch | None:
-        t = pa.Table.from_batches(held).combine_chunks().to_batches()[0]
-        query = t.column("query").to_numpy(zero_copy_only=False)
-        if query.all() or not query.any():
-            return None
-        sigs, rep, comp = _words_of(t, "packed"), t.column("rep").to_numpy(), t.column("component").to_numpy()
-        other, out = np.flatnonzero(~query), []
-        for k in np.flatnonzero(query):
-            near = other[(comp[other] != comp[k]) & (estimate(sigs[k][None, :], sigs[other]) >= bound)]
-            out.append(np.stack([np.minimum(rep[near], rep[k]), np.maximum(rep[near], rep[k])]))
-        a, b = np.concatenate(out, axis=1)
-        return pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], names=["a", "b"])
-
     for batch in batches:
         keys = np.stack([batch.column(c).to_numpy().astype(np.int64) for c in ("key", "i", "j")], axis=1)
         if not len(keys):
@@ -299,12 +340,12 @@ def _blocks(bound: float, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.Reco
         for a, b in zip(cuts[:-1], cuts[1:], strict=True):
             key = tuple(keys[a])
             if key != now and held:
-                if (found := flush()) is not None:
+                if (found := _linked(held, bound, percent)) is not None:
                     yield found
                 held = []
             now = key
             held.append(batch.slice(a, b - a))
-    if held and (found := flush()) is not None:
+    if held and (found := _linked(held, bound, percent)) is not None:
         yield found
 
 
