@@ -155,7 +155,9 @@ def _open(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple]:
             docs, sizes = batch.column("docs")[k].as_py(), batch.column("sizes")[k].as_py()
             places = np.frombuffer(batch.column("places")[k].as_py(), dtype="<u4")
             ends = np.cumsum(sizes)
-            yield docs, [places[e - n : e].tolist() for e, n in zip(ends.tolist(), sizes, strict=True)], batch.column("ids")[k].as_py(), batch.column("decoded")[k].as_py()
+            # One text's places at a time: as Python numbers they take nine times their room.
+            at = (places[e - n : e].tolist() for e, n in zip(ends.tolist(), sizes, strict=True))
+            yield docs, at, batch.column("ids")[k].as_py(), batch.column("decoded")[k].as_py()
 
 
 def token_digest(docs: DataFrame, name: str = "byte_bpe_multi_50k.tiktoken") -> DataFrame:

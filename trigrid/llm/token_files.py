@@ -117,8 +117,9 @@ def write_files(docs: DataFrame, path: str | None = None, tokenizer: str = "byte
     return docs.sparkSession.read.parquet(path)
 
 
-def read_files(files: DataFrame) -> DataFrame:
-    """doc_id, part, segment, place (in the segment), first (ids before it in the segment), ids (binary) of every document."""
+def read_files(files: DataFrame, with_ids: bool = True) -> DataFrame:
+    """doc_id, part, segment, place (in the segment), first (ids before it in the segment), n_tokens, ids_crc32 and, unless
+    left out, ids (binary) of every document."""
 
     def read(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -129,12 +130,14 @@ def read_files(files: DataFrame) -> DataFrame:
                 yield pa.RecordBatch.from_arrays(
                     [
                         pa.array(docs, pa.int64()), pa.array([batch.column("part")[k].as_py()] * n, pa.int32()), pa.array([batch.column("segment")[k].as_py()] * n, pa.int32()),
-                        pa.array(range(n), pa.int32()), pa.array(np.cumsum(sizes) - sizes), pa.array(ids, pa.binary()),
+                        pa.array(range(n), pa.int32()), pa.array(np.cumsum(sizes) - sizes), pa.array(sizes),
+                        pa.array([zlib.crc32(x) for x in ids], pa.int64()), *([pa.array(ids, pa.binary())] if with_ids else []),
                     ],
-                    names=["doc_id", "part", "segment", "place", "first", "ids"],
+                    names=["doc_id", "part", "segment", "place", "first", "n_tokens", "ids_crc32", *(["ids"] if with_ids else [])],
                 )
 
-    return files.select("part", "segment", "content").mapInArrow(read, "doc_id long, part int, segment int, place int, first long, ids binary")
+    schema = "doc_id long, part int, segment int, place int, first long, n_tokens long, ids_crc32 long" + (", ids binary" if with_ids else "")
+    return files.select("part", "segment", "content").mapInArrow(read, schema)
 
 
 def starts(files: DataFrame) -> DataFrame:
@@ -152,14 +155,6 @@ def file_digest(docs: DataFrame) -> DataFrame:
     """doc_id, start, n_tokens and checksum of each document, all from the files read back."""
     files = write_files(docs)
 
-    def digest(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            ids = batch.column("ids").to_pylist()
-            yield pa.RecordBatch.from_arrays(
-                [*(batch.column(c) for c in ("doc_id", "part", "segment", "first")), pa.array([len(x) // 4 for x in ids], pa.int64()), pa.array([zlib.crc32(x) for x in ids], pa.int64())],
-                names=["doc_id", "part", "segment", "first", "n_tokens", "ids_crc32"],
-            )
-
-    read = read_files(files).mapInArrow(digest, "doc_id long, part int, segment int, first long, n_tokens long, ids_crc32 long")
+    read = read_files(files, with_ids=False)
     placed = read.join(starts(files.select("part", "segment", "n_ids")), ["part", "segment"])
     return placed.select("doc_id", (F.col("before") + F.col("first")).alias("start"), "n_tokens", "ids_crc32")

@@ -14,8 +14,8 @@ import numpy as np
 from trigrid import _tokenizer_assets
 import regex
 
-#: Distinct words that a cache holds before it starts anew: some 150 MB.
-CACHE_WORDS = 1_000_000
+#: Distinct words that a cache holds before it starts anew: some 130 MB.
+CACHE_WORDS = 600_000
 #: New words encoded in one call of the library.
 CALL_WORDS = 4_000
 
