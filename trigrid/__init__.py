@@ -1,0 +1 @@
+"""Triangle listing under a memory bound, written for Spark."""
