@@ -1 +1 @@
-
+"""Arrow functions, aggregates and table functions over lists."""
