@@ -127,9 +127,10 @@ def _both_p(s: SparkSession, d: str) -> DataFrame:
 
 _COST = f"SELECT method, io_companion, lookups, CAST(p AS INT) AS p FROM ({_union([('16', cost_sql(MAIN, 16)), ('64', cost_sql(MAIN, 64))], 'p')})"
 _AGG = [F.sum("io_companion").alias("io")]
-add("cost_rollup", lambda s, d: _both_p(s, d).rollup("method", "p").agg(*_AGG), f"SELECT method, p, CAST(sum(io_companion) AS BIGINT) AS io FROM ({_COST}) GROUP BY ROLLUP (method, p)")
-add("cost_cube", lambda s, d: _both_p(s, d).cube("method", "p").agg(*_AGG), f"SELECT method, p, CAST(sum(io_companion) AS BIGINT) AS io FROM ({_COST}) GROUP BY CUBE (method, p)")
-add("cost_gsets", lambda s, d: s.sql("SELECT method, p, sum(io_companion) AS io FROM {c} GROUP BY GROUPING SETS ((method), (p))", c=_both_p(s, d)), f"SELECT method, p, CAST(sum(io_companion) AS BIGINT) AS io FROM ({_COST}) GROUP BY GROUPING SETS ((method), (p))")
+_KEYS = [F.coalesce("method", F.lit("all")).alias("method"), F.coalesce("p", F.lit(0)).alias("p")]  # a total is named, not null
+add("cost_rollup", lambda s, d: _both_p(s, d).rollup("method", "p").agg(*_AGG).select(*_KEYS, "io"), f"SELECT coalesce(method, 'all') AS method, coalesce(p, 0) AS p, io FROM (SELECT method, p, CAST(sum(io_companion) AS BIGINT) AS io FROM ({_COST}) GROUP BY ROLLUP (method, p))")
+add("cost_cube", lambda s, d: _both_p(s, d).cube("method", "p").agg(*_AGG).select(*_KEYS, "io"), f"SELECT coalesce(method, 'all') AS method, coalesce(p, 0) AS p, io FROM (SELECT method, p, CAST(sum(io_companion) AS BIGINT) AS io FROM ({_COST}) GROUP BY CUBE (method, p))")
+add("cost_gsets", lambda s, d: s.sql("SELECT coalesce(method, 'all') AS method, coalesce(p, 0) AS p, sum(io_companion) AS io FROM {c} GROUP BY GROUPING SETS ((method), (p))", c=_both_p(s, d)), f"SELECT coalesce(method, 'all') AS method, coalesce(p, 0) AS p, io FROM (SELECT method, p, CAST(sum(io_companion) AS BIGINT) AS io FROM ({_COST}) GROUP BY GROUPING SETS ((method), (p)))")
 add("cost_pivot", lambda s, d: _both_p(s, d).groupBy("p").pivot("method", list(_M)).agg(F.sum("io_companion")), "SELECT p, " + ", ".join(f"CAST(sum(io_companion) FILTER (WHERE method = '{m}') AS BIGINT) AS {m}" for m in _M) + f" FROM ({_COST}) GROUP BY p")
 add("best_c1", lambda s, d: QUERIES["w09_c1_sweep"](s, d).agg(F.min_by("c1", "io_companion").alias("c1"), F.min("io_companion").alias("io")), f"SELECT arg_min(c1, io_companion) AS c1, min(io_companion) AS io FROM ({ORACLES['w09_c1_sweep']})")
 simple("deg_moments", lambda s, d: _deg(s, d).agg(F.sum(F.col("od") * F.col("od")).alias("pi"), F.round(F.avg("od"), 6).alias("mean"), F.round(F.stddev_pop("od"), 6).alias("sd")), "SELECT CAST(sum(od * od) AS BIGINT) AS pi, round(avg(od), 6) AS mean, round(stddev_pop(od), 6) AS sd FROM {d}")
@@ -149,7 +150,7 @@ simple("win_runs", lambda s, d: s.sql(models.DIGEST, d=_deg(s, d)).agg(F.count(F
 _ev = lambda s, d: table(s, d, "events", "event_id", "user_id", "ts", "value").withColumn("at", F.expr("timestampdiff(MICROSECOND, timestamp_ntz'1970-01-01 00:00:00', ts)"))
 simple("win_range", lambda s, d: _ev(s, d).select("event_id", F.count(F.lit(1)).over(Window.partitionBy("user_id").orderBy("at").rangeBetween(-3_600_000_000, 0)).alias("n")), "SELECT event_id, count(*) OVER (PARTITION BY user_id ORDER BY epoch_us(ts) RANGE BETWEEN 3600000000 PRECEDING AND CURRENT ROW) AS n FROM events")
 _list = Window.partitionBy("hi").orderBy("lo").rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
-simple("win_first_last", lambda s, d: _arcs(s, d).select("hi", "lo", F.first("lo").over(_list).alias("first"), F.last("lo").over(_list).alias("last"), F.nth_value("lo", 2).over(_list).alias("second")), "SELECT hi, lo, min(lo) OVER (PARTITION BY hi) AS first, max(lo) OVER (PARTITION BY hi) AS last, nth_value(lo, 2) OVER (PARTITION BY hi ORDER BY lo ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING) AS second FROM {a}")
+simple("win_first_last", lambda s, d: _arcs(s, d).select("hi", "lo", F.first("lo").over(_list).alias("first"), F.last("lo").over(_list).alias("last"), F.coalesce(F.nth_value("lo", 2).over(_list), F.lit(0)).alias("second")), "SELECT hi, lo, min(lo) OVER (PARTITION BY hi) AS first, max(lo) OVER (PARTITION BY hi) AS last, coalesce(nth_value(lo, 2) OVER (PARTITION BY hi ORDER BY lo ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING), 0) AS second FROM {a}")
 # -- order
 simple("sort_global", lambda s, d: _arcs(s, d).orderBy("hi", "lo"), "SELECT hi, lo FROM {a}")
 simple("sort_within", lambda s, d: _arcs(s, d).repartition("hi").sortWithinPartitions("hi", "lo"), "SELECT hi, lo FROM {a}")
