@@ -13,7 +13,7 @@ from __future__ import annotations
 
 import base64
 import hashlib
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 from functools import lru_cache
 
 import numpy as np
@@ -26,7 +26,7 @@ from .common import strings, texts_of
 
 SLOTS = 1 << 16
 #: Characters of text whose distinct words are encoded together.
-CHUNK = 24 << 20
+CHUNK = 8 << 20
 
 
 @lru_cache(maxsize=2)
@@ -52,6 +52,11 @@ def _constants(spark: SparkSession, name: str) -> tuple[Column, Column]:
     return rank_map, listed.select(F.transform("all", lambda s: s["piece"])).scalar()
 
 
+def let(value: Column, body: Callable[[Column], Column]) -> Column:
+    """``body`` of a value that is computed once: inside a lambda, Spark computes a repeated expression at each place."""
+    return F.get(F.transform(F.array(value), body), F.lit(0))
+
+
 def encode_words(words: Column, rank_map: Column) -> Column:
     """An array of id arrays, one for each word of ``words`` (an array of binary)."""
 
@@ -63,24 +68,25 @@ def encode_words(words: Column, rank_map: Column) -> Column:
         parts = F.transform(F.sequence(F.lit(1), n), lambda i: F.substring(word, i, F.lit(1)))
         scores = F.when(n > 1, F.transform(F.sequence(F.lit(1), n - 1), lambda i: rank(F.substring(word, i, F.lit(2))))).otherwise(F.array().cast("array<int>"))
 
-        def step(acc: Column, _: Column) -> Column:
-            parts, scores = acc["p"], acc["s"]
-            low = F.array_min(scores)
-            at = F.array_position(scores, low).cast("int")
+        def merged(parts: Column, scores: Column, at: Column, joined: Column) -> Column:
             # Only the two pairs beside the joined piece change.
-            joined = F.concat(F.get(parts, at - 1), F.get(parts, at))
-            before = F.when(at > 1, F.concat(F.slice(scores, F.lit(1), at - 2), F.array(rank(F.concat(F.get(parts, at - 2), joined))))).otherwise(F.array().cast("array<int>"))
-            after = F.when(at < F.size(scores), F.concat(F.array(rank(F.concat(joined, F.get(parts, at + 1)))), F.slice(scores, at + 2, F.size(scores)))).otherwise(F.array().cast("array<int>"))
-            merged = F.struct(
+            none = F.array().cast("array<int>")
+            before = F.when(at > 1, F.concat(F.slice(scores, F.lit(1), at - 2), F.array(rank(F.concat(F.get(parts, at - 2), joined))))).otherwise(none)
+            after = F.when(at < F.size(scores), F.concat(F.array(rank(F.concat(joined, F.get(parts, at + 1)))), F.slice(scores, at + 2, F.size(scores)))).otherwise(none)
+            return F.struct(
                 F.concat(F.slice(parts, F.lit(1), at - 1), F.array(joined), F.slice(parts, at + 2, F.size(parts))).alias("p"),
                 F.concat(before, after).alias("s"),
             )
-            return F.when(low.isNull(), acc).otherwise(merged)
 
-        whole = rank(word)
+        def step(acc: Column, _: Column) -> Column:
+            parts, scores = acc["p"], acc["s"]
+            place = lambda low: F.array_position(scores, low).cast("int")
+            join = lambda at: let(F.concat(F.get(parts, at - 1), F.get(parts, at)), lambda joined: merged(parts, scores, at, joined))
+            return let(F.array_min(scores), lambda low: F.when(low.isNull(), acc).otherwise(let(place(low), join)))
+
         start = F.struct(parts.alias("p"), scores.alias("s"))
         folded = F.aggregate(F.sequence(F.lit(2), F.greatest(n, F.lit(2))), start, step, lambda acc: F.transform(acc["p"], rank))
-        return F.when(whole.isNotNull(), F.array(whole)).otherwise(folded)
+        return let(rank(word), lambda whole: F.when(whole.isNotNull(), F.array(whole)).otherwise(folded))
 
     return F.transform(words, fold)
 
