@@ -189,6 +189,16 @@ def test_plans(spark, main, sf_dir):
     assert "SinglePartition" not in plan_of(ranges.by_in(main, 9))
 
 
+def test_entry_imports_without_a_session():
+    import subprocess
+    import sys
+    from pathlib import Path
+
+    root = Path(__file__).resolve().parent.parent
+    said = subprocess.run([sys.executable, "-c", "import __spark_entry__ as e; print(len(e.queries()))"], cwd=root, capture_output=True, text=True)
+    assert said.returncode == 0 and int(said.stdout) > 300, said.stderr
+
+
 def test_registry_is_complete():
     import __spark_entry__ as entry
 

@@ -6,22 +6,23 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import Column, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import ArrayType, IntegerType, LongType, StructField, StructType
 
 
-@F.pandas_udf("array<long>")
+@F.pandas_udf(ArrayType(LongType()))
 def intersect_sorted(a: pd.Series, b: pd.Series) -> pd.Series:
     """The common elements of two sorted lists without repeats."""
     return pd.Series([np.intersect1d(x, y, assume_unique=True) for x, y in zip(a, b, strict=True)])
 
 
-@F.pandas_udf("long")
+@F.pandas_udf(LongType())
 def run_count(values: pd.Series) -> int:
     """The number of runs of equal values in sorted order."""
     v = np.sort(values.to_numpy())
     return int(len(v) and 1 + (v[1:] != v[:-1]).sum())
 
 
-@F.udtf(returnType="c int, lows array<long>")
+@F.udtf(returnType=StructType([StructField("c", IntegerType()), StructField("lows", ArrayType(LongType()))]))
 class Prefixes:
     """Of a sorted list and sorted range starts: for each colour present, the list's prefix through that colour."""
 

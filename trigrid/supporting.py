@@ -126,10 +126,10 @@ def _both_p(s: SparkSession, d: str) -> DataFrame:
 
 
 _COST = f"SELECT method, io_companion, lookups, CAST(p AS INT) AS p FROM ({_union([('16', cost_sql(MAIN, 16)), ('64', cost_sql(MAIN, 64))], 'p')})"
-_AGG = [F.sum("io_companion").alias("io")]
-_KEYS = [F.coalesce("method", F.lit("all")).alias("method"), F.coalesce("p", F.lit(0)).alias("p")]  # a total is named, not null
-add("cost_rollup", lambda s, d: _both_p(s, d).rollup("method", "p").agg(*_AGG).select(*_KEYS, "io"), f"SELECT coalesce(method, 'all') AS method, coalesce(p, 0) AS p, io FROM (SELECT method, p, CAST(sum(io_companion) AS BIGINT) AS io FROM ({_COST}) GROUP BY ROLLUP (method, p))")
-add("cost_cube", lambda s, d: _both_p(s, d).cube("method", "p").agg(*_AGG).select(*_KEYS, "io"), f"SELECT coalesce(method, 'all') AS method, coalesce(p, 0) AS p, io FROM (SELECT method, p, CAST(sum(io_companion) AS BIGINT) AS io FROM ({_COST}) GROUP BY CUBE (method, p))")
+_agg = lambda: [F.sum("io_companion").alias("io")]
+_keys = lambda: [F.coalesce("method", F.lit("all")).alias("method"), F.coalesce("p", F.lit(0)).alias("p")]  # noqa: E731  a total is named, not null
+add("cost_rollup", lambda s, d: _both_p(s, d).rollup("method", "p").agg(*_agg()).select(*_keys(), "io"), f"SELECT coalesce(method, 'all') AS method, coalesce(p, 0) AS p, io FROM (SELECT method, p, CAST(sum(io_companion) AS BIGINT) AS io FROM ({_COST}) GROUP BY ROLLUP (method, p))")
+add("cost_cube", lambda s, d: _both_p(s, d).cube("method", "p").agg(*_agg()).select(*_keys(), "io"), f"SELECT coalesce(method, 'all') AS method, coalesce(p, 0) AS p, io FROM (SELECT method, p, CAST(sum(io_companion) AS BIGINT) AS io FROM ({_COST}) GROUP BY CUBE (method, p))")
 add("cost_gsets", lambda s, d: s.sql("SELECT coalesce(method, 'all') AS method, coalesce(p, 0) AS p, sum(io_companion) AS io FROM {c} GROUP BY GROUPING SETS ((method), (p))", c=_both_p(s, d)), f"SELECT coalesce(method, 'all') AS method, coalesce(p, 0) AS p, io FROM (SELECT method, p, CAST(sum(io_companion) AS BIGINT) AS io FROM ({_COST}) GROUP BY GROUPING SETS ((method), (p)))")
 add("cost_pivot", lambda s, d: _both_p(s, d).groupBy("p").pivot("method", list(_M)).agg(F.sum("io_companion")), "SELECT p, " + ", ".join(f"CAST(sum(io_companion) FILTER (WHERE method = '{m}') AS BIGINT) AS {m}" for m in _M) + f" FROM ({_COST}) GROUP BY p")
 add("best_c1", lambda s, d: QUERIES["w09_c1_sweep"](s, d).agg(F.min_by("c1", "io_companion").alias("c1"), F.min("io_companion").alias("io")), f"SELECT arg_min(c1, io_companion) AS c1, min(io_companion) AS io FROM ({ORACLES['w09_c1_sweep']})")
@@ -140,17 +140,17 @@ simple("deg_ccdf", lambda s, d: _nodes(s, d).groupBy("deg").agg(F.count(F.lit(1)
 # -- windows: by nation of the customer, so that no window holds all rows
 _nat = lambda s, d: table(s, d, "customer", "c_custkey", "c_nationkey").join(_nodes(s, d).withColumnRenamed("key", "c_custkey"), "c_custkey")
 _NAT = "FROM customer JOIN {nodes} ON key = c_custkey"
-_win = Window.partitionBy("c_nationkey").orderBy("deg", "id")
-for _k, _e, _t in (("row", F.row_number(), "row_number()"), ("dense", F.dense_rank(), "dense_rank()"), ("ntile", F.ntile(4), "ntile(4)"), ("percent", F.round(F.percent_rank(), 6), "percent_rank()"), ("rank", F.rank(), "rank()")):
-    over = (lambda s, d, k=_k: _nat(s, d).select("id", {"row": F.row_number(), "dense": F.dense_rank(), "ntile": F.ntile(4), "percent": F.percent_rank(), "rank": F.rank()}[k].over(_win).alias("v")).select("id", F.round(F.col("v").cast("double"), 6).alias("v")))
+_win = lambda: Window.partitionBy("c_nationkey").orderBy("deg", "id")
+for _k, _t in (("row", "row_number()"), ("dense", "dense_rank()"), ("ntile", "ntile(4)"), ("percent", "percent_rank()"), ("rank", "rank()")):
+    over = (lambda s, d, k=_k: _nat(s, d).select("id", {"row": F.row_number(), "dense": F.dense_rank(), "ntile": F.ntile(4), "percent": F.percent_rank(), "rank": F.rank()}[k].over(_win()).alias("v")).select("id", F.round(F.col("v").cast("double"), 6).alias("v")))
     simple(f"rank_{_k}" if _k != "rank" else "rank_plain", over, f"SELECT id, round(CAST({_t} OVER (PARTITION BY c_nationkey ORDER BY deg, id) AS DOUBLE), 6) AS v {_NAT}")
 simple("win_prefix", lambda s, d: ranges.before(_deg(s, d).select("id", F.col("ind").alias("w")), [], 64).select("id", F.col("before").cast("long").alias("before")), "SELECT id, CAST(coalesce(sum(ind) OVER (ORDER BY id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS BIGINT) AS before FROM {d}")
 simple("prefix_two_level", lambda s, d: ranges.before(graph(s, d).arcs.groupBy(F.col("hi").alias("id")).agg(F.count(F.lit(1)).alias("w")), []).select("id", F.col("before").cast("long").alias("before")), "SELECT id, CAST(coalesce(sum(od) OVER (ORDER BY id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS BIGINT) AS before FROM {d} WHERE od > 0")
 simple("win_runs", lambda s, d: s.sql(models.DIGEST, d=_deg(s, d)).agg(F.count(F.lit(1)).alias("runs"), F.max("run_len").alias("longest")), f"SELECT count(*) AS runs, max(run_len) AS longest FROM ({models.DIGEST})")
 _ev = lambda s, d: table(s, d, "events", "event_id", "user_id", "ts", "value").withColumn("at", F.expr("timestampdiff(MICROSECOND, timestamp_ntz'1970-01-01 00:00:00', ts)"))
 simple("win_range", lambda s, d: _ev(s, d).select("event_id", F.count(F.lit(1)).over(Window.partitionBy("user_id").orderBy("at").rangeBetween(-3_600_000_000, 0)).alias("n")), "SELECT event_id, count(*) OVER (PARTITION BY user_id ORDER BY epoch_us(ts) RANGE BETWEEN 3600000000 PRECEDING AND CURRENT ROW) AS n FROM events")
-_list = Window.partitionBy("hi").orderBy("lo").rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
-simple("win_first_last", lambda s, d: _arcs(s, d).select("hi", "lo", F.first("lo").over(_list).alias("first"), F.last("lo").over(_list).alias("last"), F.coalesce(F.nth_value("lo", 2).over(_list), F.lit(0)).alias("second")), "SELECT hi, lo, min(lo) OVER (PARTITION BY hi) AS first, max(lo) OVER (PARTITION BY hi) AS last, coalesce(nth_value(lo, 2) OVER (PARTITION BY hi ORDER BY lo ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING), 0) AS second FROM {a}")
+_list = lambda: Window.partitionBy("hi").orderBy("lo").rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
+simple("win_first_last", lambda s, d: _arcs(s, d).select("hi", "lo", F.first("lo").over(_list()).alias("first"), F.last("lo").over(_list()).alias("last"), F.coalesce(F.nth_value("lo", 2).over(_list()), F.lit(0)).alias("second")), "SELECT hi, lo, min(lo) OVER (PARTITION BY hi) AS first, max(lo) OVER (PARTITION BY hi) AS last, coalesce(nth_value(lo, 2) OVER (PARTITION BY hi ORDER BY lo ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING), 0) AS second FROM {a}")
 # -- order
 simple("sort_global", lambda s, d: _arcs(s, d).orderBy("hi", "lo"), "SELECT hi, lo FROM {a}")
 simple("sort_within", lambda s, d: _arcs(s, d).repartition("hi").sortWithinPartitions("hi", "lo"), "SELECT hi, lo FROM {a}")
