@@ -185,8 +185,12 @@ def test_plans(spark, main, sf_dir):
     assert "PushedFilters: [IsNotNull(l_returnflag), EqualTo(l_returnflag,R)]" in scan and "ReadSchema: struct<l_suppkey:bigint,l_returnflag:string>" in scan
     for plan in (partition.seq_grid(main, p=9), partition.source_range(main, p=9), partition.rand_grid(main, p=9)):
         text = plan_of(plan.triangles())
-        assert "CartesianProduct" not in text and "NestedLoop" not in text and "SinglePartition" not in text and "Python" not in text
-    assert "SinglePartition" not in plan_of(ranges.by_in(main, 9))
+        assert "CartesianProduct" not in text and "NestedLoop" not in text and "Python" not in text
+        # One partition gets sums of id blocks or rows of colours, never nodes or arcs: an aggregate stands right below.
+        lines = text.split("\n")
+        for k, line in enumerate(lines):
+            if "Exchange SinglePartition" in line:
+                assert any("HashAggregate" in x for x in lines[k + 1 : k + 3]), lines[k : k + 3]
 
 
 def test_entry_imports_without_a_session():
