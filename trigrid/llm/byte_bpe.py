@@ -1,9 +1,9 @@
 """Byte-level BPE by Spark's higher-order functions.
 
-Texts are split into words by the tokenizer's pattern. The distinct words of a chunk of texts stand in one array
-column; a fold over each word's byte array joins the adjacent pair of least rank until none has one. Ranks come from a rank map
-that is a constant of the plan: an array of small maps, indexed by the piece's hash. Ids are decoded by concatenating their pieces.
-The words' ids then go back to their texts within the same task: nothing is shuffled.
+Texts are split into words by the tokenizer's pattern. The words of a chunk of texts that the task has not met before stand in one
+array column; a fold over each word's bytes joins the adjacent pair of least rank until none has one. Ranks come from a rank map
+that is a constant of the plan: an array of small maps, indexed by the pair's hash. Ids are decoded by concatenating their pieces.
+The words' ids then go back to their texts within the same task, which keeps them in order: nothing is shuffled.
 
 Defined cases: null text is empty, with no ids. Null ids, repeated rows and extra columns are no matter; an empty table gives
 an empty result.
@@ -14,7 +14,7 @@ from __future__ import annotations
 import base64
 import hashlib
 from collections.abc import Callable, Iterator
-from functools import lru_cache
+from functools import lru_cache, partial
 
 import numpy as np
 from trigrid import _tokenizer_assets
@@ -24,9 +24,11 @@ from pyspark.sql import functions as F
 
 from .common import strings, texts_of
 
-SLOTS = 1 << 16
-#: Characters of text whose distinct words are encoded together.
-CHUNK = 8 << 20
+SLOTS = 1 << 17
+#: A pair without a rank, and the edge of a word: greater than every id's mark.
+NONE, EDGE = chr(0x10FFFF), chr(0x10FFFE)
+#: Characters of text whose new words are encoded together, and distinct words after which a task starts anew.
+CHUNK, WORDS = 4 << 20, 400_000
 
 
 @lru_cache(maxsize=2)
@@ -35,18 +37,24 @@ def ranks(name: str) -> dict[bytes, int]:
         return {base64.b64decode(a): int(b) for a, b in map(bytes.split, lines)}
 
 
+def mark(i: int) -> str:
+    """An id as one character: marks sort as ids do, and none is a surrogate."""
+    return chr(i + 0x100 if i < 0xD700 else i + 0x900)
+
+
 def _constants(spark: SparkSession, name: str) -> tuple[Column, Column]:
-    """The rank map, as an array of small maps, and the pieces by id: two scalar subqueries over the vocabulary."""
+    """The rank map, as an array of small maps from two marks to their joined one, and the pieces by id: two scalar subqueries."""
     own = ranks(name)
-    table = pa.table({"piece": pa.array(list(own), pa.binary()), "rank": pa.array(list(own.values()), pa.int32())})
-    vocab = spark.createDataFrame(table)
-    slot = F.pmod(F.hash("piece"), F.lit(SLOTS)).alias("slot")
-    entries = vocab.groupBy(slot).agg(F.collect_list(F.struct("piece", "rank")).alias("e"))
+    pairs = [(mark(own[t[:k]]) + mark(own[t[k:]]), mark(i)) for t, i in own.items() for k in range(1, len(t)) if t[:k] in own and t[k:] in own]
+    known = spark.createDataFrame(pa.table({"pair": pa.array([p for p, _ in pairs]), "joined": pa.array([j for _, j in pairs])}))
+    slot = F.pmod(F.hash("pair"), F.lit(SLOTS)).alias("slot")
+    entries = known.groupBy(slot).agg(F.collect_list(F.struct("pair", "joined")).alias("e"))
     slots = spark.range(SLOTS).select(F.col("id").cast("int").alias("slot"))
     # A map can't be compared, so entries are put in order as arrays and made maps afterwards.
     ordered = entries.join(slots, "slot", "right").agg(F.array_sort(F.collect_list(F.struct("slot", "e"))).alias("all"))
-    empty = F.array().cast("array<struct<piece:binary,rank:int>>")
+    empty = F.array().cast("array<struct<pair:string,joined:string>>")
     rank_map = ordered.select(F.transform("all", lambda s: F.map_from_entries(F.coalesce(s["e"], empty)))).scalar()
+    vocab = spark.createDataFrame(pa.table({"piece": pa.array(list(own), pa.binary()), "rank": pa.array(list(own.values()), pa.int32())}))
     ids = spark.range(max(own.values()) + 1).select(F.col("id").cast("int").alias("rank"))
     listed = vocab.join(ids, "rank", "right").agg(F.array_sort(F.collect_list(F.struct("rank", "piece"))).alias("all"))
     return rank_map, listed.select(F.transform("all", lambda s: s["piece"])).scalar()
@@ -57,36 +65,40 @@ def let(value: Column, body: Callable[[Column], Column]) -> Column:
     return F.get(F.transform(F.array(value), body), F.lit(0))
 
 
-def encode_words(words: Column, rank_map: Column) -> Column:
-    """An array of id arrays, one for each word of ``words`` (an array of binary)."""
+def encode_words(words: Column, rank_map: Column, name: str) -> Column:
+    """An array of id arrays, one for each word of ``words`` (an array of binary).
 
-    def rank(piece: Column) -> Column:
-        return F.get(rank_map, F.pmod(F.hash(piece), F.lit(SLOTS)))[piece]
+    A word is two strings: the marks of its parts between two edges, and for each adjacent pair the mark it would join to.
+    A join lays one mark over two, and two new pairs over three. (Spark joins and cuts arrays many times slower than strings.)
+    """
+    own = ranks(name)
+    byte = "".join(map(chr, range(256)))
+    marks = "".join(mark(own[bytes([b])]) for b in range(256))
 
-    def fold(word: Column) -> Column:
-        n = F.octet_length(word)
-        parts = F.transform(F.sequence(F.lit(1), n), lambda i: F.substring(word, i, F.lit(1)))
-        scores = F.when(n > 1, F.transform(F.sequence(F.lit(1), n - 1), lambda i: rank(F.substring(word, i, F.lit(2))))).otherwise(F.array().cast("array<int>"))
-
-        def merged(parts: Column, scores: Column, at: Column, joined: Column) -> Column:
-            # Only the two pairs beside the joined piece change.
-            none = F.array().cast("array<int>")
-            before = F.when(at > 1, F.concat(F.slice(scores, F.lit(1), at - 2), F.array(rank(F.concat(F.get(parts, at - 2), joined))))).otherwise(none)
-            after = F.when(at < F.size(scores), F.concat(F.array(rank(F.concat(joined, F.get(parts, at + 1)))), F.slice(scores, at + 2, F.size(scores)))).otherwise(none)
-            return F.struct(
-                F.concat(F.slice(parts, F.lit(1), at - 1), F.array(joined), F.slice(parts, at + 2, F.size(parts))).alias("p"),
-                F.concat(before, after).alias("s"),
-            )
+    def rank(pair: Column) -> Column:
+        return F.coalesce(F.get(rank_map, F.pmod(F.hash(pair), F.lit(SLOTS)))[pair], F.lit(NONE))
 
-        def step(acc: Column, _: Column) -> Column:
-            parts, scores = acc["p"], acc["s"]
-            place = lambda low: F.array_position(scores, low).cast("int")
-            join = lambda at: let(F.concat(F.get(parts, at - 1), F.get(parts, at)), lambda joined: merged(parts, scores, at, joined))
-            return let(F.array_min(scores), lambda low: F.when(low.isNull(), acc).otherwise(let(place(low), join)))
+    def pairs(parts: Column) -> Column:
+        return F.array_join(F.transform(F.sequence(F.lit(1), F.char_length(parts) - 1), lambda i: rank(F.substring(parts, i, F.lit(2)))), "")
+
+    def step(acc: Column, _: Column) -> Column:
+        def joined(low: Column) -> Column:
+            return let(F.instr(acc["s"], low), lambda at: let(F.overlay(acc["p"], low, at, F.lit(2)), lambda parts: renewed(parts, at)))
+
+        def renewed(parts: Column, at: Column) -> Column:
+            before, after = rank(F.substring(parts, at - 1, F.lit(2))), rank(F.substring(parts, at, F.lit(2)))
+            return F.struct(parts.alias("p"), F.overlay(F.overlay(acc["s"], before, at - 1, F.lit(2)), after, at, F.lit(1)).alias("s"))
+
+        return let(F.array_min(F.split(acc["s"], "")), lambda low: F.when(low == NONE, acc).otherwise(joined(low)))
+
+    def fold(word: Column) -> Column:
+        first = F.concat(F.lit(EDGE), F.translate(F.decode(word, "ISO-8859-1"), byte, marks), F.lit(EDGE))
+        start = let(first, lambda parts: F.struct(parts.alias("p"), pairs(parts).alias("s")))
+        return F.aggregate(F.sequence(F.lit(1), F.greatest(F.octet_length(word) - 1, F.lit(1))), start, step, lambda acc: ids(acc["p"]))
 
-        start = F.struct(parts.alias("p"), scores.alias("s"))
-        folded = F.aggregate(F.sequence(F.lit(2), F.greatest(n, F.lit(2))), start, step, lambda acc: F.transform(acc["p"], rank))
-        return let(rank(word), lambda whole: F.when(whole.isNotNull(), F.array(whole)).otherwise(folded))
+    def ids(parts: Column) -> Column:
+        own = F.split(F.substring(parts, F.lit(2), F.char_length(parts) - 2), "")
+        return F.transform(own, lambda c: let(F.ascii(c), lambda code: F.when(code < 0xD800, code - 0x100).otherwise(code - 0x900)))
 
     return F.transform(words, fold)
 
@@ -96,22 +108,18 @@ def decode_ids(ids: Column, pieces: Column) -> Column:
     return F.aggregate(ids, F.lit(b""), lambda acc, i: F.concat(acc, F.get(pieces, i)))
 
 
-def _chunks(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Rows: a chunk's ids and sizes, the place of each word of its texts among its distinct words, and those words."""
+def _chunks(batches: Iterator[pa.RecordBatch], chunk: int = CHUNK, limit: int = WORDS) -> Iterator[pa.RecordBatch]:
+    """Rows: a chunk's ids and sizes, the number of each word of its texts, the words not numbered before, and whether numbers start anew."""
     import regex
 
     rule = regex.compile(_tokenizer_assets.PATTERN)
-    docs, sizes, places, known, held = [], [], [], {}, 0
+    known: dict[str, int] = {}
+    docs, sizes, places, new, held, fresh = [], [], [], [], 0, True
 
     def row() -> pa.RecordBatch:
-        return pa.RecordBatch.from_arrays(
-            [
-                pa.array([docs], pa.list_(pa.int64())), pa.array([sizes], pa.list_(pa.int64())),
-                pa.array([np.concatenate(places).tobytes() if places else b""], pa.binary()),
-                pa.array([[w.encode() for w in known]], pa.list_(pa.binary())),
-            ],
-            names=["docs", "sizes", "places", "words"],
-        )
+        values = (docs, sizes, b"".join(places), [w.encode() for w in new], fresh)
+        kinds = (pa.list_(pa.int64()), pa.list_(pa.int64()), pa.binary(), pa.list_(pa.binary()), pa.bool_())
+        return pa.RecordBatch.from_arrays([pa.array([v], t) for v, t in zip(values, kinds, strict=True)], names=["docs", "sizes", "places", "words", "fresh"])
 
     for batch in batches:
         for doc, text in zip(batch.column("doc_id").to_pylist(), strings(batch), strict=True):
@@ -119,24 +127,29 @@ def _chunks(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             for w in own:
                 if w not in known:
                     known[w] = len(known)
+                    new.append(w)
             docs.append(doc), sizes.append(len(own))
-            places.append(np.fromiter(map(known.__getitem__, own), dtype="<u4", count=len(own)))
+            places.append(np.fromiter(map(known.__getitem__, own), dtype="<u4", count=len(own)).tobytes())
             held += len(text)
-            if held > CHUNK:
+            if held > chunk:
                 yield row()
-                docs, sizes, places, known, held = [], [], [], {}, 0
+                docs, sizes, places, held, fresh = [], [], [], 0, False
+                new.clear()
+                if len(known) > limit:
+                    known.clear()
+                    fresh = True
     if docs:
         yield row()
 
 
-def encode(docs: DataFrame, name: str = "byte_bpe_multi_50k.tiktoken") -> DataFrame:
-    """One row for each chunk of texts: docs, sizes (words of each), places, and of each distinct word ids and decoded bytes."""
+def encode(docs: DataFrame, name: str = "byte_bpe_multi_50k.tiktoken", chunk: int = CHUNK, limit: int = WORDS) -> DataFrame:
+    """One row for each chunk of texts: docs, sizes (words of each), places, fresh, and of each new word ids and decoded bytes."""
     rank_map, pieces = _constants(docs.sparkSession, name)
-    chunks = texts_of(docs).mapInArrow(_chunks, "docs array<long>, sizes array<long>, places binary, words array<binary>")
+    chunks = texts_of(docs).mapInArrow(partial(_chunks, chunk=chunk, limit=limit), "docs array<long>, sizes array<long>, places binary, words array<binary>, fresh boolean")
     # Subqueries can't stand inside a higher-order function, so the constants are columns first.
     ready = chunks.select("*", rank_map.alias("rank_map"), pieces.alias("pieces"))
-    return ready.select("docs", "sizes", "places", "pieces", encode_words(F.col("words"), F.col("rank_map")).alias("ids")).select(
-        "docs", "sizes", "places", "ids", F.transform("ids", lambda i: decode_ids(i, F.col("pieces"))).alias("decoded")
+    return ready.select("docs", "sizes", "places", "fresh", "pieces", encode_words(F.col("words"), F.col("rank_map"), name).alias("ids")).select(
+        "docs", "sizes", "places", "fresh", "ids", F.transform("ids", lambda i: decode_ids(i, F.col("pieces"))).alias("decoded")
     )
 
 
@@ -144,7 +157,9 @@ def tokens(docs: DataFrame, name: str = "byte_bpe_multi_50k.tiktoken") -> DataFr
     """doc_id, ids (array) and decoded (binary) of every whole text."""
 
     def apart(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for docs, at, ids, decoded in _open(batches):
+        ids, decoded = [], []
+        for docs, at, new_ids, new_decoded, fresh in _open(batches):
+            ids, decoded = ([] if fresh else ids) + new_ids, ([] if fresh else decoded) + new_decoded
             rows = [(doc, [i for w in own for i in ids[w]], b"".join([decoded[w] for w in own])) for doc, own in zip(docs, at, strict=True)]
             cols = list(zip(*rows, strict=True))
             yield pa.RecordBatch.from_arrays(
@@ -155,7 +170,7 @@ def tokens(docs: DataFrame, name: str = "byte_bpe_multi_50k.tiktoken") -> DataFr
 
 
 def _open(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple]:
-    """The chunks of encode(): document ids, each one's word places, and the words' ids and bytes."""
+    """The chunks of encode(): document ids, each one's word places, the new words' ids and bytes, and whether places start anew."""
     for batch in batches:
         for k in range(batch.num_rows):
             docs, sizes = batch.column("docs")[k].as_py(), batch.column("sizes")[k].as_py()
@@ -163,16 +178,20 @@ def _open(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple]:
             ends = np.cumsum(sizes)
             # One text's places at a time: as Python numbers they take nine times their room.
             at = (places[e - n : e].tolist() for e, n in zip(ends.tolist(), sizes, strict=True))
-            yield docs, at, batch.column("ids")[k].as_py(), batch.column("decoded")[k].as_py()
+            yield docs, at, batch.column("ids")[k].as_py(), batch.column("decoded")[k].as_py(), batch.column("fresh")[k].as_py()
 
 
-def token_digest(docs: DataFrame, name: str = "byte_bpe_multi_50k.tiktoken") -> DataFrame:
+def token_digest(docs: DataFrame, name: str = "byte_bpe_multi_50k.tiktoken", chunk: int = CHUNK, limit: int = WORDS) -> DataFrame:
     """doc_id, n_tokens, and hashes of the ids and of the decoded bytes."""
 
     def digest(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for docs, at, ids, decoded in _open(batches):
-            n = np.array([len(i) for i in ids], dtype=np.int64)
-            said = [",".join(map(str, i)) for i in ids]
+        n, said, decoded = np.zeros(0, dtype=np.int64), [], []
+        for docs, at, ids, new, fresh in _open(batches):
+            if fresh:
+                n, said, decoded = n[:0], [], []
+            n = np.concatenate([n, np.array([len(i) for i in ids], dtype=np.int64)])
+            said += [",".join(map(str, i)) for i in ids]
+            decoded += new
             rows = []
             for doc, own in zip(docs, at, strict=True):
                 text = ",".join([said[w] for w in own])
@@ -181,4 +200,4 @@ def token_digest(docs: DataFrame, name: str = "byte_bpe_multi_50k.tiktoken") ->
             kinds = [pa.int64(), pa.int64(), pa.string(), pa.string()]
             yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, kinds, strict=True)], names=["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"])
 
-    return encode(docs, name).mapInArrow(digest, "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string")
+    return encode(docs, name, chunk, limit).mapInArrow(digest, "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string")
