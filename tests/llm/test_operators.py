@@ -494,6 +494,30 @@ def test_pipeline_matches_brute_force(spark, sf_dir):
     assert corpus_pipeline.run(spark, sf_dir).count() >= len(before)
 
 
+def test_near_dup_stage_links_from_80_percent(spark, sf_dir):
+    import corpus_pipeline
+
+    # Of 100 words the last n are other ones: (96 - n) shingles of 96 + n are shared.
+    words = [f"w{k}" for k in range(100)]
+    rows = [(n, " ".join(words[: 100 - n] + [f"new{n}-{k}" for k in range(n)])) for n in (0, 9, 11)]
+    sets = brute_sets(rows)
+    like = {n: 100 * len(sets[0] & sets[n]) / len(sets[0] | sets[n]) for n in (9, 11)}
+    assert 80 <= like[9] < 85 and like[11] < 80
+    assert {r["doc_id"] for r in corpus_pipeline.near_dup_stage(spark, table(spark, rows), sf_dir).collect()} == {0, 11}
+
+    given = spark.read.parquet(f"{sf_dir}/documents.parquet")
+    sets = brute_sets(rows_of(given))
+    root = {i: i for i in sets}
+    for a in sorted(sets):
+        for b in sorted(sets):
+            x, y = sets[a], sets[b]
+            if a < b and x and y and 100 * len(x & y) >= 80 * len(x | y):
+                p, q = sorted((root[a], root[b]))
+                root = {i: p if c == q else c for i, c in root.items()}
+    found = corpus_pipeline.near_dup_stage(spark, given, sf_dir).collect()
+    assert {r["doc_id"] for r in found} == {i for i, c in root.items() if i == c}
+
+
 def test_pipeline_stages_on_odd_rows(spark, sf_dir, odd, empty):
     import corpus_pipeline
 
