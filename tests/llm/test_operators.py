@@ -461,6 +461,16 @@ def test_learning_beats_corpus_frequencies(spark):
     assert r[0] > r[1]
 
 
+def test_every_training_document_is_learned_once(spark, odd, given):
+    few = table(spark, [(k, f"some few words of document {k}") for k in range(12)])
+    for df in (few, odd, given):
+        docs = recurrent_lm.texts_of(df)
+        counts = recurrent_lm.corpus_counts(docs, 4)
+        n, v = counts.agg(F.sum("n"), F.sum("v")).first()
+        start = recurrent_lm.start_net(*recurrent_lm.most_frequent(counts, 63), n, v)
+        assert recurrent_lm.train(docs, start, 3 << 20).learned == n
+
+
 # -- registry and pipeline
 
 

@@ -3,7 +3,7 @@
 Words are counted over the whole corpus by a 64-bit hash: tasks count locally, partial counts meet in hash buckets as packed
 arrays. The most frequent words form the network's vocabulary; its output softmax is factored into classes of words of like
 frequency, and all other words share one entry within which the corpus counts decide. The network starts from the
-corpus frequencies and learns by truncated backpropagation over a fixed share of the training documents, in tasks whose weights
+corpus frequencies and learns by truncated backpropagation over all training documents, each in one round, in tasks whose weights
 are averaged each round. Scoring carries the state across windows, so a document's log-likelihood is that of its whole text.
 
 A document is held out if crc32(doc_id as text) mod 7 is 2. Tokens are the A-Z-lowered words and one end.
@@ -33,7 +33,6 @@ VOCAB, CLASS = 1024, 32  # entries of the softmax, and entries in a class
 HIDDEN, WINDOW = 16, 32
 CHUNK_BYTES = 16 << 20  # text in one scoring chunk
 LEARN_BYTES = 1 << 20  # text for one training task
-SHARE = 32  # one document in so many trains the network in a round
 
 
 def held_out(ids: Column) -> Column:
@@ -143,6 +142,7 @@ class Net:
     entries: np.ndarray  # entry of each sorted hash
     weights: dict[str, np.ndarray]
     rare: tuple[int, int]  # count and number of the words outside
+    learned: int = 0  # tokens that backpropagation has seen
 
     @property
     def size(self) -> int:
@@ -295,10 +295,10 @@ def _mean(key: tuple, table: pa.Table) -> pa.Table:
 
 
 def train(docs: DataFrame, net: Net, size: int, rounds: int = 2) -> Net:
-    """Rounds of learning in parallel tasks over one document in SHARE, then the mean of their weights, by tokens seen."""
-    tasks = max(1, -(-size // (SHARE * LEARN_BYTES)))
+    """Rounds of learning in parallel tasks, each document in one round, then the mean of their weights, by tokens seen."""
+    tasks = max(1, -(-size // (rounds * LEARN_BYTES)))
     for turn in range(rounds):
-        part = docs.where(~held_out(F.col("doc_id")) & (F.pmod(F.xxhash64(F.lit("learn"), "doc_id", "text"), F.lit(SHARE)) == turn))
+        part = docs.where(~held_out(F.col("doc_id")) & (F.pmod(F.xxhash64(F.lit("learn"), "doc_id", "text"), F.lit(rounds)) == turn))
         own = part.withColumn("slot", F.pmod(F.xxhash64(F.lit("task"), "doc_id", "text"), F.lit(tasks)).cast("int"))
 
         def task(key: tuple, table: pa.Table) -> pa.Table:
@@ -316,7 +316,8 @@ def train(docs: DataFrame, net: Net, size: int, rounds: int = 2) -> Net:
             left = -(-left // 32)
         rows = found.select("weights").toArrow().column(0).to_pylist()  # one row
         if rows:
-            net = Net(net.hashes, net.entries, _unpacked(rows[0])[0], net.rare)
+            weights, seen = _unpacked(rows[0])
+            net = Net(net.hashes, net.entries, weights, net.rare, net.learned + seen)
     return net
 
 
