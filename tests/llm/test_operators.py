@@ -302,6 +302,24 @@ def test_neighbours_recall_and_odd_rows(spark, sf_dir):
     assert neighbours.search(odd.limit(0)).count() == 0
 
 
+def test_equal_vectors_come_by_id(spark):
+    rng = np.random.default_rng(7)
+    rows = rng.standard_normal((1500, 16))
+    rows[rng.permutation(1500)[:500]] = rows[0]
+    rows /= np.linalg.norm(rows, axis=1, keepdims=True)
+    df = spark.createDataFrame([(k, v.tolist()) for k, v in enumerate(rows)], "vec_id long, embedding array<double>").repartition(3)
+    exact = neighbours.brute_force(np.arange(1500), rows)
+    found = defaultdict(list)
+    for x in sorted(neighbours.search(df).collect(), key=lambda x: (x["query_id"], x["rank"])):
+        found[x["query_id"]].append(x["vec_id"])
+    copies = np.flatnonzero((rows == rows[0]).all(axis=1)).tolist()
+    asked = [q for q in exact if q in set(copies)]
+    assert len(asked) > 10 and set(found) == set(exact)
+    for q in asked:
+        assert found[q] == [c for c in copies if c != q][:20]
+    assert np.mean([len(set(found[q]) & set(exact[q])) / 20 for q in exact]) >= 0.9
+
+
 # -- 7 media
 
 

@@ -1,7 +1,7 @@
 """Approximate nearest neighbours by a permutation index.
 
 A vector is represented by its nearest pivots in order. Pivots are a bounded sample (``pivots`` vectors, by hash of the id);
-every vector is indexed. Within a block of rows the index is inverted by pivot: pivot -> place in each vector's order. A
+every distinct vector is indexed once, with the smallest ids that have it (as many as one query can be given). Within a block of rows the index is inverted by pivot: pivot -> place in each vector's order. A
 query ranks the block by the footrule distance between orders, summed over the query's leading pivots, reranks the nearest
 share of the block on the vectors themselves, and the best of all blocks are its neighbours. Queries meet rows in blocks of bounded size.
 
@@ -17,6 +17,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -34,7 +35,7 @@ def usable(vectors: DataFrame, id_col: str = "vec_id", vector_col: str = "embedd
 def build_index(vectors: DataFrame, pivots: int = 256, depth: int = 64) -> tuple[DataFrame, int]:
     """(vec_id, order, v): order holds the ``depth`` nearest pivots as int16, v the vector as float64; and the dimension."""
     own = usable(vectors).groupBy("vec_id").agg(F.max("v").alias("v"))
-    chosen = own.orderBy(F.xxhash64(F.lit("pivot"), "vec_id"), "vec_id").limit(pivots).toArrow().column("v").to_pylist()
+    chosen = own.groupBy("v").agg(F.min("vec_id").alias("vec_id")).orderBy(F.xxhash64(F.lit("pivot"), "vec_id"), "vec_id").limit(pivots).toArrow().column("v").to_pylist()
     dim = len(chosen[0]) if chosen else 0
     same = [c for c in chosen if len(c) == dim]
     basis = np.array(same, dtype=np.float64).reshape(len(same), dim)
@@ -44,15 +45,30 @@ def build_index(vectors: DataFrame, pivots: int = 256, depth: int = 64) -> tuple
         for batch in batches:
             if not batch.num_rows:
                 continue
-            v = batch.column("v").flatten().to_numpy().reshape(-1, dim)
+            v = batch.column("v").flatten().to_numpy().reshape(-1, dim) + 0.0  # no negative zeros: equal vectors have equal bytes
             near = np.argsort(-(v @ norm.T), axis=1, kind="stable")[:, :depth].astype("<i2")
             yield pa.RecordBatch.from_arrays([batch.column("vec_id"), pa.array([r.tobytes() for r in near], pa.binary()), pa.array([r.tobytes() for r in v], pa.binary())], names=["vec_id", "order", "v"])
 
     return own.where(F.size("v") == dim).mapInArrow(order, "vec_id long, order binary, v binary"), dim
 
 
-def _search(query_ids: np.ndarray, query_orders: np.ndarray, queries: np.ndarray, ids: np.ndarray, orders: np.ndarray, rows: np.ndarray, k: int, lead: int, share: float) -> Iterator[tuple]:
-    n, depth = len(ids), orders.shape[1]
+def distinct_vectors(index: DataFrame, k: int) -> DataFrame:
+    """The index with one row a vector: its smallest id, and in ``members`` its k + 1 smallest, one of which may be the query."""
+    first = F.row_number().over(Window.partitionBy("v").orderBy("vec_id"))
+    few = index.withColumn("_n", first).where(F.col("_n") <= k + 1)
+    return few.groupBy("v").agg(F.min("vec_id").alias("vec_id"), F.min("order").alias("order"), F.collect_list("vec_id").alias("members"))
+
+
+def _least(x: np.ndarray, count: int, slack: float = 0) -> np.ndarray:
+    """Places of the ``count`` least values and of all that tie with the last of them."""
+    if count >= len(x):
+        return np.arange(len(x))
+    return np.flatnonzero(x <= np.partition(x, count - 1)[count - 1] + slack)
+
+
+def _search(query_ids: np.ndarray, query_orders: np.ndarray, queries: np.ndarray, members: np.ndarray, sizes: np.ndarray, orders: np.ndarray, rows: np.ndarray, k: int, lead: int, share: float) -> Iterator[tuple]:
+    n, depth = len(sizes), orders.shape[1]
+    starts = np.cumsum(sizes) - sizes
     pivots = int(max(orders.max(initial=0), query_orders.max(initial=0))) + 1
     posted = np.full((pivots, n), depth, dtype=np.int16)
     for place in range(depth):
@@ -63,27 +79,29 @@ def _search(query_ids: np.ndarray, query_orders: np.ndarray, queries: np.ndarray
         footrule = np.zeros(n, dtype=np.int16)
         for place, pivot in enumerate(qorder[:lead].tolist()):
             footrule += np.abs(posted[pivot] - np.int16(place))
-        near = np.argpartition(footrule, want - 1)[:want] if want < n else np.arange(n)
-        rough = fast[near] @ q.astype(np.float32)
-        wide = min(len(near), 4 * k)
-        near = near[np.argpartition(-rough, wide - 1)[:wide]]
-        near = near[ids[near] != qid]
-        exact = rows[near] @ q
-        best = np.lexsort((ids[near], -exact))[:k]
-        yield qid, ids[near[best]], exact[best]
+        near = _least(footrule, want)
+        rough = -(fast[near] @ q.astype(np.float32))
+        near = near[_least(rough, 4 * k, 1e-5 * float(np.abs(rough).max(initial=0)))]
+        each = sizes[near]
+        ids = members[np.repeat(starts[near] - np.cumsum(each) + each, each) + np.arange(each.sum())]
+        exact = np.repeat(rows[near] @ q, each)
+        other = np.flatnonzero(ids != qid)
+        best = other[np.lexsort((ids[other], -exact[other]))[:k]]
+        yield qid, ids[best], exact[best]
 
 
 def search(vectors: DataFrame, every: int = 20, k: int = 20, pivots: int = 256, depth: int = 64, lead: int = 32, share: float = 0.2) -> DataFrame:
     """For each row whose id is divisible by ``every``: query_id, rank, vec_id, score (largest inner product first)."""
     found, dim = build_index(vectors, pivots, depth)
     index = materialize(found, "permutations")
-    n, nq = index.agg(F.count(F.lit(1)), F.count_if(F.col("vec_id") % every == 0)).first()
+    groups = materialize(distinct_vectors(index, k), "distinct-vectors")
+    n, nq = groups.count(), index.where(F.col("vec_id") % every == 0).count()
     rb = max(1, math.ceil(n / ROWS))
     qb = max(1, math.ceil(nq / min(QUERIES, max(256, nq // 12))))
     h = F.xxhash64(F.lit("block"), "vec_id")
     row, query = F.pmod(h, F.lit(rb)).cast("int"), F.pmod(h, F.lit(qb)).cast("int")
-    rows = index.select(row.alias("r"), F.explode(F.sequence(F.lit(0), F.lit(qb - 1))).alias("q"), F.lit(False).alias("asks"), "*")
-    asked = index.where(F.col("vec_id") % every == 0).select(F.explode(F.sequence(F.lit(0), F.lit(rb - 1))).alias("r"), query.alias("q"), F.lit(True).alias("asks"), "*")
+    rows = groups.select(row.alias("r"), F.explode(F.sequence(F.lit(0), F.lit(qb - 1))).alias("q"), F.lit(False).alias("asks"), "*")
+    asked = index.where(F.col("vec_id") % every == 0).select(F.explode(F.sequence(F.lit(0), F.lit(rb - 1))).alias("r"), query.alias("q"), F.lit(True).alias("asks"), "*", F.array("vec_id").alias("members"))
 
     def blocks(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[pa.RecordBatch] = []
@@ -97,7 +115,9 @@ def search(vectors: DataFrame, every: int = 20, k: int = 20, pivots: int = 256,
             v = np.frombuffer(b"".join(t.column("v").to_pylist())).reshape(len(ids), dim)
             if not asks.any() or asks.all():
                 return
-            for q, near, score in _search(ids[asks], orders[asks], v[asks], ids[~asks], orders[~asks], v[~asks], k, lead, share):
+            members = t.column("members").filter(pa.array(~asks)).combine_chunks()
+            sizes = pc.list_value_length(members).to_numpy()
+            for q, near, score in _search(ids[asks], orders[asks], v[asks], members.flatten().to_numpy(), sizes, orders[~asks], v[~asks], k, lead, share):
                 yield pa.RecordBatch.from_arrays([pa.array(np.full(len(near), q)), pa.array(near), pa.array(score)], names=["query_id", "vec_id", "score"])
 
         for batch in batches:
