@@ -23,6 +23,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import strings, texts_of
+from .splitter import Numbers, Split, in_chunks, space_words
 
 SLOTS = 1 << 17
 #: A pair without a rank, and the edge of a word: greater than every id's mark.
@@ -110,34 +111,40 @@ def decode_ids(ids: Column, pieces: Column) -> Column:
 
 def _chunks(batches: Iterator[pa.RecordBatch], chunk: int = CHUNK, limit: int = WORDS) -> Iterator[pa.RecordBatch]:
     """Rows: a chunk's ids and sizes, the number of each word of its texts, the words not numbered before, and whether numbers start anew."""
-    import regex
-
-    rule = regex.compile(_tokenizer_assets.PATTERN)
-    known: dict[str, int] = {}
+    known = Numbers()
     docs, sizes, places, new, held, fresh = [], [], [], [], 0, True
 
     def row() -> pa.RecordBatch:
-        values = (docs, sizes, b"".join(places), [w.encode() for w in new], fresh)
+        values = (docs, sizes, b"".join(places), new, fresh)
         kinds = (pa.list_(pa.int64()), pa.list_(pa.int64()), pa.binary(), pa.list_(pa.binary()), pa.bool_())
         return pa.RecordBatch.from_arrays([pa.array([v], t) for v, t in zip(values, kinds, strict=True)], names=["docs", "sizes", "places", "words", "fresh"])
 
     for batch in batches:
-        for doc, text in zip(batch.column("doc_id").to_pylist(), strings(batch), strict=True):
-            own = rule.findall(text)
-            for w in own:
-                if w not in known:
-                    known[w] = len(known)
-                    new.append(w)
-            docs.append(doc), sizes.append(len(own))
-            places.append(np.fromiter(map(known.__getitem__, own), dtype="<u4", count=len(own)).tobytes())
-            held += len(text)
-            if held > chunk:
+        ids = batch.column("doc_id").to_pylist()
+        last = -1
+        for at, parts in in_chunks(strings(batch)):
+            if held > chunk and at[0] != last:  # a row ends between two texts
                 yield row()
-                docs, sizes, places, held, fresh = [], [], [], 0, False
-                new.clear()
-                if len(known) > limit:
+                docs, sizes, places, new, held, fresh = [], [], [], [], 0, False
+                if known.size > limit:
                     known.clear()
                     fresh = True
+            own = Split(parts, space_words, True)
+            no = known.find(own.hashes)
+            unknown = np.flatnonzero(no < 0)
+            if len(unknown):
+                hashes, first = np.unique(own.hashes[unknown], return_index=True)
+                known.add(hashes)
+                new += [own.word(k).encode() for k in unknown[first].tolist()]
+                no[unknown] = known.find(own.hashes[unknown])
+            places.append(no.astype("<u4").tobytes())
+            for k, n in zip(at, np.diff(own.first).tolist(), strict=True):
+                if k == last:
+                    sizes[-1] += n
+                else:
+                    docs.append(ids[k]), sizes.append(n)
+                last = k
+            held += len(own.text)
     if docs:
         yield row()
 

@@ -80,8 +80,8 @@ def pieces(docs: DataFrame, capacity: int = 2048, tokenizer: str = "word_bpe_49k
         tok = words(tokenizer)
         for batch in batches:
             rows: list[list] = [[] for _ in range(6 if with_ids else 5)]
-            for doc, text in zip(batch.column("doc_id").to_pylist(), strings(batch), strict=True):
-                ids = tok.ids([text])[0] + end
+            for doc, ids in zip(batch.column("doc_id").to_pylist(), tok.ids(strings(batch)), strict=True):
+                ids += end
                 for k, at in enumerate(range(0, len(ids), 4 * capacity)):
                     own = ids[at : at + 4 * capacity]
                     row = (doc, k, at // 4, len(own) // 4, zlib.crc32(own), own)

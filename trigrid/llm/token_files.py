@@ -99,8 +99,8 @@ def write_files(docs: DataFrame, path: str | None = None, tokenizer: str = "byte
             return pa.RecordBatch.from_arrays([pa.array([v], t) for v, t in zip(values, kinds, strict=True)], names=["file", "part", "segment", "n_docs", "n_ids", "content"])
 
         for batch in batches:
-            for doc, text in zip(batch.column("doc_id").to_pylist(), strings(batch), strict=True):
-                own = tok.ids([text])[0] + end
+            for doc, own in zip(batch.column("doc_id").to_pylist(), tok.ids(strings(batch)), strict=True):
+                own += end
                 held.append(doc), ids.append(own)
                 size += len(own) // 4
                 if size >= full:
