@@ -125,15 +125,15 @@ def test_byte_bpe(odd, given, empty):
 
 
 def test_byte_bpe_numbers_words_over_chunks(spark):
-    """Words are numbered over a task's chunks and anew past the limit; odd pieces: all bytes, long runs, high planes."""
+    """Words are numbered over a task's chunks and anew past the limit, after none or some encoded beforehand; odd pieces: all bytes, long runs, high planes."""
     rng = np.random.default_rng(5)
     odd = ["a" * 700, "ab" * 200, "\0\n\0", "\U0010fffe\U0010ffff\ud7ff\ue000", "".join(map(chr, range(1, 600))), "🙂" * 90, " \n\n  x", ""]
     rows = [(i, "".join(rng.choice(list("abcé 中'\n1."), rng.integers(0, 80)))) for i in range(150)] + list(enumerate(odd, 150))
     df = spark.createDataFrame(rows, "doc_id long, text string").repartition(2)
     enc = library_bpe()
     want = {(i, hashlib.sha256(",".join(map(str, enc.encode_ordinary(t))).encode()).hexdigest(), hashlib.sha256(t.encode()).hexdigest()) for i, t in rows}
-    for chunk, limit in ((100, 1 << 30), (100, 150), (1, 0)):
-        found = byte_bpe.token_digest(df, chunk=chunk, limit=limit).collect()
+    for chunk, limit, seed_docs, seed_words in ((100, 1 << 30, 50, 1000), (100, 150, 1, 0), (1, 0, 1000, 300), (1 << 20, 1000, 100, 40)):
+        found = byte_bpe.token_digest(df, chunk=chunk, limit=limit, seed_docs=seed_docs, seed_words=seed_words).collect()
         assert {(r["doc_id"], r["ids_sha256"], r["decoded_sha256"]) for r in found} == want and len(found) == len(rows)
 
 

@@ -1,9 +1,13 @@
 """Byte-level BPE by Spark's higher-order functions.
 
-Texts are split into words by the tokenizer's pattern. The words of a chunk of texts that the task has not met before stand in one
+Texts are split into words by the tokenizer's pattern. Words that a task has not met before stand in one
 array column; a fold over each word's bytes joins the adjacent pair of least rank until none has one. Ranks come from a rank map
 that is a constant of the plan: an array of small maps, indexed by the pair's hash. Ids are decoded by concatenating their pieces.
-The words' ids then go back to their texts within the same task, which keeps them in order: nothing is shuffled.
+The words' ids then go back to their texts within the same task, which keeps them in order: no text is shuffled.
+
+Most words of a task are frequent ones that all tasks meet. So the words of a sample of documents are encoded once, by the
+same fold, and every task starts with them: at most ``SEED_WORDS`` of them, some 30 MB. They save work alone; without them all results
+are the same.
 
 Defined cases: null text is empty, with no ids. Null ids, repeated rows and extra columns are no matter; an empty table gives
 an empty result.
@@ -13,7 +17,9 @@ from __future__ import annotations
 
 import base64
 import hashlib
+import uuid
 from collections.abc import Callable, Iterator
+from dataclasses import dataclass
 from functools import lru_cache, partial
 
 import numpy as np
@@ -22,14 +28,16 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import strings, texts_of
-from .splitter import Numbers, Split, in_chunks, space_words
+from .common import materialize, strings, texts_of
+from .splitter import Numbers, Pool, Split, in_chunks, space_words
 
 SLOTS = 1 << 17
 #: A pair without a rank, and the edge of a word: greater than every id's mark.
 NONE, EDGE = chr(0x10FFFF), chr(0x10FFFE)
 #: Characters of text whose new words are encoded together, and distinct words after which a task starts anew.
 CHUNK, WORDS = 4 << 20, 400_000
+#: Documents (about; chosen by hash) whose words are encoded beforehand, and the most words kept of them.
+SEED_DOCS, SEED_WORDS = 25_000, 800_000
 
 
 @lru_cache(maxsize=2)
@@ -69,8 +77,9 @@ def let(value: Column, body: Callable[[Column], Column]) -> Column:
 def encode_words(words: Column, rank_map: Column, name: str) -> Column:
     """An array of id arrays, one for each word of ``words`` (an array of binary).
 
-    A word is two strings: the marks of its parts between two edges, and for each adjacent pair the mark it would join to.
-    A join lays one mark over two, and two new pairs over three. (Spark joins and cuts arrays many times slower than strings.)
+    A word's bytes become two strings: the marks of its parts between two edges, and for each adjacent pair the mark it would join
+    to, with the least of them. A join lays one mark over two, and two new pairs over three. (Spark joins and cuts arrays of
+    bytes many times slower than strings of marks.)
     """
     own = ranks(name)
     byte = "".join(map(chr, range(256)))
@@ -82,19 +91,20 @@ def encode_words(words: Column, rank_map: Column, name: str) -> Column:
     def pairs(parts: Column) -> Column:
         return F.array_join(F.transform(F.sequence(F.lit(1), F.char_length(parts) - 1), lambda i: rank(F.substring(parts, i, F.lit(2)))), "")
 
-    def step(acc: Column, _: Column) -> Column:
-        def joined(low: Column) -> Column:
-            return let(F.instr(acc["s"], low), lambda at: let(F.overlay(acc["p"], low, at, F.lit(2)), lambda parts: renewed(parts, at)))
+    def state(parts: Column, joins: Column) -> Column:
+        return let(joins, lambda s: F.struct(parts.alias("p"), s.alias("s"), F.array_min(F.split(s, "")).alias("low")))
 
-        def renewed(parts: Column, at: Column) -> Column:
-            before, after = rank(F.substring(parts, at - 1, F.lit(2))), rank(F.substring(parts, at, F.lit(2)))
-            return F.struct(parts.alias("p"), F.overlay(F.overlay(acc["s"], before, at - 1, F.lit(2)), after, at, F.lit(1)).alias("s"))
+    def step(acc: Column, _: Column) -> Column:
+        def joined(at: Column) -> Column:
+            before = rank(F.concat(F.substring(acc["p"], at - 1, F.lit(1)), acc["low"]))
+            after = rank(F.concat(acc["low"], F.substring(acc["p"], at + 2, F.lit(1))))
+            return state(F.overlay(acc["p"], acc["low"], at, F.lit(2)), F.overlay(acc["s"], F.concat(before, after), at - 1, F.lit(3)))
 
-        return let(F.array_min(F.split(acc["s"], "")), lambda low: F.when(low == NONE, acc).otherwise(joined(low)))
+        return F.when(acc["low"] == NONE, acc).otherwise(let(F.instr(acc["s"], acc["low"]), joined))
 
     def fold(word: Column) -> Column:
         first = F.concat(F.lit(EDGE), F.translate(F.decode(word, "ISO-8859-1"), byte, marks), F.lit(EDGE))
-        start = let(first, lambda parts: F.struct(parts.alias("p"), pairs(parts).alias("s")))
+        start = let(first, lambda parts: state(parts, pairs(parts)))
         return F.aggregate(F.sequence(F.lit(1), F.greatest(F.octet_length(word) - 1, F.lit(1))), start, step, lambda acc: ids(acc["p"]))
 
     def ids(parts: Column) -> Column:
@@ -109,9 +119,97 @@ def decode_ids(ids: Column, pieces: Column) -> Column:
     return F.aggregate(ids, F.lit(b""), lambda acc, i: F.concat(acc, F.get(pieces, i)))
 
 
-def _chunks(batches: Iterator[pa.RecordBatch], chunk: int = CHUNK, limit: int = WORDS) -> Iterator[pa.RecordBatch]:
+@dataclass
+class Seed:
+    """Words encoded beforehand: their hashes, ids and bytes; a task gives them the first numbers."""
+
+    token: str
+    hashes: np.ndarray
+    ids: tuple[np.ndarray, np.ndarray]
+    decoded: tuple[np.ndarray, np.ndarray]
+
+    def numbers(self) -> Numbers:
+        """Made once in a worker process."""
+        if _seeded[0] != self.token:
+            known = Numbers()
+            known.add(self.hashes)
+            _seeded[:] = [self.token, known]
+        return _seeded[1]
+
+    def pools(self) -> tuple[Pool, Pool]:
+        ids, decoded = Pool(np.int32), Pool(np.uint8)
+        ids.add(*self.ids), decoded.add(*self.decoded)
+        return ids, decoded
+
+
+_seeded: list = [None, None]
+
+
+def _new(own: Split, unknown: np.ndarray, known: Numbers) -> list[bytes]:
+    """The words at ``unknown`` that ``known`` lacks, each once; they are added to it."""
+    missing = unknown[known.find(own.hashes[unknown]) < 0]
+    hashes, first = np.unique(own.hashes[missing], return_index=True)
+    known.add(hashes)
+    return [own.word(k).encode() for k in missing[first].tolist()]
+
+
+def _words(batches: Iterator[pa.RecordBatch], limit: int = WORDS) -> Iterator[pa.RecordBatch]:
+    """(word, h, n): distinct words, their hashes and how often they occur."""
+    known, words, hashes, counts = Numbers(), [], [], np.zeros(0, np.int64)
+
+    def rows() -> pa.RecordBatch:
+        h = np.concatenate(hashes) if hashes else np.zeros(0, np.uint64)
+        return pa.RecordBatch.from_arrays([pa.array(words, pa.binary()), pa.array(h.view(np.int64)), pa.array(counts)], names=["word", "h", "n"])
+
+    for batch in batches:
+        for _, parts in in_chunks(strings(batch)):
+            own = Split(parts, space_words, True)
+            new = _new(own, np.arange(len(own.hashes)), known)
+            words += new
+            no = known.find(own.hashes)
+            if new:
+                first = np.unique(own.hashes[no >= known.size - len(new)])
+                hashes.append(first)
+            counts = np.concatenate([counts, np.zeros(len(new), np.int64)]) + np.bincount(no, minlength=known.size)
+            if known.size > limit:
+                yield rows()
+                known.clear()
+                words, hashes, counts = [], [], counts[:0]
+    yield rows()
+
+
+def make_seed(docs: DataFrame, constants: tuple[Column, Column], name: str, seed_docs: int, seed_words: int) -> Seed:
+    """The words of about ``seed_docs`` documents, the most frequent if there are more than ``seed_words``, encoded once."""
+    every = max(1, -(-docs.count() // max(1, seed_docs)))
+    some = texts_of(docs).where(F.pmod(F.xxhash64(F.lit("seed"), "doc_id"), F.lit(every)) == 0)
+    counted = materialize(some.mapInArrow(_words, "word binary, h long, n long").groupBy("word", "h").agg(F.sum("n").alias("n")), "seed-words")
+    least, held = 1, 0
+    for r in counted.groupBy(F.least("n", F.lit(1000)).alias("n")).count().orderBy(F.col("n").desc()).collect():  # at most 1000 rows
+        held += r["count"]
+        if held > seed_words:
+            least, held = r["n"] + 1, held - r["count"]
+            break
+    chosen = counted.where(F.col("n") >= least) if least <= 1000 else counted.where("false")
+    lists = chosen.groupBy(F.pmod("h", F.lit(max(1, held // 20_000))).alias("k")).agg(F.collect_list(F.struct("h", "word")).alias("all"))
+    words = lists.select(F.transform("all", lambda s: s["h"]).alias("h"), F.transform("all", lambda s: s["word"]).alias("words"))
+    coded = _coded(words, constants, name, ["h"]).select("h", "ids", "decoded").toArrow()
+    h, ids, decoded = (coded.column(c).combine_chunks() for c in ("h", "ids", "decoded"))
+    return Seed(uuid.uuid4().hex, h.flatten().to_numpy().view(np.uint64), _runs(ids.flatten()), _runs(decoded.flatten()))
+
+
+def _runs(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+    """All values of an array of lists or of binaries, and the size of each."""
+    if pa.types.is_binary(column.type) or pa.types.is_large_binary(column.type):
+        column = column.cast(pa.large_binary())
+        offsets = np.frombuffer(column.buffers()[1], dtype=np.int64)[column.offset : column.offset + len(column) + 1] if len(column) else np.zeros(1, np.int64)
+        data = np.frombuffer(column.buffers()[2] or b"", dtype=np.uint8)
+        return data[offsets[0] : offsets[-1]], np.diff(offsets)
+    return column.flatten().to_numpy(zero_copy_only=False), np.diff(column.offsets.to_numpy())
+
+
+def _chunks(batches: Iterator[pa.RecordBatch], seed: Seed, chunk: int = CHUNK, limit: int = WORDS) -> Iterator[pa.RecordBatch]:
     """Rows: a chunk's ids and sizes, the number of each word of its texts, the words not numbered before, and whether numbers start anew."""
-    known = Numbers()
+    first, known = seed.numbers(), Numbers()
     docs, sizes, places, new, held, fresh = [], [], [], [], 0, True
 
     def row() -> pa.RecordBatch:
@@ -130,13 +228,10 @@ def _chunks(batches: Iterator[pa.RecordBatch], chunk: int = CHUNK, limit: int =
                     known.clear()
                     fresh = True
             own = Split(parts, space_words, True)
-            no = known.find(own.hashes)
+            no = first.find(own.hashes)
             unknown = np.flatnonzero(no < 0)
-            if len(unknown):
-                hashes, first = np.unique(own.hashes[unknown], return_index=True)
-                known.add(hashes)
-                new += [own.word(k).encode() for k in unknown[first].tolist()]
-                no[unknown] = known.find(own.hashes[unknown])
+            new += _new(own, unknown, known)
+            no[unknown] = known.find(own.hashes[unknown]) + first.size
             places.append(no.astype("<u4").tobytes())
             for k, n in zip(at, np.diff(own.first).tolist(), strict=True):
                 if k == last:
@@ -149,62 +244,73 @@ def _chunks(batches: Iterator[pa.RecordBatch], chunk: int = CHUNK, limit: int =
         yield row()
 
 
-def encode(docs: DataFrame, name: str = "byte_bpe_multi_50k.tiktoken", chunk: int = CHUNK, limit: int = WORDS) -> DataFrame:
-    """One row for each chunk of texts: docs, sizes (words of each), places, fresh, and of each new word ids and decoded bytes."""
-    rank_map, pieces = _constants(docs.sparkSession, name)
-    chunks = texts_of(docs).mapInArrow(partial(_chunks, chunk=chunk, limit=limit), "docs array<long>, sizes array<long>, places binary, words array<binary>, fresh boolean")
+def _coded(rows: DataFrame, constants: tuple[Column, Column], name: str, kept: list[str]) -> DataFrame:
+    """``rows`` with ids and decoded bytes of each of their ``words``."""
     # Subqueries can't stand inside a higher-order function, so the constants are columns first.
-    ready = chunks.select("*", rank_map.alias("rank_map"), pieces.alias("pieces"))
-    return ready.select("docs", "sizes", "places", "fresh", "pieces", encode_words(F.col("words"), F.col("rank_map"), name).alias("ids")).select(
-        "docs", "sizes", "places", "fresh", "ids", F.transform("ids", lambda i: decode_ids(i, F.col("pieces"))).alias("decoded")
-    )
+    ready = rows.select("*", constants[0].alias("rank_map"), constants[1].alias("pieces"))
+    ids = ready.select(*kept, "pieces", encode_words(F.col("words"), F.col("rank_map"), name).alias("ids"))
+    return ids.select(*kept, "ids", F.transform("ids", lambda i: decode_ids(i, F.col("pieces"))).alias("decoded"))
+
+
+def encode(docs: DataFrame, name: str = "byte_bpe_multi_50k.tiktoken", chunk: int = CHUNK, limit: int = WORDS, seed_docs: int = SEED_DOCS, seed_words: int = SEED_WORDS) -> tuple[DataFrame, Seed]:
+    """One row for each chunk of texts: docs, sizes (words of each), places, fresh, and of each new word ids and decoded bytes; and
+    the words that have the first numbers."""
+    constants = _constants(docs.sparkSession, name)
+    seed = make_seed(docs, constants, name, seed_docs, seed_words)
+    chunks = texts_of(docs).mapInArrow(partial(_chunks, seed=seed, chunk=chunk, limit=limit), "docs array<long>, sizes array<long>, places binary, words array<binary>, fresh boolean")
+    return _coded(chunks, constants, name, ["docs", "sizes", "places", "fresh"]), seed
+
+
+def _open(batches: Iterator[pa.RecordBatch], seed: Seed) -> Iterator[tuple]:
+    """Some texts of encode()'s rows at a time: document ids, all their token ids and bytes, and where each one's begin."""
+    ids, decoded = seed.pools()
+    for batch in batches:
+        for k in range(batch.num_rows):
+            own = batch.slice(k, 1)
+            if own.column("fresh")[0].as_py():
+                ids.cut(len(seed.hashes)), decoded.cut(len(seed.hashes))
+            ids.add(*_runs(own.column("ids").flatten())), decoded.add(*_runs(own.column("decoded").flatten()))
+            docs, sizes = own.column("docs").flatten().to_pylist(), own.column("sizes").flatten().to_numpy()
+            places = np.frombuffer(own.column("places")[0].as_buffer(), dtype="<u4")
+            cuts = np.concatenate(([0], np.cumsum(sizes)))
+            # Gathered for some 200,000 words at once: that is a few megabytes of bytes.
+            parts = np.unique(np.searchsorted(cuts, np.append(np.arange(0, cuts[-1], 200_000), cuts[-1])))
+            parts = np.unique(np.concatenate(([0], parts, [len(docs)])))
+            for a, b in zip(parts[:-1].tolist(), parts[1:].tolist(), strict=True):
+                words, first = places[cuts[a] : cuts[b]], cuts[a : b + 1] - cuts[a]
+                (said, ends), (data, bounds) = ids.take(words), decoded.take(words)
+                yield docs[a:b], said, ends[first], data, bounds[first]
 
 
 def tokens(docs: DataFrame, name: str = "byte_bpe_multi_50k.tiktoken") -> DataFrame:
     """doc_id, ids (array) and decoded (binary) of every whole text."""
+    coded, seed = encode(docs, name)
 
     def apart(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        ids, decoded = [], []
-        for docs, at, new_ids, new_decoded, fresh in _open(batches):
-            ids, decoded = ([] if fresh else ids) + new_ids, ([] if fresh else decoded) + new_decoded
-            rows = [(doc, [i for w in own for i in ids[w]], b"".join([decoded[w] for w in own])) for doc, own in zip(docs, at, strict=True)]
-            cols = list(zip(*rows, strict=True))
-            yield pa.RecordBatch.from_arrays(
-                [pa.array(cols[0], pa.int64()), pa.array(cols[1], pa.list_(pa.int32())), pa.array(cols[2], pa.binary())], names=["doc_id", "ids", "decoded"]
-            )
-
-    return encode(docs, name).mapInArrow(apart, "doc_id long, ids array<int>, decoded binary")
+        for own, ids, ends, data, bounds in _open(batches, seed):
+            lists = pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(ids, pa.int32()))
+            decoded = [data[a:b].tobytes() for a, b in zip(bounds[:-1], bounds[1:], strict=True)]
+            yield pa.RecordBatch.from_arrays([pa.array(own, pa.int64()), lists, pa.array(decoded, pa.binary())], names=["doc_id", "ids", "decoded"])
 
-
-def _open(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple]:
-    """The chunks of encode(): document ids, each one's word places, the new words' ids and bytes, and whether places start anew."""
-    for batch in batches:
-        for k in range(batch.num_rows):
-            docs, sizes = batch.column("docs")[k].as_py(), batch.column("sizes")[k].as_py()
-            places = np.frombuffer(batch.column("places")[k].as_py(), dtype="<u4")
-            ends = np.cumsum(sizes)
-            # One text's places at a time: as Python numbers they take nine times their room.
-            at = (places[e - n : e].tolist() for e, n in zip(ends.tolist(), sizes, strict=True))
-            yield docs, at, batch.column("ids")[k].as_py(), batch.column("decoded")[k].as_py(), batch.column("fresh")[k].as_py()
+    return coded.mapInArrow(apart, "doc_id long, ids array<int>, decoded binary")
 
 
-def token_digest(docs: DataFrame, name: str = "byte_bpe_multi_50k.tiktoken", chunk: int = CHUNK, limit: int = WORDS) -> DataFrame:
+def token_digest(docs: DataFrame, name: str = "byte_bpe_multi_50k.tiktoken", **sizes: int) -> DataFrame:
     """doc_id, n_tokens, and hashes of the ids and of the decoded bytes."""
+    coded, seed = encode(docs, name, **sizes)
+    top = max(ranks(name).values()) + 1
 
     def digest(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        n, said, decoded = np.zeros(0, dtype=np.int64), [], []
-        for docs, at, ids, new, fresh in _open(batches):
-            if fresh:
-                n, said, decoded = n[:0], [], []
-            n = np.concatenate([n, np.array([len(i) for i in ids], dtype=np.int64)])
-            said += [",".join(map(str, i)) for i in ids]
-            decoded += new
-            rows = []
-            for doc, own in zip(docs, at, strict=True):
-                text = ",".join([said[w] for w in own])
-                rows.append((doc, int(n[own].sum()) if own else 0, hashlib.sha256(text.encode()).hexdigest(), hashlib.sha256(b"".join([decoded[w] for w in own])).hexdigest()))
-            cols = list(zip(*rows, strict=True))
-            kinds = [pa.int64(), pa.int64(), pa.string(), pa.string()]
-            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, kinds, strict=True)], names=["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"])
-
-    return encode(docs, name, chunk, limit).mapInArrow(digest, "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string")
+        decimal = Pool(np.uint8)
+        written = [b"%d," % i for i in range(top)]
+        decimal.add(np.frombuffer(b"".join(written), dtype=np.uint8), np.array([len(w) for w in written]))
+        for own, ids, ends, data, bounds in _open(batches, seed):
+            said, marks = decimal.take(ids)
+            marks = marks[ends]
+            texts = [hashlib.sha256(said[a : max(a, b - 1)]).hexdigest() for a, b in zip(marks[:-1].tolist(), marks[1:].tolist(), strict=True)]
+            decoded = [hashlib.sha256(data[a:b]).hexdigest() for a, b in zip(bounds[:-1].tolist(), bounds[1:].tolist(), strict=True)]
+            yield pa.RecordBatch.from_arrays(
+                [pa.array(own, pa.int64()), pa.array(np.diff(ends)), pa.array(texts), pa.array(decoded)], names=["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"]
+            )
+
+    return coded.mapInArrow(digest, "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string")

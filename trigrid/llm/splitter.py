@@ -159,6 +159,38 @@ class Numbers:
             at[left] = (at[left] + 1) & int(self.mask)
 
 
+class Pool:
+    """Short runs of values, one run for each number, in one growing array."""
+
+    def __init__(self, dtype) -> None:
+        self.data, self.used = np.zeros(1 << 16, dtype=dtype), 0
+        self.at, self.count, self.size = np.zeros(1 << 12, dtype=np.int64), np.zeros(1 << 12, dtype=np.int64), 0
+
+    def cut(self, size: int) -> None:
+        """Forgets all runs from number ``size`` on."""
+        self.used = int(self.at[size]) if size < self.size else self.used
+        self.size = min(size, self.size)
+
+    def add(self, data: np.ndarray, count: np.ndarray) -> None:
+        """The next runs: all their values, and how many each has."""
+        n, end = self.size + len(count), self.used + len(data)
+        if end > len(self.data):
+            self.data = np.concatenate([self.data[: self.used], np.zeros(max(end, len(self.data)), dtype=self.data.dtype)])
+        if n > len(self.at):
+            self.at, self.count = (np.concatenate([x[: self.size], np.zeros(max(n, len(x)), dtype=np.int64)]) for x in (self.at, self.count))
+        self.data[self.used : end] = data
+        self.at[self.size : n] = self.used + np.cumsum(count) - count
+        self.count[self.size : n] = count
+        self.used, self.size = end, n
+
+    def take(self, no: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """The runs of some numbers, one after another, and where each begins (one place more than numbers)."""
+        count = self.count[no]
+        ends = np.concatenate(([0], np.cumsum(count)))
+        spots = np.arange(ends[-1]) + np.repeat(self.at[no] - ends[:-1], count)
+        return self.data[spots], ends
+
+
 def _parts(text: str, size: int) -> Iterator[str]:
     """A long text cut where white space begins: no word rule here looks across that."""
     at = 0

@@ -13,7 +13,7 @@ from functools import lru_cache
 import numpy as np
 from trigrid import _tokenizer_assets
 
-from .splitter import Numbers, Split, end_words, in_chunks, space_words
+from .splitter import Numbers, Pool, Split, end_words, in_chunks, space_words
 
 #: Distinct words that a cache holds before it starts anew: some 80 MB.
 CACHE_WORDS = 1_000_000
@@ -44,10 +44,9 @@ class Words:
         self.clear()
 
     def clear(self) -> None:
-        """Forgets all words; each word's ids stand in ``pool`` from ``at`` on, ``count`` of them."""
+        """Forgets all words and their ids."""
         self.numbers.clear()
-        self.pool, self.used = np.zeros(1 << 20, dtype="<u4"), 0
-        self.at, self.count = np.zeros(1 << 18, dtype=np.int64), np.zeros(1 << 18, dtype=np.int64)
+        self.pool = Pool("<u4")
 
     def plain(self, text: str) -> str:
         """The text as its words are split."""
@@ -63,16 +62,7 @@ class Words:
 
     def learn(self, words: list[str], hashes: np.ndarray) -> None:
         for k in range(0, len(words), CALL_WORDS):
-            ids, count = self.encode(words[k : k + CALL_WORDS])
-            n, end = self.numbers.size, self.used + len(ids)
-            while end > len(self.pool):
-                self.pool = np.concatenate([self.pool, np.zeros_like(self.pool)])
-            while n + len(count) > len(self.at):
-                self.at, self.count = (np.concatenate([x, np.zeros_like(x)]) for x in (self.at, self.count))
-            self.pool[self.used : end] = ids
-            self.at[n : n + len(count)] = self.used + np.cumsum(count) - count
-            self.count[n : n + len(count)] = count
-            self.used = end
+            self.pool.add(*self.encode(words[k : k + CALL_WORDS]))
             self.numbers.add(hashes[k : k + CALL_WORDS])
 
     def split(self, texts: list[str]) -> tuple[Split, np.ndarray]:
@@ -92,11 +82,8 @@ class Words:
             if self.numbers.size > CACHE_WORDS:
                 self.clear()
             own, no = self.split(parts)
-            count = self.count[no]
-            ends = np.cumsum(count)
-            spots = np.arange(ends[-1] if len(ends) else 0) + np.repeat(self.at[no] - ends + count, count)
-            flat = self.pool[spots]
-            cuts = np.concatenate(([0], ends))[own.first].tolist()
+            flat, ends = self.pool.take(no)
+            cuts = ends[own.first].tolist()
             for k, a, b in zip(at, cuts[:-1], cuts[1:], strict=True):
                 ids = flat[a:b].tobytes()
                 out[k] = out[k] + ids if out[k] else ids
