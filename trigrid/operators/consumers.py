@@ -6,6 +6,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..io import materialize
+from .orient import adjacency
 from .search import list_e1
 
 
@@ -50,12 +51,10 @@ def truss_step(arcs: DataFrame, k: int) -> DataFrame:
     """Arcs in at least k - 2 triangles of ``arcs``."""
 
     class Rest:
-        pass
+        spark = arcs.sparkSession
+        adj = adjacency(arcs)
+        m = arcs.count()
 
-    Rest.arcs = arcs
-    from .orient import adjacency
-
-    Rest.adj = adjacency(arcs)
     return support(list_e1(Rest)).where(F.col("triangles") >= k - 2).select("hi", "lo")
 
 

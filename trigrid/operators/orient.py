@@ -75,6 +75,7 @@ class Graph:
         self.nodes = relabel(self.edges, order)
         self.arcs = materialize(orient(self.edges, self.nodes), "arcs")
         self._size: tuple[int, int] | None = None
+        self._adj: DataFrame | None = None
 
     @property
     def size(self) -> tuple[int, int]:
@@ -94,7 +95,10 @@ class Graph:
 
     @property
     def adj(self) -> DataFrame:
-        return adjacency(self.arcs)
+        """Sorted lists, grouped and written once."""
+        if self._adj is None:
+            self._adj = materialize(adjacency(self.arcs), "lists")
+        return self._adj
 
     @property
     def degrees(self) -> DataFrame:

@@ -1,40 +1,57 @@
 """Partitioned listing.
 
-A plan says which arcs are resident in each RAM load (``remote``: ell, hi, lo; every arc in exactly one load) and which arcs are
-shipped to it (``shipped``: ell, hi, lo). What a load sees of a node's list is both together. A triangle is found in the
-load where its remote edge is resident, from the two other edges seen there at the driver node; since the loads' arcs are
-disjoint and cover all, it is found once.
+A plan is one table: the arcs that each RAM load sees (``ell``, ``hi``, ``lo``), whether they are resident there (``own``; every arc is in exactly
+one load) or shipped to it, and whether they serve as a hit (``hit``, a probe of the load's sources) or as a local (``local``). The
+table is written once, at first use: that is the preprocessing, and costs and searches read it. A triangle is found in the load where its remote
+edge is resident, from the two other edges seen there at the driver node; since the loads' arcs are disjoint and cover all, it is found once.
 """
 
 from __future__ import annotations
 
 import math
-from collections.abc import Callable
+from collections.abc import Callable, Iterator
 from dataclasses import dataclass, field
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..io import materialize
 from . import ranges
+from .load import TRIANGLES, _inside, search_loads
 
 WIDE = 1_000_000  # a grid cell (k, j) is the load k * WIDE + j
+SEEN = "ell long, own boolean, hi long, lo long, hit boolean, local boolean"
 
 
 @dataclass
 class Plan:
     name: str
     g: object
-    remote: DataFrame
-    shipped: DataFrame
-    probes: DataFrame  # one row: lookups
+    made: DataFrame  # ell, own, hi, lo, hit, local
     role: str = "ml"
     facts: dict = field(default_factory=dict)
     bounds: DataFrame | None = None
+    probes: DataFrame | None = None  # for the roles whose probes aren't arcs of a list: one row, lookups
+    stored: DataFrame | None = None
+
+    def store(self) -> DataFrame:
+        """The plan's table, computed and written at the first call."""
+        if self.stored is None:
+            self.stored = materialize(self.made, "plan")
+        return self.stored
+
+    @property
+    def remote(self) -> DataFrame:
+        return self.store().where("own").select("ell", "hi", "lo")
+
+    @property
+    def shipped(self) -> DataFrame:
+        return self.store().where("NOT own").select("ell", "hi", "lo")
 
     def seen(self) -> DataFrame:
-        return self.remote.unionByName(self.shipped)
+        return self.store().select("ell", "hi", "lo").distinct() if self.facts.get("again") else self.store().select("ell", "hi", "lo")
 
     def companion(self) -> DataFrame:
         """A row for each companion list, with its size in edges."""
@@ -45,20 +62,36 @@ class Plan:
         return self.remote.groupBy("ell").agg(F.count(F.lit(1)).alias("load"))
 
     def cost(self) -> DataFrame:
-        """One row: edges moved (companions; with the m resident ones), and hash probes."""
-        io = self.shipped.agg(F.count(F.lit(1)).alias("io_companion"))
-        m = self.g.m
-        facts = [F.lit(v).cast("long").alias(k) for k, v in self.facts.items()]
-        return io.join(F.broadcast(self.probes)).select(F.lit(self.name).alias("method"), *facts, "io_companion", (F.col("io_companion") + m).alias("io_total"), F.col("lookups").cast("long").alias("lookups"))
+        """One row: edges moved (companions; with the m resident ones), and hash probes, counted in the plan's table."""
+        counted = self.store().agg(F.count_if(~F.col("own")).alias("io_companion"), F.count_if("hit").alias("lookups"))
+        if self.probes is not None:
+            counted = counted.drop("lookups").join(F.broadcast(self.probes))
+        facts = [F.lit(v).cast("long").alias(k) for k, v in self.facts.items() if k != "again"]
+        return counted.select(F.lit(self.name).alias("method"), *facts, "io_companion", (F.col("io_companion") + self.g.m).alias("io_total"), F.col("lookups").cast("long").alias("lookups"))
+
+    def intersection(self) -> DataFrame:
+        """One row: list elements compared in all loads, locals below each hit, and resident ends of it."""
+        w = Window.partitionBy("ell", "hi").orderBy("lo").rowsBetween(Window.unboundedPreceding, -1)
+        below = self.store().withColumn("below", F.coalesce(F.count_if("local").over(w), F.lit(0))).where("hit")
+        ends = self.remote.groupBy("ell", F.col("hi").alias("lo")).agg(F.count(F.lit(1)).alias("far"))
+        # Hits of one load share its sources: salting isn't called for, as a load's companions bound them.
+        both = below.select("ell", "lo", "below").join(ends, ["ell", "lo"], "left")
+        return both.agg(F.coalesce(F.sum("below"), F.lit(0)).alias("local"), F.coalesce(F.sum("far"), F.lit(0)).alias("remote"))
 
     def triangles(self, engine: str | None = None) -> DataFrame:
-        """(hi, mid, lo). Engines: ``lists`` (arrays, JVM only), ``join`` (plain joins), ``cell`` (a RAM load at a time, Arrow)."""
-        engine = engine or ("lists" if self.role == "ml" else "join")
+        """(hi, mid, lo). Engines: ``cell`` (a RAM load at a time, lists streamed past it, Arrow), ``join`` and ``lists`` (JVM only)."""
+        engine = engine or ("cell" if self.role == "ml" else "join")
         if engine != "join" and self.role != "ml":
             raise ValueError(f"engine {engine} takes plans whose remote edge is (mid, lo)")
         return {"lists": self._lists, "join": self._join, "cell": self._cell}[engine]()
 
+    def _cell(self) -> DataFrame:
+        """What each load sees is shuffled once, by load, and nothing else is."""
+        rows = self.store().select("ell", "own", "hi", "lo", "hit").repartition("ell")
+        return rows.sortWithinPartitions("ell", F.col("own").desc(), "hi", "lo").mapInArrow(search_loads, TRIANGLES)
+
     def _lists(self) -> DataFrame:
+        """The same by arrays: every hit takes its whole list along, so the shuffle is as large as the pairs of each list. For comparison."""
         own = self.seen().groupBy("ell", "hi").agg(F.collect_list("lo").alias("own")).where(F.size("own") > 1)
         lows = self.remote.groupBy("ell", F.col("hi").alias("mid")).agg(F.collect_list("lo").alias("lows"))
         hits = own.select("ell", "hi", F.explode("own").alias("mid"), "own")
@@ -78,46 +111,37 @@ class Plan:
         far = self.remote.select("ell", F.col("hi").alias(a), F.col("lo").alias(b))
         return wedges.join(far.hint("shuffle_hash"), ["ell", a, b]).select("hi", "mid", "lo")
 
-    def _cell(self) -> DataFrame:
-        other = self.shipped.toDF(*(f"s_{c}" for c in ("ell", "hi", "lo"))).toDF("ell", "hi", "lo")
-        return self.remote.groupBy("ell").cogroup(other.groupBy("ell")).applyInArrow(one_load, "hi long, mid long, lo long")
-
-
-def one_load(resident: pa.Table, shipped: pa.Table) -> pa.Table:
-    """One RAM load: resident arcs as a sorted key array, every seen pair of a list probed in slices of bounded size."""
-    empty = pa.table({c: pa.array([], pa.int64()) for c in ("hi", "mid", "lo")})
-    if not resident.num_rows:
-        return empty
-    rh, rl = resident.column("hi").to_numpy(), resident.column("lo").to_numpy()
-    hi, lo = np.concatenate([rh, shipped.column("hi").to_numpy()]), np.concatenate([rl, shipped.column("lo").to_numpy()])
-    order = np.lexsort((lo, hi))
-    hi, lo = hi[order], lo[order]
-    wide = int(max(hi.max(), lo.max())) + 1
-    keys = np.sort(rh * wide + rl)
-    first = np.searchsorted(hi, hi)  # where each arc's list begins
-    below = np.arange(len(hi)) - first  # arcs of the same list with a smaller end
-    cuts = [0, *np.flatnonzero(np.diff(np.cumsum(below) // 4_000_000)).tolist(), len(hi)]
-    out = []
-    for a, b in zip(cuts[:-1], cuts[1:], strict=True):
-        n = below[a:b]
-        at = np.repeat(np.arange(a, b), n)
-        inside = np.arange(len(at)) - np.repeat(np.cumsum(n) - n, n)
-        w = lo[first[at] + inside]
-        key = lo[at] * wide + w
-        spot = np.minimum(np.searchsorted(keys, key), len(keys) - 1)
-        good = keys[spot] == key
-        out.append((hi[at[good]], lo[at[good]], w[good]))
-    cols = [np.concatenate(c) for c in zip(*out, strict=True)]
-    return pa.table({c: pa.array(x, pa.int64()) for c, x in zip(("hi", "mid", "lo"), cols, strict=True)})
+
+def table_of(resident: DataFrame, shipped: DataFrame) -> DataFrame:
+    """A plan's table from resident and shipped arcs (ell, hi, lo, hit, local)."""
+    cols = lambda own: [F.col("ell").cast("long").alias("ell"), F.lit(own).alias("own"), "hi", "lo", "hit", "local"]
+    return resident.select(*cols(True)).unionByName(shipped.select(*cols(False)))
 
 
 # -- random colours ----------------------------------------------------------------------------------------------
 
 
+def color_sql(column: str, c: int) -> str:
+    """A pseudo-random colour 0..c-1 of a 64-bit id, as SQL that Spark and DuckDB share.
+
+    Two multiplications mix the id's 31-bit parts, the high bits of each product going on, and the last 31 bits are scaled to c: no power of two
+    sees the id's own low bits, and no product passes 62 bits. An exclusive or is written as (a | b) - (a & b).
+    """
+    low, ones = f"({column} & 2147483647)", 2147483647
+    high = f"(({column} >> 31) & {ones})"
+    x = f"({low} * 1103515245 + {high} * 12345701 + 40503)"
+    folded = lambda v, n: f"(((({v} >> {n}) | {v}) - (({v} >> {n}) & {v})) & {ones})"
+    y = f"({folded(x, 29)} * 1597334677)"
+    return f"CAST((({folded(y, 27)} * {c}) >> 31) AS BIGINT)"
+
+
 def mixed_color(column: str | Column, c: int) -> Column:
-    """A pseudo-random colour 0..c-1 by an integer mix, the same in every engine."""
-    col = F.col(column) if isinstance(column, str) else column
-    return F.pmod(F.pmod(col * F.lit(2654435761), F.lit(4294967296)), F.lit(c))
+    """The colour of color_sql() as a column."""
+    x = (F.col(column) if isinstance(column, str) else column).cast("long")
+    ones = F.lit(2147483647)
+    fold = lambda v, n: F.shiftright(v, n).bitwiseXOR(v).bitwiseAND(ones)
+    y = fold(x.bitwiseAND(ones) * F.lit(1103515245).cast("long") + F.shiftright(x, 31).bitwiseAND(ones) * F.lit(12345701).cast("long") + F.lit(40503).cast("long"), 29)
+    return F.shiftright(fold(y * F.lit(1597334677).cast("long"), 27) * F.lit(c).cast("long"), 31).cast("long")
 
 
 def hashed_color(seed: int) -> Callable[[str, int], Column]:
@@ -132,15 +156,13 @@ def rand_grid(g, p: int | None = None, memory: int | None = None, color: Callabl
     """c x c random colours; bucket (j, k) is resident, and every list's part in colours j and k is read with it."""
     p = p or g.p_of(memory)
     c = side(p)
-    colored = g.arcs.select("hi", "lo", color("hi", c).alias("i"), color("lo", c).alias("a"))
-    remote = colored.select((F.col("i") * WIDE + F.col("a")).cast("long").alias("ell"), "hi", "lo")
-    line = F.sequence(F.lit(0), F.lit(c - 1))
+    colored = g.arcs.select("hi", "lo", color("hi", c).cast("long").alias("i"), color("lo", c).cast("long").alias("a"))
+    line = F.sequence(F.lit(0).cast("long"), F.lit(c - 1).cast("long"))
     # The arc serves as hit in the loads (a, .) and as local in the loads (., a); where both are one, it is read once.
-    cells = F.array_distinct(F.concat(F.transform(line, lambda k: (F.col("a") * WIDE + k).cast("long")), F.transform(line, lambda j: (j * WIDE + F.col("a")).cast("long"))))
-    resident = (F.col("i") * WIDE + F.col("a")).cast("long")
-    shipped = colored.select(F.explode(F.array_remove(cells, resident)).alias("ell"), "hi", "lo")
-    probes = g.spark.range(1).select(F.lit(c * g.m).alias("lookups"))
-    return Plan("rand_grid", g, remote, shipped, probes, facts={"p": p, "c1": c, "c2": c})
+    cells = F.array_distinct(F.concat(F.transform(line, lambda k: F.col("a") * WIDE + k), F.transform(line, lambda j: j * WIDE + F.col("a"))))
+    hit, local = F.expr(f"ell DIV {WIDE} = a"), F.expr(f"ell % {WIDE} = a")
+    every = colored.select("hi", "lo", "i", "a", F.explode(cells).alias("ell")).select("ell", (F.col("ell") == F.col("i") * WIDE + F.col("a")).alias("own"), "hi", "lo", hit.alias("hit"), local.alias("local"))
+    return Plan("rand_grid", g, every, facts={"p": p, "c1": c, "c2": c})
 
 
 def rand_grid_chunked(g, p: int) -> DataFrame:
@@ -152,6 +174,19 @@ def rand_grid_chunked(g, p: int) -> DataFrame:
     return pairs.join(bucket.hint("shuffle_hash"), ["mid", "lo", "k"]).select(mixed_color("hi", c).alias("i"), "j", "k", "hi", "mid", "lo")
 
 
+def chunked_cost(g, p: int) -> DataFrame:
+    """One row: edges that rand_grid_chunked reads. A colour triple loads its remote bucket by chunks of m / p edges, and each chunk rescans
+    the two other buckets; a triple with an empty bucket is left out. Buckets are c^2 rows, triples c^3."""
+    c, memory = side(p), max(1, -(-g.m // p))
+    sizes = g.arcs.groupBy(mixed_color("hi", c).alias("x"), mixed_color("lo", c).alias("y")).agg(F.count(F.lit(1)).alias("n"))
+    hit = sizes.select(F.col("x").alias("i"), F.col("y").alias("j"), F.col("n").alias("hits"))
+    far = sizes.select(F.col("x").alias("j"), F.col("y").alias("k"), F.col("n").alias("far"))
+    local = sizes.select(F.col("x").alias("i"), F.col("y").alias("k"), F.col("n").alias("locals"))
+    triples = hit.join(far, "j").join(local, ["i", "k"])
+    io = F.expr(f"far + ((far + {memory - 1}) DIV {memory}) * (hits + locals)")
+    return triples.agg(F.coalesce(F.sum(io), F.lit(0)).alias("io_total"))
+
+
 def heavy_nodes(g, memory: int) -> DataFrame:
     """Nodes of degree over sqrt(memory * m): fewer than 2 sqrt(m / memory) of them, since degrees sum to 2m."""
     return g.nodes.where(F.col("deg") * F.col("deg") > memory * g.m).select("id", "deg")
@@ -175,23 +210,36 @@ def rand_grid_heavy(g, memory: int) -> DataFrame:
     return found.unionByName(rand_grid(Light, p=g.p_of(memory)).triangles())
 
 
-def color_directed(g, memory: int) -> tuple[DataFrame, int]:
-    """Undirected edges, directed by colours: (cell, hi, mid, lo), every triangle in the cell of its sorted colours; and c."""
+def _directed(g, memory: int) -> tuple[DataFrame, DataFrame, DataFrame, int]:
     c = max(1, math.isqrt(max(0, 5 * g.m // memory - 1)) + 1)
     e = g.arcs.select(F.col("hi").alias("u"), F.col("lo").alias("v"), mixed_color("hi", c).alias("x"), mixed_color("lo", c).alias("y"))
     up = (F.col("x") < F.col("y")) | ((F.col("x") == F.col("y")) & (F.col("u") < F.col("v")))
     pick = lambda a, b: F.when(up, F.col(a)).otherwise(F.col(b))
     d = e.select(pick("u", "v").alias("s"), pick("v", "u").alias("t"), F.least("x", "y").alias("x"), F.greatest("x", "y").alias("y"))
     one = lambda i, j, k: ((i * WIDE + j) * WIDE + k)
-    # From the first colour to the second the third varies, and so on: c cells hold an edge in each of its places.
+    # From the first colour to the second the third varies, and so on: about c cells hold an edge in each of its places.
     first = d.select(F.explode(F.transform(F.sequence(F.col("y"), F.lit(c - 1).cast("long")), lambda z: one(F.col("x"), F.col("y"), z))).alias("cell"), F.col("s").alias("a"), F.col("t").alias("b"))
     second = d.select(F.explode(F.transform(F.sequence(F.lit(0).cast("long"), F.col("x")), lambda z: one(z, F.col("x"), F.col("y")))).alias("cell"), F.col("s").alias("b"), F.col("t").alias("c"))
     third = d.select(F.explode(F.transform(F.sequence(F.col("x"), F.col("y")), lambda z: one(F.col("x"), z, F.col("y")))).alias("cell"), F.col("s").alias("a"), F.col("t").alias("c"))
+    return first, second, third, c
+
+
+def color_directed(g, memory: int) -> tuple[DataFrame, int]:
+    """Undirected edges, directed by colours: (cell, hi, mid, lo), every triangle in the cell of its sorted colours; and c."""
+    first, second, third, c = _directed(g, memory)
     t = first.join(second, ["cell", "b"]).join(third.hint("shuffle_hash"), ["cell", "a", "c"])
     three = t.select("cell", F.array_sort(F.array("a", "b", "c")).alias("t"))
     return three.select("cell", F.col("t")[2].alias("hi"), F.col("t")[1].alias("mid"), F.col("t")[0].alias("lo")), c
 
 
+def directed_cost(g, memory: int) -> DataFrame:
+    """One row: edges that color_directed brings into its cells; an edge in two places of a cell is read once."""
+    first, second, third, _ = _directed(g, memory)
+    ends = lambda df, x, y: df.select("cell", F.col(x).alias("s"), F.col(y).alias("t"))
+    every = ends(first, "a", "b").unionByName(ends(second, "b", "c")).unionByName(ends(third, "a", "c")).distinct()
+    return every.agg(F.count(F.lit(1)).alias("io_total"))
+
+
 def chunk_scan(g, p: int) -> DataFrame:
     """Arcs in (hi, lo) order cut into p chunks; each closes pairs of the whole graph's lists: (ell, hi, mid, lo)."""
     size = max(1, -(-g.m // p))
@@ -223,20 +271,22 @@ def range1d(g, remote: str = "ml", side_: str = "source", p: int | None = None,
     bounds = ranges.by_in(g, p) if side_ == "dest" else ranges.by_out(g, p)
     end = "lo" if side_ == "dest" else "hi"
     cell = lambda df, column, out: ranges.assign(df, bounds, column, out, g.n)
-    home = cell(g.arcs, end, "ell").select(F.col("ell").cast("long").alias("ell"), "hi", "lo")
-    a = g.arcs
+    a, no = g.arcs, F.lit(False)
+    home = cell(a, end, "ell").select("ell", "hi", "lo", no.alias("hit"), no.alias("local"))
+    probes = None
     if remote == "ml":
         dest = cell(a, "lo", "c")
         if side_ == "dest":
+            first = F.min("lo").over(Window.partitionBy("hi", "c"))
+            home = dest.select(F.col("c").alias("ell"), "hi", "lo", (F.col("lo") > first).alias("hit"), F.lit(True).alias("local"))
             last = dest.groupBy("hi", "c").agg(F.max("lo").alias("last"))
-            shipped = last.join(a, "hi").where("lo > last").select(F.col("c").alias("ell"), "hi", "lo")
-            local = dest.groupBy("hi", "c").agg(F.min("lo").alias("least"))
-            probes = local.join(a, "hi").where("lo > least").agg(F.count(F.lit(1)).alias("lookups"))
+            shipped = last.join(a, "hi").where("lo > last").select(F.col("c").alias("ell"), "hi", "lo", F.lit(True).alias("hit"), no.alias("local"))
         else:
-            own = cell(dest.groupBy("hi", "c").agg(F.max("lo").alias("last")), "hi", "own").where("c <> own")
             least = a.groupBy("hi").agg(F.min("lo").alias("least"))
-            shipped = own.join(least, "hi").where("last > least").join(a, "hi").where("lo <= last").select(F.col("c").alias("ell"), "hi", "lo")
-            probes = a.join(least, "hi").where("lo > least").agg(F.count(F.lit(1)).alias("lookups"))
+            lists = cell(dest.join(least, "hi"), "hi", "own")
+            home = lists.select(F.col("own").alias("ell"), "hi", "lo", ((F.col("c") == F.col("own")) & (F.col("lo") > F.col("least"))).alias("hit"), F.lit(True).alias("local"))
+            need = lists.where("c <> own").groupBy("hi", F.col("c").alias("ell")).agg(F.max("lo").alias("last"), F.min("least").alias("least")).where("last > least")
+            shipped = need.join(dest, "hi").where("lo <= last").select("ell", "hi", "lo", ((F.col("c") == F.col("ell")) & (F.col("lo") > F.col("least"))).alias("hit"), F.lit(True).alias("local"))
     elif remote == "hl":
         x = a.select(F.col("hi").alias("x"), F.col("lo"))  # out of x
         up = a.select(F.col("lo").alias("x"), F.col("hi"))  # into x
@@ -259,8 +309,9 @@ def range1d(g, remote: str = "ml", side_: str = "source", p: int | None = None,
         most = up.groupBy("x").agg(F.max("y").alias("most"))
         probes = up.join(most, "x").where("y < most").agg(F.count(F.lit(1)).alias("lookups"))
     name = {("ml", "dest"): "dest_range", ("ml", "source"): "source_range"}.get((remote, side_), f"range1d_{remote}_{side_}")
-    shipped = shipped.select(F.col("ell").cast("long").alias("ell"), "hi", "lo")
-    return Plan(name, g, home, shipped, probes, role=remote, facts={"p": p}, bounds=bounds)
+    if remote != "ml":
+        shipped = shipped.select("ell", "hi", "lo", no.alias("hit"), no.alias("local"))
+    return Plan(name, g, table_of(home, shipped), role=remote, facts={"p": p}, bounds=bounds, probes=probes)
 
 
 def dest_range(g, **size) -> Plan:
@@ -294,30 +345,168 @@ def grid_bounds(g, p: int, c1: int | str = "sqrt") -> tuple[DataFrame, DataFrame
     return primary, g.spark.createDataFrame(fixed.collect(), fixed.schema), c1_eff, c2
 
 
-def seq_grid(g, p: int | None = None, memory: int | None = None, c1: int | str = "sqrt", prune_locals: bool = True, reuse_resident: bool = True) -> Plan:
+class Cutter:
+    """Cuts sorted lists by a grid's bounds (as many numbers as there are loads), all lists of a batch together.
+
+    The part of a list in a primary colour k holds its locals there; list elements above the least local are hits, each in the load of its own
+    secondary colour j. A load gets a list's hits, and its locals up to the largest hit unless they are resident.
+    """
+
+    def __init__(self, primary: list[int], secondary: list[tuple[int, int]], n: int, prune: bool = True, reuse: bool = True) -> None:
+        self.primary, self.wide, self.prune, self.reuse = np.array(primary, dtype=np.int64), n + 2, prune, reuse
+        pairs = sorted(secondary)
+        k = np.array([x for x, _ in pairs], dtype=np.int64)
+        self.keys = k * self.wide + np.array([x for _, x in pairs], dtype=np.int64)
+        self.first = np.searchsorted(k, np.arange(len(primary) + 2))
+
+    def j(self, ids: np.ndarray, k: np.ndarray) -> np.ndarray:
+        return np.searchsorted(self.keys, k * self.wide + ids, side="right") - self.first[k]
+
+    def cut(self, hi: np.ndarray, count: np.ndarray, lo: np.ndarray, steps: int = 1_000_000) -> Iterator[tuple[np.ndarray, ...]]:
+        """(ell, own, hi, lo, hit, local) of all arcs that loads see of these lists, some lists at a time."""
+        ends = np.cumsum(count)
+        k = np.searchsorted(self.primary, lo, side="right")
+        row = np.repeat(np.arange(len(hi)), count)
+        fresh = np.concatenate(([True], (row[1:] != row[:-1]) | (k[1:] != k[:-1]))) if len(lo) else np.zeros(0, bool)
+        start = np.flatnonzero(fresh)
+        stop = np.append(start[1:], len(lo))
+        k, at = k[start], row[start]
+        own = self.j(hi[at], k)
+        whole = ends[at] - start  # the part's first arc and all above it
+        for part in np.split(np.arange(len(start)), np.flatnonzero(np.diff(np.cumsum(whole) // steps)) + 1):
+            if not len(part):
+                continue
+            n = whole[part]
+            inside = _inside(n)
+            g = np.repeat(part, n)
+            v = np.repeat(start[part], n) + inside
+            j = self.j(lo[v], k[g])
+            here, local, hit = own[g] == j, v < stop[g], inside > 0
+            # Resident arcs: the part itself, each a hit if it is one in its own load.
+            home = np.flatnonzero(local)
+            yield self._rows(k[g[home]], own[g[home]], True, hi[at[g[home]]], lo[v[home]], hit[home] & here[home], True)
+            sent = np.flatnonzero(hit & ~(here & local) if self.reuse else hit)
+            yield self._rows(k[g[sent]], j[sent], False, hi[at[g[sent]]], lo[v[sent]], True, local[sent])
+            # Locals for each load that a part has hits in: those that aren't themselves hits there.
+            hits = np.flatnonzero(hit)
+            if not len(hits):
+                continue
+            last = np.flatnonzero(np.concatenate(((g[hits][1:] != g[hits][:-1]) | (j[hits][1:] != j[hits][:-1]), [True])))
+            run_g, run_j, run_top = g[hits[last]], j[hits[last]], v[hits[last]]
+            away = (run_j != own[run_g]) if self.reuse else np.ones(len(run_g), dtype=bool)
+            run_g, run_j, run_top = run_g[away], run_j[away], run_top[away]
+            top = np.minimum(stop[run_g], run_top + 1) if self.prune else stop[run_g]
+            m = top - start[run_g]
+            for some in np.split(np.arange(len(m)), np.flatnonzero(np.diff(np.cumsum(m) // steps)) + 1):
+                inner = _inside(m[some])
+                rg, rj = np.repeat(run_g[some], m[some]), np.repeat(run_j[some], m[some])
+                w = start[rg] + inner
+                mine = (inner == 0) | (self.j(lo[w], k[rg]) != rj)
+                yield self._rows(k[rg[mine]], rj[mine], False, hi[at[rg[mine]]], lo[w[mine]], False, True)
+
+    @staticmethod
+    def _rows(k: np.ndarray, j: np.ndarray, own: bool, hi: np.ndarray, lo: np.ndarray, hit, local) -> tuple[np.ndarray, ...]:
+        flag = lambda x: np.full(len(hi), x) if isinstance(x, bool) else x
+        return k * WIDE + j, flag(own), hi, lo, flag(hit), flag(local)
+
+    def rows(self, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for cols in self._cuts(batches):
+            if len(cols[0]):
+                yield pa.RecordBatch.from_arrays([pa.array(c) for c in cols], names=["ell", "own", "hi", "lo", "hit", "local"])
+
+    def counts(self, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """One row: arcs shipped, and hits."""
+        io = lookups = 0
+        for _, own, _, _, hit, _ in self._cuts(batches):
+            io += int((~own).sum())
+            lookups += int(hit.sum())
+        yield pa.RecordBatch.from_arrays([pa.array([io]), pa.array([lookups])], names=["io", "lookups"])
+
+    def _cuts(self, batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[np.ndarray, ...]]:
+        for batch in batches:
+            lists = batch.column("nbrs")
+            yield from self.cut(batch.column("hi").to_numpy(), np.diff(lists.offsets.to_numpy()).astype(np.int64), lists.flatten().to_numpy())
+
+
+def _cutter(g, primary: DataFrame, secondary: DataFrame, prune: bool = True, reuse: bool = True) -> Cutter:
+    lows = [r["lo_id"] for r in primary.orderBy("k").collect()]
+    return Cutter(lows, [(r["k"], r["lo_id"]) for r in secondary.collect()], g.n, prune, reuse)
+
+
+def price(g, p: int, candidates: list[int]) -> dict[int, dict]:
+    """For each number of primary colours: its bounds, and the I/O and lookups that the grid has, counted list by list and not written."""
+    out = {}
+    for c1 in candidates:
+        primary, secondary, c1_eff, c2 = grid_bounds(g, p, c1)
+        cutter = _cutter(g, primary, secondary)
+        r = g.adj.mapInArrow(cutter.counts, "io long, lookups long").agg(F.sum("io").alias("io"), F.sum("lookups").alias("lookups")).first()
+        out[c1] = {"bounds": (primary, secondary, c1_eff, c2), "io": r["io"] or 0, "lookups": r["lookups"] or 0}
+    return out
+
+
+def best_c1(g, p: int, objective: str = "io", speeds: dict | None = None) -> tuple[int, dict]:
+    """The number of primary colours of least I/O (one, the root, or all: no other can be least but in odd cases), or of least time
+    (powers of two up to p), by counting; and what was counted for it. Ties go to fewer colours."""
+    from ..plans import models
+
+    if objective == "io":
+        priced = price(g, p, sorted({1, max(1, math.isqrt(p)), p}))
+        key = lambda c: (priced[c]["io"], c)
+    else:
+        from .search import rho
+
+        priced, s = price(g, p, models.powers(p)), speeds or models.SPEEDS
+        compared = rho(g).first()["rho"] or 0
+        key = lambda c: (max(priced[c]["io"] / s["disk"], compared / s["intersect"] + priced[c]["lookups"] / s["hash"]), c)
+    best = min(priced, key=key)
+    return best, priced[best]
+
+
+def seq_grid(g, p: int | None = None, memory: int | None = None, c1: int | str = "sqrt", prune_locals: bool = True, reuse_resident: bool = True, speeds: dict | None = None) -> Plan:
     """c1 ranges of destinations, within each c2 ranges of sources. A load (k, j) gets, of each list, the hits in its
-    sources and the locals in its destinations up to the largest hit; locals that are resident aren't sent again."""
+    sources and the locals in its destinations up to the largest hit; locals that are resident aren't sent again.
+
+    c1: a number, ``one``, ``all``, ``sqrt``, or ``auto-io`` and ``auto-time``, which count the costs of several.
+    """
     p = p or g.p_of(memory)
-    primary, secondary, c1_eff, c2 = grid_bounds(g, p, c1)
+    if c1 in ("auto-io", "auto-time"):
+        _, found = best_c1(g, p, c1[5:], speeds)
+        primary, secondary, c1_eff, c2 = found["bounds"]
+    else:
+        primary, secondary, c1_eff, c2 = grid_bounds(g, p, c1)
     if memory is not None:
         single = ranges.assign(g.arcs, primary, "lo", "k", g.n).groupBy("k", "hi").count().agg(F.max("count")).first()[0] or 0
         _memory_check(memory, single, "seq_grid")
-    lower = ranges.assign(g.arcs, primary, "lo", "k", g.n)
+    cutter = _cutter(g, primary, secondary, prune_locals, reuse_resident)
+    facts = {"p": p, "c1": c1_eff, "c2": c2} | ({} if reuse_resident else {"again": 1})
+    return Plan("seq_grid", g, g.adj.mapInArrow(cutter.rows, SEEN), facts=facts, bounds=secondary)
+
+
+def source_first_grid(g, p: int, c1: int | str = "sqrt") -> Plan:
+    """The grid the other way round: c1 ranges of sources first, and within each ranges of destinations. It saves no I/O over seq_grid
+    and can't take fewer sources' ranges where hubs swallow them; for comparison."""
+    primary = ranges.by_out(g, primary_colors(p, c1))
+    primary = g.spark.createDataFrame(primary.orderBy("k").collect(), primary.schema)  # at most p rows
+    c1_eff = max(1, primary.count())
+    c2 = -(-p // c1_eff)
+    held = ranges.assign(g.arcs, primary, "hi", "k", g.n)
+    weights = held.groupBy("k", F.col("lo").alias("id")).agg(F.count(F.lit(1)).alias("w"))
+    secondary = ranges.cut(weights, weights.groupBy("k").agg(F.sum("w").alias("whole")), c2, group=["k"], out="j")
+    secondary = g.spark.createDataFrame(secondary.collect(), secondary.schema)
+    first = lambda df, column, out: ranges.assign(df, primary, column, out, g.n)
     second = lambda df, column, out: ranges.assign(df, secondary, column, out, g.n, group=["k"], key="j")
-    ell = lambda j: (F.col("k") * WIDE + F.col(j)).cast("long").alias("ell")
-    remote = second(lower, "hi", "j").select(ell("j"), "hi", "lo")
-    locals_ = second(lower.groupBy("hi", "k").agg(F.array_sort(F.collect_list("lo")).alias("locals")), "hi", "own")
-    # Only ids above the smallest local can be a hit.
-    hits = locals_.join(g.adj, "hi").select("hi", "k", "own", "locals", F.explode(F.filter("nbrs", lambda v: v > F.col("locals")[0])).alias("v"))
-    lists = second(hits, "v", "j").groupBy("hi", "k", "j", "own", "locals").agg(F.collect_list("v").alias("hits"))
-    kept = F.filter("locals", lambda w: w <= F.array_max("hits")) if prune_locals else F.col("locals")
-    both = F.array_union("hits", kept)
-    sent = F.when(F.col("own") == F.col("j"), F.array_except("hits", "locals")).otherwise(both) if reuse_resident else both
-    shipped = lists.where(F.size(both) >= 2).select(ell("j"), "hi", F.explode(sent).alias("lo"))
-    if not reuse_resident:  # seen lists are sets; what is resident may be shipped as well
-        shipped = shipped.join(remote, ["ell", "hi", "lo"], "left_anti")
-    probes = hits.agg(F.count(F.lit(1)).alias("lookups"))
-    return Plan("seq_grid", g, remote, shipped, probes, facts={"p": p, "c1": c1_eff, "c2": c2}, bounds=secondary)
+    ell = (F.col("k") * WIDE + F.col("j")).cast("long").alias("ell")
+    hits = first(g.arcs, "lo", "k")  # an arc is a hit where its end is a source
+    tops = first(hits.groupBy("hi", "k").agg(F.max("lo").alias("top")), "hi", "mine").withColumn("here", F.expr("mine = k")).drop("mine")
+    locals_ = second(tops.join(g.arcs, "hi").where("lo < top"), "lo", "j")
+    least = locals_.groupBy("hi", "k", "j", "here").agg(F.min("lo").alias("least"))
+    used = least.join(hits, ["hi", "k"]).where("lo > least").select("hi", "k", "j", "here", "lo", F.lit(True).alias("hit"), F.lit(False).alias("local"))
+    both = used.unionByName(locals_.select("hi", "k", "j", "here", "lo", F.lit(False).alias("hit"), F.lit(True).alias("local")))
+    seen = both.groupBy("hi", "k", "j", "here", "lo").agg(F.max("hit").alias("hit"), F.max("local").alias("local"))
+    resident = second(held, "lo", "j").select(ell, "hi", "lo", F.lit(True).alias("own"))
+    joined = seen.select(ell, "hi", "lo", "hit", "local").join(resident, ["ell", "hi", "lo"], "full_outer")
+    flag = lambda c: F.coalesce(c, F.lit(False)).alias(c)
+    return Plan("source_first_grid", g, joined.select("ell", flag("own"), "hi", "lo", flag("hit"), flag("local")), facts={"p": p, "c1": c1_eff, "c2": c2}, bounds=secondary)
 
 
 # -- any cover ---------------------------------------------------------------------------------------------------

@@ -5,12 +5,25 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-
-def list_e1(g) -> DataFrame:
-    """Each hit (hi, mid): the list of hi meets the list of mid."""
-    own, far = g.adj, g.adj.select(F.col("hi").alias("mid"), F.col("nbrs").alias("lows"))
-    hits = own.where(F.size("nbrs") > 1).select("hi", F.explode("nbrs").alias("mid"), "nbrs")
-    return hits.join(far.hint("shuffle_hash"), "mid").select("hi", "mid", F.explode(F.array_intersect("nbrs", "lows")).alias("lo"))
+from .load import TRIANGLES, search_lists
+
+
+def list_e1(g, load: int = 1 << 20) -> DataFrame:
+    """Each hit (hi, mid): the list of hi meets the list of mid.
+
+    The lists of mid are dealt to tasks by hash, at most about ``load`` arcs to each; the list of hi is sent once to each task that holds one of its
+    ends, cut after the last of these, and not once for each hit.
+    """
+    tasks = max(int(g.spark.conf.get("spark.sql.shuffle.partitions")), -(-g.m // load))
+    of = lambda c: F.pmod(F.xxhash64(F.lit("e1"), c), F.lit(tasks))
+    own = g.adj.select(of(F.col("hi")).alias("ell"), F.lit(True).alias("own"), "hi", F.col("nbrs").alias("lows"))
+    ends = F.transform("nbrs", lambda v, i: F.struct(of(v).alias("ell"), i.alias("i")))
+    # An end without a smaller one beside it is no hit.
+    hits = g.adj.where(F.size("nbrs") > 1).select("hi", "nbrs", F.explode(F.slice(ends, 2, F.size("nbrs") - 1)).alias("e"))
+    tops = hits.groupBy("hi", "e.ell").agg(F.max("e.i").alias("top"))
+    sent = tops.join(g.adj, "hi").select("ell", F.lit(False).alias("own"), "hi", F.slice("nbrs", F.lit(1), F.col("top") + 1).alias("lows"))
+    rows = own.unionByName(sent.where(F.col("ell") != of(F.col("hi")))).repartition(tasks, "ell")
+    return rows.sortWithinPartitions("ell", F.col("own").desc(), "hi").mapInArrow(search_lists, TRIANGLES)
 
 
 def list_t1(g) -> DataFrame:
