@@ -18,6 +18,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..io import materialize
+from ..sources.mixing import color_sql, mixed_color  # noqa: F401
 from . import ranges
 from .load import TRIANGLES, _inside, search_loads
 
@@ -61,9 +62,11 @@ class Plan:
     def loads(self) -> DataFrame:
         return self.remote.groupBy("ell").agg(F.count(F.lit(1)).alias("load"))
 
-    def cost(self) -> DataFrame:
-        """One row: edges moved (companions; with the m resident ones), and hash probes, counted in the plan's table."""
-        counted = self.store().agg(F.count_if(~F.col("own")).alias("io_companion"), F.count_if("hit").alias("lookups"))
+    def cost(self, store: bool = True) -> DataFrame:
+        """One row: edges moved (companions; with the m resident ones), and hash probes, counted in the plan's table; or, unless it is
+        to be stored, counted as it is made."""
+        rows = self.store() if store or self.stored is not None else self.made
+        counted = rows.agg(F.count_if(~F.col("own")).alias("io_companion"), F.count_if("hit").alias("lookups"))
         if self.probes is not None:
             counted = counted.drop("lookups").join(F.broadcast(self.probes))
         facts = [F.lit(v).cast("long").alias(k) for k, v in self.facts.items() if k != "again"]
@@ -121,29 +124,6 @@ def table_of(resident: DataFrame, shipped: DataFrame) -> DataFrame:
 # -- random colours ----------------------------------------------------------------------------------------------
 
 
-def color_sql(column: str, c: int) -> str:
-    """A pseudo-random colour 0..c-1 of a 64-bit id, as SQL that Spark and DuckDB share.
-
-    Two multiplications mix the id's 31-bit parts, the high bits of each product going on, and the last 31 bits are scaled to c: no power of two
-    sees the id's own low bits, and no product passes 62 bits. An exclusive or is written as (a | b) - (a & b).
-    """
-    low, ones = f"({column} & 2147483647)", 2147483647
-    high = f"(({column} >> 31) & {ones})"
-    x = f"({low} * 1103515245 + {high} * 12345701 + 40503)"
-    folded = lambda v, n: f"(((({v} >> {n}) | {v}) - (({v} >> {n}) & {v})) & {ones})"
-    y = f"({folded(x, 29)} * 1597334677)"
-    return f"CAST((({folded(y, 27)} * {c}) >> 31) AS BIGINT)"
-
-
-def mixed_color(column: str | Column, c: int) -> Column:
-    """The colour of color_sql() as a column."""
-    x = (F.col(column) if isinstance(column, str) else column).cast("long")
-    ones = F.lit(2147483647)
-    fold = lambda v, n: F.shiftright(v, n).bitwiseXOR(v).bitwiseAND(ones)
-    y = fold(x.bitwiseAND(ones) * F.lit(1103515245).cast("long") + F.shiftright(x, 31).bitwiseAND(ones) * F.lit(12345701).cast("long") + F.lit(40503).cast("long"), 29)
-    return F.shiftright(fold(y * F.lit(1597334677).cast("long"), 27) * F.lit(c).cast("long"), 31).cast("long")
-
-
 def hashed_color(seed: int) -> Callable[[str, int], Column]:
     return lambda column, c: F.pmod(F.xxhash64(F.lit(seed), column), F.lit(c))
 
@@ -493,16 +473,15 @@ def source_first_grid(g, p: int, c1: int | str = "sqrt") -> Plan:
     weights = held.groupBy("k", F.col("lo").alias("id")).agg(F.count(F.lit(1)).alias("w"))
     secondary = ranges.cut(weights, weights.groupBy("k").agg(F.sum("w").alias("whole")), c2, group=["k"], out="j")
     secondary = g.spark.createDataFrame(secondary.collect(), secondary.schema)
-    first = lambda df, column, out: ranges.assign(df, primary, column, out, g.n)
     second = lambda df, column, out: ranges.assign(df, secondary, column, out, g.n, group=["k"], key="j")
     ell = (F.col("k") * WIDE + F.col("j")).cast("long").alias("ell")
-    hits = first(g.arcs, "lo", "k")  # an arc is a hit where its end is a source
-    tops = first(hits.groupBy("hi", "k").agg(F.max("lo").alias("top")), "hi", "mine").withColumn("here", F.expr("mine = k")).drop("mine")
+    hits = ranges.assign(g.arcs, primary, "lo", "k", g.n)  # an arc is a hit where its end is a source
+    tops = hits.groupBy("hi", "k").agg(F.max("lo").alias("top"))
     locals_ = second(tops.join(g.arcs, "hi").where("lo < top"), "lo", "j")
-    least = locals_.groupBy("hi", "k", "j", "here").agg(F.min("lo").alias("least"))
-    used = least.join(hits, ["hi", "k"]).where("lo > least").select("hi", "k", "j", "here", "lo", F.lit(True).alias("hit"), F.lit(False).alias("local"))
-    both = used.unionByName(locals_.select("hi", "k", "j", "here", "lo", F.lit(False).alias("hit"), F.lit(True).alias("local")))
-    seen = both.groupBy("hi", "k", "j", "here", "lo").agg(F.max("hit").alias("hit"), F.max("local").alias("local"))
+    least = locals_.groupBy("hi", "k", "j").agg(F.min("lo").alias("least"))
+    used = least.join(hits, ["hi", "k"]).where("lo > least").select("hi", "k", "j", "lo", F.lit(True).alias("hit"), F.lit(False).alias("local"))
+    both = used.unionByName(locals_.select("hi", "k", "j", "lo", F.lit(False).alias("hit"), F.lit(True).alias("local")))
+    seen = both.groupBy("hi", "k", "j", "lo").agg(F.max("hit").alias("hit"), F.max("local").alias("local"))
     resident = second(held, "lo", "j").select(ell, "hi", "lo", F.lit(True).alias("own"))
     joined = seen.select(ell, "hi", "lo", "hit", "local").join(resident, ["ell", "hi", "lo"], "full_outer")
     flag = lambda c: F.coalesce(c, F.lit(False)).alias(c)

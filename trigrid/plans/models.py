@@ -36,6 +36,35 @@ count(DISTINCT CASE WHEN y.pos > x.pos AND y.c <> o.k THEN y.c END) AS colors_ri
 FROM ({colored('{ap}', 'lo', '{bo}')}) x JOIN ({colored('{ap}', 'lo', '{bo}')}) y ON x.hi = y.hi
 JOIN {{bo}} o ON x.hi >= o.lo_id AND x.hi < o.hi_id GROUP BY x.hi, x.pos"""
 
+
+
+def positions(kind: str, form: str = "plain") -> str:
+    """The I/O models counted position by position: colours to the left of each place of a list, and to its right but for the owner's.
+
+    ``form`` for ranges of sources: ``plain``; ``indicator``, where the first place counts once as a local and the last of each colour once more;
+    ``split``, with these two sums apart. Quadratic in list lengths; a check on small graphs.
+    """
+    if kind == "dest":
+        return f"""WITH q AS ({colored('{ap}', 'lo', '{bi}')}) SELECT CAST(sum(n) AS BIGINT) AS io FROM (
+SELECT x.hi, x.pos, count(DISTINCT y.c) AS n FROM q x JOIN q y ON y.hi = x.hi AND y.pos < x.pos AND y.c <> x.c GROUP BY x.hi, x.pos)"""
+    if kind == "grid":
+        return f"""WITH q AS ({colored('{ap}', 'lo', '{b1}', 'k')}),
+f AS (SELECT sum(n) AS n FROM (SELECT x.hi, x.pos, count(DISTINCT y.k) AS n FROM q x JOIN q y ON y.hi = x.hi AND y.pos < x.pos AND y.k <> x.k GROUP BY x.hi, x.pos)),
+r AS (SELECT x.hi, x.pos, count(DISTINCT v.j) AS n FROM q x JOIN {{b2}} o ON o.k = x.k AND x.hi >= o.lo_id AND x.hi < o.hi_id
+JOIN q y ON y.hi = x.hi AND y.pos > x.pos JOIN {{b2}} v ON v.k = x.k AND y.lo >= v.lo_id AND y.lo < v.hi_id WHERE v.j <> o.j GROUP BY x.hi, x.pos)
+SELECT CAST(coalesce((SELECT n FROM f), 0) + coalesce(sum(n), 0) + coalesce(sum(CASE WHEN pos = 1 THEN n END), 0) AS BIGINT) AS io FROM r"""
+    total = {
+        "plain": "sum(CASE WHEN pos = 1 THEN 2 * n ELSE n END)",
+        "indicator": "sum(n) + (SELECT count(*) FROM z)",
+        "split": "sum(CASE WHEN pos >= 2 THEN n ELSE 0 END) + sum(CASE WHEN pos = 1 THEN n ELSE 0 END) + (SELECT count(*) FROM z)",
+    }[form]
+    return f"""WITH q AS ({colored('{ap}', 'lo', '{bo}')}),
+w AS (SELECT q.*, o.k AS own FROM q JOIN {{bo}} o ON q.hi >= o.lo_id AND q.hi < o.hi_id),
+r AS (SELECT x.hi, x.pos, count(DISTINCT y.c) AS n FROM w x JOIN w y ON y.hi = x.hi AND y.pos > x.pos AND y.c <> x.own GROUP BY x.hi, x.pos),
+z AS (SELECT hi, c FROM w WHERE c <> own GROUP BY hi, c HAVING max(pos) >= 2)
+SELECT CAST(coalesce({total}, 0) AS BIGINT) AS io FROM r"""
+
+
 #: The grid's model: the dest-like part over primary colours, and the source-like part over secondary ones.
 IO_GRID = f"""WITH pk AS ({colored('{ap}', 'lo', '{b1}', 'k')}),
 uk AS (SELECT hi, k, max(od) AS od, min(pos) AS first, max(pos) AS last FROM pk GROUP BY hi, k),
@@ -114,7 +143,9 @@ FROM {d} WINDOW w AS (PARTITION BY CAST(floor(id / 65536) AS BIGINT) ORDER BY id
 SECOND_MOMENT = """SELECT CAST(sum(od * od) AS BIGINT) AS pi, CAST(count(*) AS BIGINT) AS n, CAST(sum(od) AS BIGINT) AS m,
 round(ln(sum(od * od)) / ln(count(*)) - 1 - 2 * (ln(sum(od) / CAST(count(*) AS DOUBLE)) / ln(count(*))), 6) AS eps FROM {d}"""
 
-MIN_MEMORY = "SELECT CAST(max(ind) AS BIGINT) AS dest_range, CAST(max(od) AS BIGINT) AS source_range, CAST(1 AS BIGINT) AS rand_grid FROM {d}"
+#: The least memory in edges: an indivisible part of a list stands in one load.
+MIN_MEMORY = f"""SELECT CAST(max(ind) AS BIGINT) AS dest_range, CAST(max(od) AS BIGINT) AS source_range, CAST(1 AS BIGINT) AS rand_grid,
+(SELECT max(n) FROM (SELECT hi, k, count(*) AS n FROM ({colored('{a}', 'lo', '{b1}', 'k')}) GROUP BY hi, k)) AS seq_grid FROM {{d}}"""
 
 #: The exponent of each method in n, over mean-degree exponent a, variance exponent eps and memory exponent r (in tenths).
 RATES = """SELECT a, e, r, round((3 * (1 + a / CAST(10 AS DOUBLE)) - r / CAST(10 AS DOUBLE)) / 2, 4) AS rand_grid,
@@ -123,7 +154,7 @@ CASE WHEN r < 10 - a - 2 * e THEN 'source' WHEN 2 * e >= 10 - a THEN 'rand' ELSE
 FROM (SELECT 0 AS a UNION ALL SELECT 3 UNION ALL SELECT 5 UNION ALL SELECT 10) x
 CROSS JOIN (SELECT 0 AS e UNION ALL SELECT 1 UNION ALL SELECT 3) y CROSS JOIN (SELECT 0 AS r UNION ALL SELECT 2 UNION ALL SELECT 4 UNION ALL SELECT 6 UNION ALL SELECT 8 UNION ALL SELECT 10) z"""
 
-#: Fixed values of the published device: edges a second from disk, compared, and looked up.
+#: Edges a second. From disk and by lookups: what the published times say of their device. Compared: not published; taken as 1e9.
 SPEEDS = {"disk": 40_000_000, "intersect": 1_000_000_000, "hash": 2_900_000}
 
 

@@ -66,8 +66,13 @@ _gen = {
     "pareto": (lambda s: graphs.pareto(s, 400), None), "bipartite": (lambda s: graphs.bipartite(s, 20, 30), 0), "star_plus": (lambda s: graphs.star_plus(s, 200, 16), None),
     "k5": (lambda s: graphs.literal(s, [(a, b) for a in range(1, 6) for b in range(a + 1, 6)]), 10),
 }
+_gen_sql = {
+    "complete": graphs.complete_sql(40), "regular": graphs.regular_sql(300, 10), "dense_core": graphs.dense_core_sql(200), "pareto": graphs.pareto_sql(400),
+    "bipartite": "SELECT i AS a, 20 + j AS b FROM range(1, 21) x(i), range(1, 31) y(j)", "star_plus": graphs.star_plus_sql(200, 16), "k5": graphs.complete_sql(5),
+}
+_COUNTS = "SELECT (SELECT count(*) FROM {nodes}) AS n, (SELECT count(*) FROM {a}) AS m, (SELECT count(*) FROM {t}) AS triangles"
 for _k, (_f, _n) in _gen.items():
-    add(f"gen_{_k}", lambda s, d, f=_f: orient.profile(orient.Graph(f(s))).select("n", "m", "triangles"), {"complete": "SELECT CAST(40 AS BIGINT) AS n, CAST(780 AS BIGINT) AS m, CAST(9880 AS BIGINT) AS triangles", "bipartite": "SELECT CAST(50 AS BIGINT) AS n, CAST(600 AS BIGINT) AS m, CAST(0 AS BIGINT) AS triangles", "k5": "SELECT CAST(5 AS BIGINT) AS n, CAST(10 AS BIGINT) AS m, CAST(10 AS BIGINT) AS triangles"}.get(_k))
+    add(f"gen_{_k}", lambda s, d, f=_f: orient.profile(orient.Graph(f(s))).select("n", "m", "triangles"), oracle.sql(_COUNTS, edges=_gen_sql[_k]))
 # -- projection and filter
 simple("canonical_pairs", lambda s, d: table(s, d, "lineitem", "l_suppkey", "l_partkey").select(F.least("l_suppkey", "l_partkey").alias("a"), F.greatest("l_suppkey", "l_partkey").alias("b")).distinct(), "SELECT DISTINCT least(l_suppkey, l_partkey) AS a, greatest(l_suppkey, l_partkey) AS b FROM lineitem")
 simple("color_case", lambda s, d: _nodes(s, d).groupBy(F.when(F.col("deg") >= 80, "hub").when(F.col("deg") >= 20, "mid").otherwise("leaf").alias("color")).agg(F.count(F.lit(1)).alias("n")), "SELECT CASE WHEN deg >= 80 THEN 'hub' WHEN deg >= 20 THEN 'mid' ELSE 'leaf' END AS color, count(*) AS n FROM {nodes} GROUP BY 1")
@@ -108,7 +113,8 @@ def _interval(s: SparkSession, d: str) -> DataFrame:
 
 simple("join_interval", _interval, "SELECT x.user_id, count(*) AS pairs FROM events x JOIN events y ON x.user_id = y.user_id AND x.event_id <> y.event_id AND y.ts >= x.ts AND epoch_us(y.ts) - epoch_us(x.ts) <= 300000000 GROUP BY x.user_id")
 simple("join_semi", lambda s, d: _arcs(s, d).join(search.list_e1(graph(s, d)).select("mid", F.col("lo").alias("l")), (F.col("hi") == F.col("mid")) & (F.col("lo") == F.col("l")), "left_semi"), "SELECT DISTINCT mid AS hi, lo FROM {t}")
-simple("join_anti", lambda s, d: _arcs(s, d, "href_web").join(consumers.support(search.list_e1(graph(s, d, "href_web"))), ["hi", "lo"], "left_anti"), "SELECT hi, lo FROM {a} EXCEPT (SELECT hi, mid FROM {t} UNION SELECT hi, lo FROM {t} UNION SELECT mid, lo FROM {t})", "href_web")
+_NO_TRIANGLE = "SELECT hi, lo FROM {a} EXCEPT (SELECT hi, mid FROM {t} UNION SELECT hi, lo FROM {t} UNION SELECT mid, lo FROM {t})"
+simple("join_anti", lambda s, d: _arcs(s, d, "hub_star").join(consumers.support(search.list_e1(graph(s, d, "hub_star"))), ["hi", "lo"], "left_anti"), _NO_TRIANGLE, "hub_star")
 simple("join_outer", lambda s, d: _deg(s, d), "SELECT id, CAST(od AS BIGINT) AS od, CAST(ind AS BIGINT) AS ind FROM {d}")
 simple("join_cross", lambda s, d: s.range(4).select(F.col("id").alias("a")).crossJoin(F.broadcast(s.range(3).select(F.col("id").alias("r")))), "SELECT x AS a, y AS r FROM range(4) t(x) CROSS JOIN range(3) u(y)")
 simple("wedges", lambda s, d: _arcs(s, d).toDF("hi", "mid").join(_arcs(s, d).toDF("mid", "lo"), "mid").agg(F.count(F.lit(1)).alias("wedges")), "SELECT count(*) AS wedges FROM {a} x JOIN {a} y ON x.lo = y.hi")
@@ -116,7 +122,16 @@ simple("wedges", lambda s, d: _arcs(s, d).toDF("hi", "mid").join(_arcs(s, d).toD
 simple("agg_hash", lambda s, d: _arcs(s, d).groupBy("lo").agg(F.count(F.lit(1)).alias("ind")), "SELECT lo, count(*) AS ind FROM {a} GROUP BY lo")
 simple("agg_sort", lambda s, d: graph(s, d).adj.select("hi", F.array_join(F.transform("nbrs", lambda x: x.cast("string")), ",").alias("nbrs")), "SELECT hi, string_agg(CAST(lo AS VARCHAR), ',' ORDER BY lo) AS nbrs FROM {a} GROUP BY hi")
 simple("agg_distinct", lambda s, d: ranges.assign(_arcs(s, d), _in(s, d), "lo", "c", graph(s, d).n).groupBy("hi").agg(F.count_distinct("c").alias("colors")), models.COLORS_PER_LIST)
-simple("agg_approx", lambda s, d: _arcs(s, d).agg(F.approx_count_distinct("lo").alias("approx"), F.hll_sketch_estimate(F.hll_sketch_agg("lo")).alias("sketch")), None)
+
+
+def _approx(s: SparkSession, d: str) -> DataFrame:
+    """Distinct ends of arcs: counted, and whether two sketches come within a tenth of it."""
+    found = _arcs(s, d).agg(F.count_distinct("lo").alias("exact"), F.approx_count_distinct("lo", 0.02).alias("x"), F.hll_sketch_estimate(F.hll_sketch_agg("lo")).alias("y"))
+    near = lambda c: F.abs(F.col(c) - F.col("exact")) * 10 <= F.col("exact")
+    return found.select("exact", near("x").alias("approx_near"), near("y").alias("sketch_near"))
+
+
+simple("agg_approx", _approx, "SELECT count(DISTINCT lo) AS exact, true AS approx_near, true AS sketch_near FROM {a}")
 simple("agg_filter", lambda s, d: _deg(s, d).agg(F.count_if(F.col("od") > 10).alias("wide"), F.sum(F.when(F.col("ind") > 50, F.col("ind"))).alias("hub_arcs")), "SELECT count(*) FILTER (WHERE od > 10) AS wide, CAST(sum(ind) FILTER (WHERE ind > 50) AS BIGINT) AS hub_arcs FROM {d}")
 _M = ("rand_grid", "source_range", "dest_range", "seq_grid")
 
@@ -160,14 +175,28 @@ simple("topk_nodes", lambda s, d: _pn(s, d).orderBy(F.col("triangles").desc(), "
 simple("page_edges", lambda s, d: _arcs(s, d).orderBy("hi", "lo").offset(20).limit(10), "SELECT hi, lo FROM {a} ORDER BY hi, lo LIMIT 10 OFFSET 20")
 simple("topk_per_nation", lambda s, d: _nat(s, d).withColumn("r", F.row_number().over(Window.partitionBy("c_nationkey").orderBy(F.col("deg").desc(), "id"))).where("r <= 3").select("c_nationkey", "id", "deg"), f"SELECT c_nationkey, id, deg FROM (SELECT c_nationkey, id, deg, row_number() OVER (PARTITION BY c_nationkey ORDER BY deg DESC, id) AS r {_NAT}) WHERE r <= 3")
 # -- sets
-_sets = lambda s, d: (_arcs(s, d).where("hi % 2 = 0"), _arcs(s, d).where("lo % 3 = 0"))
-_X, _Y = "SELECT hi, lo FROM {a} WHERE hi % 2 = 0", "SELECT hi, lo FROM {a} WHERE lo % 3 = 0"
-simple("set_union", lambda s, d: _sets(s, d)[0].unionByName(_sets(s, d)[1]).distinct(), f"{_X} UNION {_Y}")
-simple("set_union_all", lambda s, d: _sets(s, d)[0].unionByName(_sets(s, d)[1]), f"{_X} UNION ALL {_Y}")
-simple("set_intersect", lambda s, d: _sets(s, d)[0].intersect(_sets(s, d)[1]), f"{_X} INTERSECT {_Y}")
-simple("set_intersect_all", lambda s, d: _sets(s, d)[0].intersectAll(_sets(s, d)[1]), f"{_X} INTERSECT ALL {_Y}")
-simple("set_except", lambda s, d: _sets(s, d)[0].subtract(_sets(s, d)[1]), f"{_X} EXCEPT {_Y}")
-simple("set_except_all", lambda s, d: _sets(s, d)[0].exceptAll(_sets(s, d)[1]), f"{_X} EXCEPT ALL {_Y}")
+HEAVY = 64  # memory of m / 64 edges: nodes of larger degree than sqrt(memory m) are heavy
+
+
+def _parts(s: SparkSession, d: str) -> dict[str, DataFrame]:
+    """Triangles by two methods, and those with and without a heavy node."""
+    g = graph(s, d)
+    heavy = F.broadcast(partition.heavy_nodes(g, max(1, g.m // HEAVY)).select(F.col("id").alias("corner")))
+    every = search.list_e1(g)
+    corners = every.select("hi", "mid", "lo", F.explode(F.array("hi", "mid", "lo")).alias("corner"))
+    with_heavy = corners.join(heavy, "corner", "left_semi").select("hi", "mid", "lo").distinct()
+    return {"all": every, "again": search.list_t1(g), "heavy": with_heavy, "light": every.join(with_heavy, ["hi", "mid", "lo"], "left_anti")}
+
+
+_X = "SELECT hi, mid, lo FROM {t}"
+_HEAVY_IDS = f"SELECT id FROM {{nodes}} WHERE deg * deg > greatest(1, (SELECT count(*) FROM {{a}}) // {HEAVY}) * (SELECT count(*) FROM {{a}})"
+_Y = f"SELECT hi, mid, lo FROM {{t}} WHERE hi IN ({_HEAVY_IDS}) OR mid IN ({_HEAVY_IDS}) OR lo IN ({_HEAVY_IDS})"
+simple("set_union", lambda s, d: (lambda q: q["heavy"].unionByName(q["light"]).distinct())(_parts(s, d)), _X)
+simple("set_union_all", lambda s, d: (lambda q: q["all"].unionByName(q["heavy"]))(_parts(s, d)), f"{_X} UNION ALL {_Y}")
+simple("set_intersect", lambda s, d: (lambda q: q["all"].intersect(q["again"]))(_parts(s, d)), _X)
+simple("set_intersect_all", lambda s, d: (lambda q: q["all"].unionByName(q["heavy"]).intersectAll(q["again"].unionByName(q["again"])))(_parts(s, d)), f"{_X} UNION ALL {_Y}")
+simple("set_except", lambda s, d: (lambda q: q["all"].subtract(q["heavy"]))(_parts(s, d)), f"{_X} EXCEPT ({_Y})")
+simple("set_except_all", lambda s, d: (lambda q: q["all"].unionByName(q["again"]).exceptAll(q["light"]))(_parts(s, d)), f"{_X} UNION ALL ({_Y})")
 # -- arrays, maps, structs
 _L = "(SELECT hi, list(lo ORDER BY lo) AS l FROM {a} GROUP BY hi)"
 _join = lambda c: F.array_join(F.transform(c, lambda x: x.cast("string")), ",")
@@ -196,7 +225,7 @@ simple("ts_bucket", lambda s, d: _ev(s, d).groupBy(F.expr("at DIV 900000000").al
 simple("ts_trunc", lambda s, d: table(s, d, "orders", "o_orderdate").groupBy(F.date_format(F.date_trunc("month", "o_orderdate"), "yyyy-MM").alias("month")).agg(F.count(F.lit(1)).alias("n")), "SELECT strftime(date_trunc('month', o_orderdate), '%Y-%m') AS month, count(*) AS n FROM orders GROUP BY 1")
 simple("ts_interval", lambda s, d: table(s, d, "orders", "o_orderkey", "o_orderdate").where("o_orderdate + INTERVAL 30 DAYS < timestamp_ntz'1996-01-01 00:00:00'").agg(F.count(F.lit(1)).alias("n")), "SELECT count(*) AS n FROM orders WHERE o_orderdate + INTERVAL 30 DAY < TIMESTAMP '1996-01-01'")
 simple("math_bound", lambda s, d: _deg(s, d).select("id", F.round(F.pow("od", F.lit(1.5)) + F.sqrt("ind") + F.floor(F.log(F.col("od") + 1)), 6).alias("v")), "SELECT id, round(pow(od, 1.5) + sqrt(ind) + floor(ln(od + 1)), 6) AS v FROM {d}")
-simple("hash_color", lambda s, d: _nodes(s, d).groupBy(partition.mixed_color("id", 4).alias("c")).agg(F.count(F.lit(1)).alias("n")), "SELECT CAST((id * 2654435761) % 4294967296 % 4 AS BIGINT) AS c, count(*) AS n FROM {nodes} GROUP BY 1")
+simple("hash_color", lambda s, d: _nodes(s, d).groupBy(partition.mixed_color("id", 4).alias("c")).agg(F.count(F.lit(1)).alias("n")), f"SELECT {partition.color_sql('id', 4)} AS c, count(*) AS n FROM {{nodes}} GROUP BY 1")
 simple("dec_value_triangle", lambda s, d: table(s, d, "orders", "o_custkey", "o_totalprice").groupBy("o_custkey").agg(F.sum(F.col("o_totalprice").cast("decimal(18,2)")).alias("v")).join(_nodes(s, d).withColumnRenamed("key", "o_custkey"), "o_custkey").select("id", F.col("v").cast("double").alias("v")), "SELECT id, CAST(v AS DOUBLE) AS v FROM (SELECT o_custkey, sum(CAST(o_totalprice AS DECIMAL(18, 2))) AS v FROM orders GROUP BY o_custkey) JOIN {nodes} ON key = o_custkey")
 # -- functions and SQL surface
 simple("udf_intersect", lambda s, d: _pairs(s, d).select(F.col("u").alias("hi"), F.size(udfs.intersect_sorted("l", "r")).cast("long").alias("n")), f"SELECT x.hi, CAST(len(list_intersect(x.l, y.l)) AS BIGINT) AS n {_LR}")
