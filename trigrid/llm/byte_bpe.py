@@ -6,7 +6,7 @@ that is a constant of the plan: an array of small maps, indexed by the pair's ha
 The words' ids then go back to their texts within the same task, which keeps them in order: no text is shuffled.
 
 Most words of a task are frequent ones that all tasks meet. So the words of a sample of documents are encoded once, by the
-same fold, and every task starts with them: at most ``SEED_WORDS`` of them, some 30 MB. They save work alone; without them all results
+same fold, and every task starts with them: at most ``SEED_WORDS`` of them, some 20 MB, which are broadcast. They save work alone; without them all results
 are the same.
 
 Defined cases: null text is empty, with no ids. Null ids, repeated rows and extra columns are no matter; an empty table gives
@@ -25,10 +25,11 @@ from functools import lru_cache, partial
 import numpy as np
 from trigrid import _tokenizer_assets
 import pyarrow as pa
+from pyspark import Broadcast
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import materialize, strings, texts_of
+from .common import materialize, slices, strings, texts_of
 from .splitter import Numbers, Pool, Split, in_chunks, space_words
 
 SLOTS = 1 << 17
@@ -37,7 +38,7 @@ NONE, EDGE = chr(0x10FFFF), chr(0x10FFFE)
 #: Characters of text whose new words are encoded together, and distinct words after which a task starts anew.
 CHUNK, WORDS = 4 << 20, 400_000
 #: Documents (about; chosen by hash) whose words are encoded beforehand, and the most words kept of them.
-SEED_DOCS, SEED_WORDS = 25_000, 800_000
+SEED_DOCS, SEED_WORDS = 25_000, 500_000
 
 
 @lru_cache(maxsize=2)
@@ -128,21 +129,25 @@ class Seed:
     ids: tuple[np.ndarray, np.ndarray]
     decoded: tuple[np.ndarray, np.ndarray]
 
-    def numbers(self) -> Numbers:
-        """Made once in a worker process."""
-        if _seeded[0] != self.token:
-            known = Numbers()
-            known.add(self.hashes)
-            _seeded[:] = [self.token, known]
-        return _seeded[1]
 
-    def pools(self) -> tuple[Pool, Pool]:
-        ids, decoded = Pool(np.int32), Pool(np.uint8)
-        ids.add(*self.ids), decoded.add(*self.decoded)
-        return ids, decoded
+#: What a worker process has made of a seed, by the seed's token: one at a time of each kind.
+_made: dict[str, tuple] = {}
+
+
+def _numbers(token: str, seed: Broadcast) -> Numbers:
+    if _made.get("numbers", ("",))[0] != token:
+        known = Numbers()
+        known.add(seed.value.hashes)
+        _made["numbers"] = (token, known)
+    return _made["numbers"][1]
 
 
-_seeded: list = [None, None]
+def _pools(token: str, seed: Broadcast) -> tuple[Pool, Pool, int]:
+    if _made.get("pools", ("",))[0] != token:
+        ids, decoded = Pool(np.int32), Pool(np.uint8)
+        ids.add(*seed.value.ids), decoded.add(*seed.value.decoded)
+        _made["pools"] = (token, ids, decoded, ids.size)
+    return _made["pools"][1:]
 
 
 def _new(own: Split, unknown: np.ndarray, known: Numbers) -> list[bytes]:
@@ -161,7 +166,7 @@ def _words(batches: Iterator[pa.RecordBatch], limit: int = WORDS) -> Iterator[pa
         h = np.concatenate(hashes) if hashes else np.zeros(0, np.uint64)
         return pa.RecordBatch.from_arrays([pa.array(words, pa.binary()), pa.array(h.view(np.int64)), pa.array(counts)], names=["word", "h", "n"])
 
-    for batch in batches:
+    for batch in slices(batches):
         for _, parts in in_chunks(strings(batch)):
             own = Split(parts, space_words, True)
             new = _new(own, np.arange(len(own.hashes)), known)
@@ -207,9 +212,9 @@ def _runs(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     return column.flatten().to_numpy(zero_copy_only=False), np.diff(column.offsets.to_numpy())
 
 
-def _chunks(batches: Iterator[pa.RecordBatch], seed: Seed, chunk: int = CHUNK, limit: int = WORDS) -> Iterator[pa.RecordBatch]:
+def _chunks(batches: Iterator[pa.RecordBatch], token: str, seed: Broadcast, chunk: int = CHUNK, limit: int = WORDS) -> Iterator[pa.RecordBatch]:
     """Rows: a chunk's ids and sizes, the number of each word of its texts, the words not numbered before, and whether numbers start anew."""
-    first, known = seed.numbers(), Numbers()
+    first, known = _numbers(token, seed), Numbers()
     docs, sizes, places, new, held, fresh = [], [], [], [], 0, True
 
     def row() -> pa.RecordBatch:
@@ -217,7 +222,7 @@ def _chunks(batches: Iterator[pa.RecordBatch], seed: Seed, chunk: int = CHUNK, l
         kinds = (pa.list_(pa.int64()), pa.list_(pa.int64()), pa.binary(), pa.list_(pa.binary()), pa.bool_())
         return pa.RecordBatch.from_arrays([pa.array([v], t) for v, t in zip(values, kinds, strict=True)], names=["docs", "sizes", "places", "words", "fresh"])
 
-    for batch in batches:
+    for batch in slices(batches):
         ids = batch.column("doc_id").to_pylist()
         last = -1
         for at, parts in in_chunks(strings(batch)):
@@ -252,42 +257,44 @@ def _coded(rows: DataFrame, constants: tuple[Column, Column], name: str, kept: l
     return ids.select(*kept, "ids", F.transform("ids", lambda i: decode_ids(i, F.col("pieces"))).alias("decoded"))
 
 
-def encode(docs: DataFrame, name: str = "byte_bpe_multi_50k.tiktoken", chunk: int = CHUNK, limit: int = WORDS, seed_docs: int = SEED_DOCS, seed_words: int = SEED_WORDS) -> tuple[DataFrame, Seed]:
+def encode(docs: DataFrame, name: str = "byte_bpe_multi_50k.tiktoken", chunk: int = CHUNK, limit: int = WORDS, seed_docs: int = SEED_DOCS, seed_words: int = SEED_WORDS) -> tuple[DataFrame, str, Broadcast]:
     """One row for each chunk of texts: docs, sizes (words of each), places, fresh, and of each new word ids and decoded bytes; and
-    the words that have the first numbers."""
+    the words that have the first numbers, with a name for them."""
     constants = _constants(docs.sparkSession, name)
     seed = make_seed(docs, constants, name, seed_docs, seed_words)
-    chunks = texts_of(docs).mapInArrow(partial(_chunks, seed=seed, chunk=chunk, limit=limit), "docs array<long>, sizes array<long>, places binary, words array<binary>, fresh boolean")
-    return _coded(chunks, constants, name, ["docs", "sizes", "places", "fresh"]), seed
+    token, sent = seed.token, docs.sparkSession.sparkContext.broadcast(seed)
+    cut = partial(_chunks, token=token, seed=sent, chunk=chunk, limit=limit)
+    chunks = texts_of(docs).mapInArrow(cut, "docs array<long>, sizes array<long>, places binary, words array<binary>, fresh boolean")
+    return _coded(chunks, constants, name, ["docs", "sizes", "places", "fresh"]), token, sent
 
 
-def _open(batches: Iterator[pa.RecordBatch], seed: Seed) -> Iterator[tuple]:
+def _open(batches: Iterator[pa.RecordBatch], token: str, seed: Broadcast) -> Iterator[tuple]:
     """Some texts of encode()'s rows at a time: document ids, all their token ids and bytes, and where each one's begin."""
-    ids, decoded = seed.pools()
+    ids, decoded, first = _pools(token, seed)
     for batch in batches:
         for k in range(batch.num_rows):
             own = batch.slice(k, 1)
             if own.column("fresh")[0].as_py():
-                ids.cut(len(seed.hashes)), decoded.cut(len(seed.hashes))
+                ids.cut(first), decoded.cut(first)
             ids.add(*_runs(own.column("ids").flatten())), decoded.add(*_runs(own.column("decoded").flatten()))
             docs, sizes = own.column("docs").flatten().to_pylist(), own.column("sizes").flatten().to_numpy()
             places = np.frombuffer(own.column("places")[0].as_buffer(), dtype="<u4")
             cuts = np.concatenate(([0], np.cumsum(sizes)))
-            # Gathered for some 200,000 words at once: that is a few megabytes of bytes.
-            parts = np.unique(np.searchsorted(cuts, np.append(np.arange(0, cuts[-1], 200_000), cuts[-1])))
+            # Gathered for some 100,000 words at once: that is a few megabytes of bytes.
+            parts = np.searchsorted(cuts, np.append(np.arange(0, cuts[-1], 100_000), cuts[-1]))
             parts = np.unique(np.concatenate(([0], parts, [len(docs)])))
             for a, b in zip(parts[:-1].tolist(), parts[1:].tolist(), strict=True):
-                words, first = places[cuts[a] : cuts[b]], cuts[a : b + 1] - cuts[a]
+                words, begin = places[cuts[a] : cuts[b]], cuts[a : b + 1] - cuts[a]
                 (said, ends), (data, bounds) = ids.take(words), decoded.take(words)
-                yield docs[a:b], said, ends[first], data, bounds[first]
+                yield docs[a:b], said, ends[begin], data, bounds[begin]
 
 
 def tokens(docs: DataFrame, name: str = "byte_bpe_multi_50k.tiktoken") -> DataFrame:
     """doc_id, ids (array) and decoded (binary) of every whole text."""
-    coded, seed = encode(docs, name)
+    coded, token, seed = encode(docs, name)
 
     def apart(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for own, ids, ends, data, bounds in _open(batches, seed):
+        for own, ids, ends, data, bounds in _open(batches, token, seed):
             lists = pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(ids, pa.int32()))
             decoded = [data[a:b].tobytes() for a, b in zip(bounds[:-1], bounds[1:], strict=True)]
             yield pa.RecordBatch.from_arrays([pa.array(own, pa.int64()), lists, pa.array(decoded, pa.binary())], names=["doc_id", "ids", "decoded"])
@@ -297,14 +304,14 @@ def tokens(docs: DataFrame, name: str = "byte_bpe_multi_50k.tiktoken") -> DataFr
 
 def token_digest(docs: DataFrame, name: str = "byte_bpe_multi_50k.tiktoken", **sizes: int) -> DataFrame:
     """doc_id, n_tokens, and hashes of the ids and of the decoded bytes."""
-    coded, seed = encode(docs, name, **sizes)
+    coded, token, seed = encode(docs, name, **sizes)
     top = max(ranks(name).values()) + 1
 
     def digest(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         decimal = Pool(np.uint8)
         written = [b"%d," % i for i in range(top)]
         decimal.add(np.frombuffer(b"".join(written), dtype=np.uint8), np.array([len(w) for w in written]))
-        for own, ids, ends, data, bounds in _open(batches, seed):
+        for own, ids, ends, data, bounds in _open(batches, token, seed):
             said, marks = decimal.take(ids)
             marks = marks[ends]
             texts = [hashlib.sha256(said[a : max(a, b - 1)]).hexdigest() for a, b in zip(marks[:-1].tolist(), marks[1:].tolist(), strict=True)]

@@ -2,27 +2,37 @@
 
 from __future__ import annotations
 
+import atexit
+import shutil
 import tempfile
 import uuid
+from collections.abc import Iterator
+from functools import lru_cache
 
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-_fallback: list[str] = []
+
+@lru_cache(maxsize=1)
+def _own_dir() -> str:
+    """A temporary folder for sessions of one machine; it goes when Python ends."""
+    path = tempfile.mkdtemp(prefix="trigrid-")
+    atexit.register(shutil.rmtree, path, ignore_errors=True)
+    return path
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share (spark.checkpoint.dir).
+    """A folder of this session's own under spark.checkpoint.dir, which driver and executors share; to be removed when the session has ended.
 
-    Only where the setting is absent, as in local tests, a temporary folder stands in.
+    Only a session on one machine may leave that unset: on a cluster executors could not read what another machine wrote.
     """
     found = spark.conf.get("spark.checkpoint.dir", None)
-    if found:
-        return found.rstrip("/")
-    if not _fallback:
-        _fallback.append(tempfile.mkdtemp(prefix="trigrid-"))
-    return _fallback[0]
+    if not found:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("spark.checkpoint.dir must name a folder that driver and executors share")
+        found = _own_dir()
+    return f"{found.rstrip('/')}/trigrid-llm-{spark.sparkContext.applicationId}"
 
 
 def materialize(df: DataFrame, name: str) -> DataFrame:
@@ -48,6 +58,13 @@ def word_key(c: Column) -> Column:
     return F.when(F.octet_length(c) == F.char_length(c), F.lower(c)).otherwise(F.translate(c, upper, upper.lower()))
 
 
+def slices(batches: Iterator[pa.RecordBatch], rows: int = 512) -> Iterator[pa.RecordBatch]:
+    """Small parts of batches, so that few texts stand in memory as Python strings."""
+    for batch in batches:
+        for k in range(0, batch.num_rows, rows):
+            yield batch.slice(k, rows)
+
+
 def strings(batch: pa.RecordBatch, name: str = "text") -> list[str]:
     """A column's texts; null counts as empty."""
     return [x or "" for x in batch.column(name).to_pylist()]

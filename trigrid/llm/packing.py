@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import materialize, strings, texts_of
+from .common import materialize, slices, strings, texts_of
 from .tokens import words
 
 PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long"
@@ -78,7 +78,7 @@ def pieces(docs: DataFrame, capacity: int = 2048, tokenizer: str = "word_bpe_49k
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         tok = words(tokenizer)
-        for batch in batches:
+        for batch in slices(batches):
             rows: list[list] = [[] for _ in range(6 if with_ids else 5)]
             for doc, ids in zip(batch.column("doc_id").to_pylist(), tok.ids(strings(batch)), strict=True):
                 ids += end

@@ -16,7 +16,7 @@ import regex
 
 SPACE, LETTER, NUMBER, OTHER, MARK = range(5)
 #: Characters that are split together, and those of a word that the polynomial hash takes.
-CHUNK, LONG = 1 << 20, 64
+CHUNK, LONG = 1 << 18, 64
 
 _BASE = 0x9E3779B97F4A7C15
 _GAP = regex.compile(r"(?<=\S)\s")
@@ -99,7 +99,7 @@ class Split:
         self.hashes = self._hashes(codes)
 
     def _hashes(self, codes: np.ndarray) -> np.ndarray:
-        up, down = _powers(1 << max(21, int(len(codes)).bit_length()))
+        up, down = _powers(1 << max(19, int(len(codes)).bit_length()))
         total = np.zeros(len(codes) + 1, dtype=np.uint64)
         np.cumsum((codes.astype(np.uint64) + np.uint64(1)) * up[: len(codes)], out=total[1:])
         size = self.ends - self.starts
@@ -115,15 +115,18 @@ class Split:
 class Numbers:
     """Numbers 0, 1, ... for hashes, in an open table of numpy arrays."""
 
-    def __init__(self, bits: int = 21) -> None:
-        self.mask = np.uint64((1 << bits) - 1)
+    def __init__(self, bits: int = 16) -> None:
+        self.least = bits
         self.clear()
 
     def clear(self) -> None:
-        self.hash = np.zeros(int(self.mask) + 1, dtype=np.uint64)
-        self.no = np.full(int(self.mask) + 1, -1, dtype=np.int32)
+        self._empty(self.least)
         self.size = 0
 
+    def _empty(self, bits: int) -> None:
+        self.mask = np.uint64((1 << bits) - 1)
+        self.hash, self.no = np.zeros(1 << bits, dtype=np.uint64), np.full(1 << bits, -1, dtype=np.int32)
+
     def find(self, h: np.ndarray) -> np.ndarray:
         """The number of each hash, or -1."""
         at = (h & self.mask).astype(np.int64)
@@ -140,9 +143,7 @@ class Numbers:
         """Distinct hashes that have no number get the next ones, in order."""
         if 2 * (self.size + len(h)) > len(self.no):
             old, known = self.hash[self.no >= 0], self.no[self.no >= 0]
-            bits = int(2 * (self.size + len(h))).bit_length() + 1
-            self.mask = np.uint64((1 << bits) - 1)
-            self.hash, self.no = np.zeros(1 << bits, dtype=np.uint64), np.full(1 << bits, -1, dtype=np.int32)
+            self._empty(int(2 * (self.size + len(h))).bit_length())
             self._place(old, known)
         self._place(h, np.arange(self.size, self.size + len(h), dtype=np.int32))
         self.size += len(h)

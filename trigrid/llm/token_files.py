@@ -23,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import materialize, strings, texts_of
+from .common import materialize, slices, strings, texts_of
 from .id_coder import BLOCK, LANES, decode, encode
 from .tokens import words
 
@@ -98,7 +98,7 @@ def write_files(docs: DataFrame, path: str | None = None, tokenizer: str = "byte
             kinds = (pa.string(), pa.int32(), pa.int32(), pa.int64(), pa.int64(), pa.binary())
             return pa.RecordBatch.from_arrays([pa.array([v], t) for v, t in zip(values, kinds, strict=True)], names=["file", "part", "segment", "n_docs", "n_ids", "content"])
 
-        for batch in batches:
+        for batch in slices(batches):
             for doc, own in zip(batch.column("doc_id").to_pylist(), tok.ids(strings(batch)), strict=True):
                 own += end
                 held.append(doc), ids.append(own)

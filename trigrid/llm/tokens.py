@@ -15,8 +15,8 @@ from trigrid import _tokenizer_assets
 
 from .splitter import Numbers, Pool, Split, end_words, in_chunks, space_words
 
-#: Distinct words that a cache holds before it starts anew: some 80 MB.
-CACHE_WORDS = 1_000_000
+#: Distinct words that a cache holds before it starts anew: some 50 MB.
+CACHE_WORDS = 600_000
 #: New words encoded in one call of the library.
 CALL_WORDS = 4_000
 
