@@ -300,6 +300,10 @@ def test_neighbours_recall_and_odd_rows(spark, sf_dir):
     odd = spark.createDataFrame(rows, "vec_id long, embedding array<float>")
     assert [tuple(x) for x in neighbours.search(odd).orderBy("query_id", "rank").collect()] == [(0, 1, 2, 0.5), (0, 2, 3, 0.5)]
     assert neighbours.search(odd.limit(0)).count() == 0
+    # Repeated ids keep the greatest vector, the most common dimension counts, and columns named like inner ones are no matter.
+    rows = [(0, [1.0, 0.0]), (0, [2.0, 0.0]), (5, [1.0, 1.0]), (5, [1.0, 1.0]), (6, [1.0, 2.0, 3.0]), (7, [0.25, 4.0])]
+    clash = spark.createDataFrame([(a, b, 1, 2, "x", "y", "z") for a, b in rows], "vec_id long, embedding array<double>, v int, r int, `order` string, members string, asks string")
+    assert [tuple(x) for x in neighbours.search(clash).orderBy("query_id", "rank").collect()] == [(0, 1, 5, 2.0), (0, 2, 7, 0.5)]
 
 
 def test_equal_vectors_come_by_id(spark):

@@ -1,13 +1,15 @@
 """Approximate nearest neighbours by a permutation index.
 
-A vector is represented by its nearest pivots in order. Pivots are a bounded sample (``pivots`` vectors, by hash of the id);
-every distinct vector is indexed once, with the smallest ids that have it (as many as one query can be given). Within a block of rows the index is inverted by pivot: pivot -> place in each vector's order. A
-query ranks the block by the footrule distance between orders, summed over the query's leading pivots, reranks the nearest
-share of the block on the vectors themselves, and the best of all blocks are its neighbours. Queries meet rows in blocks of bounded size.
+A vector is represented by its nearest pivots in order. Pivots are a bounded sample (``pivots`` vectors, by hash of the vector);
+every distinct vector is indexed once, with the smallest ids that have it (as many as one query can be given). The index is dealt to blocks
+of bounded size; each posts its vectors in an inverted file for every pivot, with the pivot's place in the vector's order. Queries are streamed past
+the blocks: a query reads the files of its own leading pivots alone, sums up how much nearer each posted vector's order is than one that lacks the pivot
+(the footrule distance but for a constant), and reranks the nearest share of the block on the vectors themselves. The best of all blocks are
+its neighbours. Vectors are sent to one block each, queries to all blocks.
 
 Defined cases: vectors that are null, zero, or hold a null or non-finite component take no part, nor do rows with a null id or
-with another dimension than the first pivot's. Of several vectors under one id the greatest counts. Ties go to the smaller id. A query with fewer candidates
-gets them all. An empty table gives an empty result.
+with another dimension than most vectors have (of equally common ones, the larger). Of several vectors under one id the greatest counts. Ties go to
+the smaller id. A query with fewer candidates gets them all. An empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -23,7 +25,8 @@ from pyspark.sql import functions as F
 
 from .common import materialize
 
-ROWS, QUERIES = 65_536, 8_192
+#: Vectors in a block, at least (when there are enough) and at most.
+LEAST, ROWS = 4_096, 65_536
 
 
 def usable(vectors: DataFrame, id_col: str = "vec_id", vector_col: str = "embedding") -> DataFrame:
@@ -32,13 +35,24 @@ def usable(vectors: DataFrame, id_col: str = "vec_id", vector_col: str = "embedd
     return vectors.where(F.col(id_col).isNotNull() & v.isNotNull() & fine).select(F.col(id_col).cast("long").alias("vec_id"), v.cast("array<double>").alias("v"))
 
 
+def choose_pivots(own: DataFrame, pivots: int) -> np.ndarray:
+    """Distinct vectors of the most common dimension, the first by hash. Those under a hash limit are looked at: some 8 * ``pivots`` of them."""
+    h = F.pmod(F.xxhash64(F.lit("pivot"), "v"), F.lit(1 << 40))
+    dims = own.groupBy(F.size("v").alias("dim")).agg(F.count(F.lit(1)).alias("n"), F.approx_count_distinct(F.xxhash64("v")).alias("kinds"))
+    common = dims.orderBy(F.col("n").desc(), F.col("dim").desc()).first()  # as many rows as there are dimensions
+    if common is None:
+        return np.zeros((0, 0))
+    limit = int((1 << 40) * min(1.0, 8 * pivots / max(1, common["kinds"])))
+    few = own.where((F.size("v") == common["dim"]) & (h < limit)).groupBy("v").agg(F.min(h).alias("h")).toArrow().sort_by("h")
+    flat = few.column("v").combine_chunks().flatten().to_numpy()
+    return flat.reshape(-1, common["dim"])[:pivots]
+
+
 def build_index(vectors: DataFrame, pivots: int = 256, depth: int = 64) -> tuple[DataFrame, int]:
     """(vec_id, order, v): order holds the ``depth`` nearest pivots as int16, v the vector as float64; and the dimension."""
     own = usable(vectors).groupBy("vec_id").agg(F.max("v").alias("v"))
-    chosen = own.groupBy("v").agg(F.min("vec_id").alias("vec_id")).orderBy(F.xxhash64(F.lit("pivot"), "vec_id"), "vec_id").limit(pivots).toArrow().column("v").to_pylist()
-    dim = len(chosen[0]) if chosen else 0
-    same = [c for c in chosen if len(c) == dim]
-    basis = np.array(same, dtype=np.float64).reshape(len(same), dim)
+    basis = choose_pivots(own, pivots)
+    dim = basis.shape[1]
     norm = basis / np.maximum(np.linalg.norm(basis, axis=1, keepdims=True), 1e-300)
 
     def order(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -66,77 +80,89 @@ def _least(x: np.ndarray, count: int, slack: float = 0) -> np.ndarray:
     return np.flatnonzero(x <= np.partition(x, count - 1)[count - 1] + slack)
 
 
-def _search(query_ids: np.ndarray, query_orders: np.ndarray, queries: np.ndarray, members: np.ndarray, sizes: np.ndarray, orders: np.ndarray, rows: np.ndarray, k: int, lead: int, share: float) -> Iterator[tuple]:
-    n, depth = len(sizes), orders.shape[1]
-    starts = np.cumsum(sizes) - sizes
-    pivots = int(max(orders.max(initial=0), query_orders.max(initial=0))) + 1
-    posted = np.full((pivots, n), depth, dtype=np.int16)
-    for place in range(depth):
-        posted[orders[:, place], np.arange(n)] = place
-    fast = rows.astype(np.float32)
-    want = min(n, max(12 * k, math.ceil(share * n)))
-    for qid, qorder, q in zip(query_ids.tolist(), query_orders, queries, strict=True):
-        footrule = np.zeros(n, dtype=np.int16)
-        for place, pivot in enumerate(qorder[:lead].tolist()):
-            footrule += np.abs(posted[pivot] - np.int16(place))
-        near = _least(footrule, want)
-        rough = -(fast[near] @ q.astype(np.float32))
+class Block:
+    """Inverted files of a block's vectors: for each pivot the vectors that have it among their nearest, and its place there."""
+
+    def __init__(self, members: np.ndarray, sizes: np.ndarray, orders: np.ndarray, rows: np.ndarray) -> None:
+        self.members, self.sizes, self.rows, self.depth = members, sizes, rows, orders.shape[1]
+        self.starts, self.fast = np.cumsum(sizes) - sizes, rows.astype(np.float32)
+        by_pivot = np.argsort(orders.reshape(-1), kind="stable")
+        self.first = np.searchsorted(orders.reshape(-1)[by_pivot], np.arange(int(orders.max(initial=0)) + 2))
+        self.posted = (by_pivot // self.depth).astype(np.int32)
+        self.place = (by_pivot % self.depth).astype(np.int16)
+
+    def nearest(self, order: np.ndarray, share: float, k: int) -> np.ndarray:
+        """The share of the block that is nearest by footrule, and all that tie with the last."""
+        rows, gains = [], []
+        for at, pivot in enumerate(order.tolist()):
+            if pivot + 1 < len(self.first):
+                part = slice(self.first[pivot], self.first[pivot + 1])
+                rows.append(self.posted[part])
+                gains.append(np.int16(self.depth - at) - np.abs(self.place[part] - np.int16(at)))
+        n = len(self.sizes)
+        gain = np.bincount(np.concatenate(rows), weights=np.concatenate(gains), minlength=n) if rows else np.zeros(n)
+        return _least(-gain, min(n, max(12 * k, math.ceil(share * n))))
+
+    def ask(self, qid: int, order: np.ndarray, q: np.ndarray, k: int, share: float) -> tuple[np.ndarray, np.ndarray]:
+        near = self.nearest(order, share, k)
+        rough = -(self.fast[near] @ q.astype(np.float32))
         near = near[_least(rough, 4 * k, 1e-5 * float(np.abs(rough).max(initial=0)))]
-        each = sizes[near]
-        ids = members[np.repeat(starts[near] - np.cumsum(each) + each, each) + np.arange(each.sum())]
-        exact = np.repeat(rows[near] @ q, each)
+        each = self.sizes[near]
+        ids = self.members[np.repeat(self.starts[near] - np.cumsum(each) + each, each) + np.arange(each.sum())]
+        exact = np.repeat(self.rows[near] @ q, each)
         other = np.flatnonzero(ids != qid)
         best = other[np.lexsort((ids[other], -exact[other]))[:k]]
-        yield qid, ids[best], exact[best]
+        return ids[best], exact[best]
+
 
+def _arrays(parts: list[pa.RecordBatch], dim: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    t = pa.Table.from_batches(parts)
+    ids = t.column("vec_id").to_numpy()
+    orders = np.frombuffer(b"".join(t.column("order").to_pylist()), dtype="<i2").reshape(len(ids), -1)
+    return ids, orders, np.frombuffer(b"".join(t.column("v").to_pylist())).reshape(len(ids), dim)
 
-def search(vectors: DataFrame, every: int = 20, k: int = 20, pivots: int = 256, depth: int = 64, lead: int = 32, share: float = 0.2) -> DataFrame:
+
+def search(vectors: DataFrame, every: int = 20, k: int = 20, pivots: int = 256, depth: int = 64, lead: int = 32, share: float = 0.3) -> DataFrame:
     """For each row whose id is divisible by ``every``: query_id, rank, vec_id, score (largest inner product first)."""
     found, dim = build_index(vectors, pivots, depth)
     index = materialize(found, "permutations")
     groups = materialize(distinct_vectors(index, k), "distinct-vectors")
-    n, nq = groups.count(), index.where(F.col("vec_id") % every == 0).count()
-    rb = max(1, math.ceil(n / ROWS))
-    qb = max(1, math.ceil(nq / min(QUERIES, max(256, nq // 12))))
-    h = F.xxhash64(F.lit("block"), "vec_id")
-    row, query = F.pmod(h, F.lit(rb)).cast("int"), F.pmod(h, F.lit(qb)).cast("int")
-    rows = groups.select(row.alias("r"), F.explode(F.sequence(F.lit(0), F.lit(qb - 1))).alias("q"), F.lit(False).alias("asks"), "*")
-    asked = index.where(F.col("vec_id") % every == 0).select(F.explode(F.sequence(F.lit(0), F.lit(rb - 1))).alias("r"), query.alias("q"), F.lit(True).alias("asks"), "*", F.array("vec_id").alias("members"))
-
-    def blocks(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: list[pa.RecordBatch] = []
-        now = None
-
-        def flush() -> Iterator[pa.RecordBatch]:
-            t = pa.Table.from_batches(held)
-            asks = t.column("asks").to_numpy()
-            ids = t.column("vec_id").to_numpy()
-            orders = np.frombuffer(b"".join(t.column("order").to_pylist()), dtype="<i2").reshape(len(ids), -1)
-            v = np.frombuffer(b"".join(t.column("v").to_pylist())).reshape(len(ids), dim)
-            if not asks.any() or asks.all():
-                return
-            members = t.column("members").filter(pa.array(~asks)).combine_chunks()
-            sizes = pc.list_value_length(members).to_numpy()
-            for q, near, score in _search(ids[asks], orders[asks], v[asks], members.flatten().to_numpy(), sizes, orders[~asks], v[~asks], k, lead, share):
-                yield pa.RecordBatch.from_arrays([pa.array(np.full(len(near), q)), pa.array(near), pa.array(score)], names=["query_id", "vec_id", "score"])
-
+    n = groups.count()
+    blocks = max(1, math.ceil(n / min(ROWS, max(LEAST, n // 64))))
+    rows = groups.select(F.pmod(F.xxhash64(F.lit("block"), "vec_id"), F.lit(blocks)).cast("int").alias("r"), F.lit(False).alias("asks"), "*")
+    leading = F.substring("order", 1, 2 * lead).alias("order")
+    asked = index.where(F.col("vec_id") % every == 0).select(
+        F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))).alias("r"), F.lit(True).alias("asks"), "v", "vec_id", leading, F.lit(None).cast("array<long>").alias("members")
+    )
+
+    def answers(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """Rows by block, vectors before queries: a block is built once, and its queries pass one after another."""
+        now, own, block = None, [], None
         for batch in batches:
-            keys = np.stack([batch.column("r").to_numpy(), batch.column("q").to_numpy()], axis=1)
-            if not len(keys):
+            r, asks = batch.column("r").to_numpy(), batch.column("asks").to_numpy(zero_copy_only=False)
+            if not len(r):
                 continue
-            cuts = [0, *(np.flatnonzero((keys[1:] != keys[:-1]).any(axis=1)) + 1).tolist(), len(keys)]
+            cuts = [0, *(np.flatnonzero((r[1:] != r[:-1]) | (asks[1:] != asks[:-1])) + 1).tolist(), len(r)]
             for a, b in zip(cuts[:-1], cuts[1:], strict=True):
-                key = tuple(keys[a])
-                if key != now and held:
-                    yield from flush()
-                    held = []
-                now = key
-                held.append(batch.slice(a, b - a))
-        if held:
-            yield from flush()
-
-    dealt = rows.unionByName(asked).repartition("r", "q").sortWithinPartitions("r", "q")
-    local = dealt.mapInArrow(blocks, "query_id long, vec_id long, score double")
+                if r[a] != now:
+                    now, own, block = r[a], [], None
+                part = batch.slice(a, b - a)
+                if not asks[a]:
+                    own.append(part)
+                    continue
+                if block is None and own:
+                    _, orders, v = _arrays(own, dim)
+                    members = pa.Table.from_batches(own).column("members").combine_chunks()
+                    block, own = Block(members.flatten().to_numpy(), pc.list_value_length(members).to_numpy(), orders, v), []
+                if block is None:
+                    continue
+                out = [(q, *block.ask(q, order, v, k, share)) for q, order, v in zip(*_arrays([part], dim), strict=True)]
+                ids = np.repeat([q for q, _, _ in out], [len(near) for _, near, _ in out])
+                near, score = (np.concatenate([row[c] for row in out]) for c in (1, 2))
+                yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(near, pa.int64()), pa.array(score, pa.float64())], names=["query_id", "vec_id", "score"])
+
+    dealt = rows.unionByName(asked).repartition(blocks, "r").sortWithinPartitions("r", "asks")
+    local = dealt.mapInArrow(answers, "query_id long, vec_id long, score double")
     ranked = local.withColumn("rank", F.row_number().over(Window.partitionBy("query_id").orderBy(F.col("score").desc(), "vec_id")))
     return ranked.where(F.col("rank") <= k).select("query_id", F.col("rank").cast("int").alias("rank"), "vec_id", "score")
 
