@@ -10,7 +10,8 @@ cover every row. A document is rejected if its score is below the threshold: 0.5
 more than ``lost`` of the good calibration rows.
 
 Defined cases: null or empty text has no content and is scored like any other; null metadata is a value of its own. Without
-labels of both classes nothing can be learned: scores are 0.5 and all is kept. Of several labels of an id the best counts.
+labels of both classes nothing can be learned: scores are 0.5 and all is kept. Of several labels of an id the best counts. Rows with a null id are
+scored and not learned from; repeated rows are scored each, and in the sample each counts. An empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -155,13 +156,16 @@ def _inputs(docs: DataFrame) -> list:
 
 
 def train(docs: DataFrame, labels: DataFrame, sample: int = 12_000, rounds: int = 4, lost: float = 0.002) -> Model | None:
-    """Fits on at most ``sample`` labelled rows and ``sample`` rows of the pool."""
+    """Fits on about ``sample`` labelled rows and as many of the pool (all, if there are fewer), chosen by hash of the id."""
     own = docs.select(*_inputs(docs)).where(F.col("doc_id").isNotNull())
     marks = labels.where(F.col("quality").isNotNull() & F.col("doc_id").isNotNull()).groupBy(F.col("doc_id").cast("long").alias("doc_id")).agg(F.max(F.col("quality").cast("int")).alias("y"))
-    by_hash = [F.xxhash64(F.lit("quality"), "doc_id"), F.col("doc_id")]
     ids = own.select("doc_id").distinct().join(marks.hint("merge"), "doc_id", "left")
-    chosen = ids.where("y is not null").orderBy(*by_hash).limit(sample).unionByName(ids.where("y is null").orderBy(*by_hash).limit(sample))
-    # At most twice the sample's rows of two numbers: a bound that doesn't grow.
+    # Rows under a hash limit that about ``sample`` of each kind meet: no task sees more than its share.
+    h = F.pmod(F.xxhash64(F.lit("quality"), "doc_id"), F.lit(1 << 40))
+    total = ids.agg(F.count("y").alias("labelled"), F.count_if(F.col("y").isNull()).alias("pool")).first()
+    limit = lambda n: int((1 << 40) * min(1.0, sample / max(1, n)))
+    chosen = ids.where(h < F.when(F.col("y").isNull(), limit(total["pool"])).otherwise(limit(total["labelled"])))
+    # About twice the sample's rows of two numbers: a bound that doesn't grow.
     rows = own.join(F.broadcast(chosen), "doc_id")
 
     def describe(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
