@@ -483,6 +483,41 @@ def test_learning_beats_corpus_frequencies(spark):
     assert r[0] > r[1]
 
 
+def test_score_is_the_network_s(spark, given):
+    """A document's score over the whole path, step by step from the weights and the corpus counts."""
+    docs = recurrent_lm.texts_of(given)
+    counts = recurrent_lm.corpus_counts(docs, 4)
+    n, v = counts.agg(F.sum("n"), F.sum("v")).first()
+    size = docs.agg(F.sum(F.octet_length("text"))).first()[0]
+    net = recurrent_lm.train(docs, recurrent_lm.start_net(*recurrent_lm.most_frequent(counts, 99), n, v, 8, 16), size, 1)
+    known = {}
+    for r in counts.collect():
+        known |= dict(zip(np.frombuffer(r["hashes"], np.uint64).tolist(), np.frombuffer(r["counts"], np.int64).tolist(), strict=True))
+    found = {r["doc_id"]: r["score"] for r in recurrent_lm.score_documents(given, 1, 100, 16, 8).collect()}
+    for i, t in rows_of(given)[:6]:
+        hashes, _ = recurrent_lm.tokens([t])
+        h, before, want = np.zeros((1, 8), np.float32), int(net.entry(np.array([recurrent_lm.END]))[0]), 0.0
+        for x in hashes[:400]:
+            h, _ = recurrent_lm.cell(net.weights, np.array([before]), h)
+            before = int(net.entry(np.array([x]))[0])
+            want += recurrent_lm.log_probs(net.weights, h, np.array([before]))[0] / np.log(10)
+            if before == 0:
+                want += np.log10((known.get(int(x), 0) + 1) / (sum(net.rare) + 1))
+        if len(hashes) <= 400:
+            assert abs(found[i] - want) < 1e-3 * abs(want)
+
+
+def test_most_frequent_are_the_first_by_count_and_hash(spark):
+    docs = table(spark, [(k, " ".join(f"w{j}" for j in range(200) if k % (1 + j // 40) == 0)) for k in range(60)])
+    counts = recurrent_lm.corpus_counts(recurrent_lm.texts_of(docs), 3)
+    k = np.concatenate([np.frombuffer(r["hashes"], np.uint64) for r in counts.collect()])
+    c = np.concatenate([np.frombuffer(r["counts"], np.int64) for r in counts.collect()])
+    for size in (1, 30, 70, 1000):
+        best = np.lexsort((k, -c))[:size]
+        got = recurrent_lm.most_frequent(counts, size)
+        assert (got[0] == k[best]).all() and (got[1] == c[best]).all()
+
+
 def test_every_training_document_is_learned_once(spark, odd, given):
     few = table(spark, [(k, f"some few words of document {k}") for k in range(12)])
     for df in (few, odd, given):

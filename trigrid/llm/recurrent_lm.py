@@ -6,7 +6,8 @@ frequency, and all other words share one entry within which the corpus counts de
 corpus frequencies and learns by truncated backpropagation over all training documents, each in one round, in tasks whose weights
 are averaged each round. Scoring carries the state across windows, so a document's log-likelihood is that of its whole text.
 
-A document is held out if crc32(doc_id as text) mod 7 is 2. Tokens are the A-Z-lowered words and one end.
+A document is held out if crc32(doc_id as text) mod 7 is 2. Tokens are the A-Z-lowered words and one end. ``vocabulary``, ``width`` (entries
+in a class), ``hidden`` and ``rounds`` are parameters of score_documents(); work grows with the first two roots and with hidden.
 
 Defined cases: null or empty text is the end alone. A row with a null id trains (its id reads as "null"); repeated rows count
 each. An empty table gives an empty result. Without training tokens N and V are 0 and the network is uniform over one entry.
@@ -14,6 +15,7 @@ each. An empty table gives an empty result. Without training tokens N and V are
 
 from __future__ import annotations
 
+import heapq
 import io
 import zlib
 from collections.abc import Iterator
@@ -29,10 +31,12 @@ from .near_dup import word_hashes
 
 END = np.uint64(0x5851F42D4C957F2D)
 FOLDS, HELD = 7, 2
-VOCAB, CLASS = 1024, 32  # entries of the softmax, and entries in a class
-HIDDEN, WINDOW = 16, 32
-CHUNK_BYTES = 16 << 20  # text in one scoring chunk
-LEARN_BYTES = 1 << 20  # text for one training task
+VOCAB, CLASS = 2048, 48  # entries of the softmax, and entries in a class
+HIDDEN, WINDOW, LANES = 16, 32, 128
+CHUNK_BYTES = 8 << 20  # text in one scoring chunk
+BUCKET_BYTES = 64 << 20  # text whose words' counts stand in one bucket
+LEARN_BYTES = 8 << 20  # text for one training task
+PARTS = 20_000  # partitions at most; each takes its chunks one after another
 
 
 def held_out(ids: Column) -> Column:
@@ -117,18 +121,46 @@ def _added(keys: list[np.ndarray], counts: list[np.ndarray]) -> tuple[np.ndarray
     return k, np.bincount(inverse, weights=np.concatenate(counts), minlength=len(k)).astype(np.int64)
 
 
+def _level(c: np.ndarray) -> np.ndarray:
+    """Counts under 64 each have a level, larger ones eight for each doubling."""
+    return np.where(c < 64, c, 64 + np.floor(8 * np.log2(np.maximum(c, 64) / 64))).astype(np.int64)
+
+
 def most_frequent(counts: DataFrame, size: int) -> tuple[np.ndarray, np.ndarray]:
-    """The ``size`` most frequent hashes and their counts, most frequent first."""
+    """The ``size`` most frequent hashes and their counts, most frequent first, of equal ones the smaller.
+
+    A count of words by level of frequency (some hundred rows) says from which level on words are needed, and of that level's words those
+    under a hash limit, so what reaches the driver stays near ``size``.
+    """
+
+    def levels(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for y in batch.column("counts").to_pylist():
+                level, n = np.unique(_level(np.frombuffer(y, np.int64)), return_counts=True)
+                yield pa.RecordBatch.from_arrays([pa.array(level), pa.array(n)], names=["level", "n"])
+
+    found = {r["level"]: r["n"] for r in counts.mapInArrow(levels, "level long, n long").groupBy("level").agg(F.sum("n").alias("n")).collect()}
+    held, edge, limit = 0, 0, 1 << 64
+    for level in sorted(found, reverse=True):
+        edge, need = level, size - held
+        held += found[level]
+        if held >= size:
+            # In a level of one count the smallest hashes are wanted; a level of several counts is taken whole.
+            limit = min(1 << 64, (1 << 64) * (4 * need + 64) // found[level]) if level < 64 else 1 << 64
+            break
 
     def top(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for x, y in zip(batch.column("hashes").to_pylist(), batch.column("counts").to_pylist(), strict=True):
                 k, c = np.frombuffer(x, np.uint64), np.frombuffer(y, np.int64)
-                best = np.lexsort((k, -c))[:size]
-                yield pa.RecordBatch.from_arrays([pa.array(k[best].view(np.int64)), pa.array(c[best])], names=["h", "c"])
+                level = _level(c)
+                good = (level > edge) | ((level == edge) & (k <= np.uint64(limit - 1)))
+                yield pa.RecordBatch.from_arrays([pa.array(k[good].view(np.int64)), pa.array(c[good])], names=["h", "c"])
 
-    t = counts.mapInArrow(top, "h long, c long").orderBy(F.col("c").desc(), "h").limit(size).toArrow()
-    return t.column("h").to_numpy().view(np.uint64), t.column("c").to_numpy()
+    t = counts.mapInArrow(top, "h long, c long").toArrow()
+    k, c = t.column("h").to_numpy().view(np.uint64), t.column("c").to_numpy()
+    best = np.lexsort((k, -c))[:size]
+    return k[best], c[best]
 
 
 # -- the network -------------------------------------------------------------------------------------------------
@@ -155,19 +187,19 @@ class Net:
         return np.where(self.hashes[at] == hashes, self.entries[at], 0)
 
 
-def start_net(hashes: np.ndarray, counts: np.ndarray, n: int, v: int) -> Net:
+def start_net(hashes: np.ndarray, counts: np.ndarray, n: int, v: int, hidden: int = HIDDEN, width: int = CLASS) -> Net:
     """Random small weights; the output's biases give the corpus frequencies."""
     size = len(hashes) + 1
     rare = n - int(counts.sum())
     rng = np.random.Generator(np.random.PCG64(11))
-    classes = -(-size // CLASS)
+    classes = -(-size // width)
     share = np.concatenate(([rare + 1.0], counts + 1.0))
-    padded = np.full(classes * CLASS, 1e-9)
+    padded = np.full(classes * width, 1e-9)
     padded[:size] = share
-    by_class = padded.reshape(classes, CLASS)
+    by_class = padded.reshape(classes, width)
     small = lambda *s: (rng.standard_normal(s) * 0.08).astype(np.float32)
     weights = {
-        "x": small(size, 3 * HIDDEN), "u": small(HIDDEN, 3 * HIDDEN), "c": small(HIDDEN, classes), "w": small(classes, HIDDEN, CLASS),
+        "x": small(size, 3 * hidden), "u": small(hidden, 3 * hidden), "c": small(hidden, classes), "w": small(classes, hidden, width),
         "cb": np.log(by_class.sum(1) / padded.sum()).astype(np.float32), "wb": np.log(by_class / by_class.sum(1, keepdims=True)).astype(np.float32),
     }
     order = np.argsort(hashes)
@@ -178,13 +210,15 @@ def _sigmoid(x: np.ndarray) -> np.ndarray:
     return 0.5 * np.tanh(0.5 * x) + 0.5
 
 
-def cell(w: dict[str, np.ndarray], entry: np.ndarray, h: np.ndarray) -> tuple[np.ndarray, tuple]:
+def cell(w: dict[str, np.ndarray], entry: np.ndarray, h: np.ndarray, gx: np.ndarray | None = None) -> tuple[np.ndarray, tuple]:
     """One step of the gated unit; the new state and what backpropagation needs."""
-    gx, gh = w["x"][entry], h @ w["u"]
-    gates = _sigmoid(gx[:, : 2 * HIDDEN] + gh[:, : 2 * HIDDEN])
-    r, z = gates[:, :HIDDEN], gates[:, HIDDEN:]
-    new = np.tanh(gx[:, 2 * HIDDEN :] + r * gh[:, 2 * HIDDEN :])
-    return new + z * (h - new), (h, r, z, new, gh[:, 2 * HIDDEN :])
+    n = h.shape[1]
+    gx, gh = w["x"][entry] if gx is None else gx, h @ w["u"]
+    gates = _sigmoid(gx[:, : 2 * n] + gh[:, : 2 * n])
+    r, z = gates[:, :n], gates[:, n:]
+    far = gh[:, 2 * n :]
+    new = np.tanh(gx[:, 2 * n :] + r * far)
+    return new + z * (h - new), (h, r, z, new, far)
 
 
 def _log_softmax(x: np.ndarray) -> np.ndarray:
@@ -192,84 +226,132 @@ def _log_softmax(x: np.ndarray) -> np.ndarray:
     return x - np.log(np.exp(x).sum(axis=1, keepdims=True))
 
 
+def _runs(group: np.ndarray) -> list[tuple[int, np.ndarray]]:
+    """The places of each value, by one sort."""
+    order = np.argsort(group, kind="stable")
+    cuts = np.flatnonzero(np.diff(group[order])) + 1
+    return [(int(group[own[0]]), own) for own in np.split(order, cuts) if len(own)]
+
+
 def log_probs(w: dict[str, np.ndarray], states: np.ndarray, target: np.ndarray) -> np.ndarray:
     """Natural log probability of each target entry: its class, then the entry in its class."""
-    group, inside = target // CLASS, target % CLASS
+    width = w["wb"].shape[1]
+    group, inside = target // width, target % width
     out = _log_softmax(states @ w["c"] + w["cb"])[np.arange(len(target)), group]
-    order = np.argsort(group, kind="stable")
-    cuts = np.searchsorted(group[order], np.arange(len(w["cb"]) + 1))
-    for g in np.flatnonzero(np.diff(cuts)):
-        own = order[cuts[g] : cuts[g + 1]]
+    for g, own in _runs(group):
         out[own] += _log_softmax(states[own] @ w["w"][g] + w["wb"][g])[np.arange(len(own)), inside[own]]
     return out
 
 
-def gradients(w: dict[str, np.ndarray], inputs: np.ndarray, targets: np.ndarray, real: np.ndarray, h: np.ndarray) -> tuple[dict[str, np.ndarray], np.ndarray, float]:
-    """Backpropagation through one window; inputs, targets and real (1 or 0) are (steps, lanes). Gradients, last state, loss."""
+def _sums(index: np.ndarray, values: np.ndarray, size: int) -> np.ndarray:
+    """The sum of the rows of ``values`` that have each index."""
+    order = np.argsort(index, kind="stable")
+    own = index[order]
+    first = np.flatnonzero(np.concatenate(([True], own[1:] != own[:-1])))
+    out = np.zeros((size, values.shape[1]), dtype=values.dtype)
+    out[own[first]] = np.add.reduceat(values[order], first, axis=0)
+    return out
+
+
+def gradients(w: dict[str, np.ndarray], inputs: np.ndarray, targets: np.ndarray, real: np.ndarray, h: np.ndarray, fresh: np.ndarray | None = None) -> tuple[dict[str, np.ndarray], np.ndarray, float]:
+    """Backpropagation through one window; inputs, targets, real and fresh (a document begins) are (steps, lanes). Gradients, last state, loss."""
     steps, lanes = inputs.shape
+    hidden, width = w["u"].shape[0], w["wb"].shape[1]
+    keep = None if fresh is None or not fresh.any() else (~fresh)[:, :, None].astype(w["u"].dtype)
+    gx = w["x"][inputs]
     kept, states = [], []
     for t in range(steps):
-        h, k = cell(w, inputs[t], h)
+        if keep is not None:
+            h = h * keep[t]
+        h, k = cell(w, inputs[t], h, gx[t])
         kept.append(k), states.append(h)
-    flat, target, weight = np.concatenate(states), targets.reshape(-1), real.reshape(-1).astype(np.float32)
-    group, inside = target // CLASS, target % CLASS
-    lp = _log_softmax(flat @ w["c"] + w["cb"])
-    loss = -float((lp[np.arange(len(target)), group] * weight).sum())
+    flat, target = np.concatenate(states), targets.reshape(-1)
+    live = np.flatnonzero(real.reshape(-1))
+    own, target = flat[live], target[live]
+    group, inside = target // width, target % width
+    rows = np.arange(len(live))
+    lp = _log_softmax(own @ w["c"] + w["cb"])
+    loss = -float(lp[rows, group].sum())
     d = np.exp(lp)
-    d[np.arange(len(target)), group] -= 1
-    d *= weight[:, None]
-    g = {k: np.zeros_like(v) for k, v in w.items()}
-    g["c"], g["cb"] = flat.T @ d, d.sum(0)
-    ds = d @ w["c"].T
-    for k in np.unique(group[weight > 0]):
-        own = np.flatnonzero((group == k) & (weight > 0))
-        lp = _log_softmax(flat[own] @ w["w"][k] + w["wb"][k])
-        loss -= float(lp[np.arange(len(own)), inside[own]].sum())
+    d[rows, group] -= 1
+    g = {"w": np.zeros_like(w["w"]), "wb": np.zeros_like(w["wb"]), "c": own.T @ d, "cb": d.sum(0)}
+    back = d @ w["c"].T
+    for k, at in _runs(group):
+        lp = _log_softmax(own[at] @ w["w"][k] + w["wb"][k])
+        some = np.arange(len(at))
+        loss -= float(lp[some, inside[at]].sum())
         d = np.exp(lp)
-        d[np.arange(len(own)), inside[own]] -= 1
-        g["w"][k], g["wb"][k] = flat[own].T @ d, d.sum(0)
-        ds[own] += d @ w["w"][k].T
-    ds = ds.reshape(steps, lanes, HIDDEN)
-    dh = np.zeros((lanes, HIDDEN), dtype=np.float32)
+        d[some, inside[at]] -= 1
+        g["w"][k], g["wb"][k] = own[at].T @ d, d.sum(0)
+        back[at] += d @ w["w"][k].T
+    ds = np.zeros_like(flat)
+    ds[live] = back
+    ds = ds.reshape(steps, lanes, hidden)
+    dh = np.zeros((lanes, hidden), dtype=flat.dtype)
+    dx, du = np.empty((steps, lanes, 3 * hidden), dtype=flat.dtype), np.empty((steps, lanes, 3 * hidden), dtype=flat.dtype)
+    ut = w["u"].T.copy()
     for t in range(steps - 1, -1, -1):
-        before, r, z, new, gh = kept[t]
+        before, r, z, new, far = kept[t]
         dh = dh + ds[t]
         dnew = dh * (1 - z) * (1 - new * new)
-        dz = dh * (before - new) * z * (1 - z)
-        dr = dnew * gh * r * (1 - r)
-        gx = np.concatenate([dr, dz, dnew], axis=1)
-        gu = np.concatenate([dr, dz, dnew * r], axis=1)
-        np.add.at(g["x"], inputs[t], gx)
-        g["u"] += before.T @ gu
-        dh = dh * z + gu @ w["u"].T
+        dr = dnew * far * r * (1 - r)
+        dx[t, :, :hidden], dx[t, :, hidden : 2 * hidden], dx[t, :, 2 * hidden :] = dr, dh * (before - new) * z * (1 - z), dnew
+        du[t], du[t, :, 2 * hidden :] = dx[t], dnew * r
+        dh = dh * z + du[t] @ ut
+        if keep is not None:
+            dh = dh * keep[t]
+    g["u"] = np.concatenate([k[0] for k in kept]).T @ du.reshape(-1, 3 * hidden)
+    g["x"] = _sums(inputs.reshape(-1), dx.reshape(-1, 3 * hidden), len(w["x"]))
     return g, h, loss
 
 
-def learn(net: Net, streams: list[np.ndarray], lanes: int = 32, rate: float = 0.02) -> tuple[dict[str, np.ndarray], int]:
-    """Truncated backpropagation over documents (arrays of entries), a lane after another; the weights and the tokens seen."""
+def lanes_of(streams: list[np.ndarray], lanes: int) -> list[list[int]]:
+    """Documents dealt to lanes of like length, the longest first; lanes by length."""
+    heap = [(0, k) for k in range(min(lanes, len(streams)))]
+    own: list[list[int]] = [[] for _ in heap]
+    for i in sorted(range(len(streams)), key=lambda i: -len(streams[i])):
+        size, k = heapq.heappop(heap)
+        own[k].append(i)
+        heapq.heappush(heap, (size + len(streams[i]), k))
+    return sorted(own, key=lambda x: -sum(len(streams[i]) for i in x))
+
+
+def learn(net: Net, streams: list[np.ndarray], lanes: int = LANES, rate: float = 0.02, momentum: float = 0.8, memory: float = 0.98) -> tuple[dict[str, np.ndarray], int]:
+    """Truncated backpropagation over documents (arrays of entries) in lanes, one document after another in each; the weights and the tokens seen.
+
+    Steps go by running means of gradients and of their squares, rise over the first ten windows and fall to a tenth at the end.
+    """
     w = {k: v.copy() for k, v in net.weights.items()}
-    square = {k: np.full_like(v, 1e-8) for k, v in w.items()}
-    end = int(net.entry(np.array([END]))[0])
-    queue, seen = sorted(streams, key=len, reverse=True), 0
-    for k in range(0, len(queue), lanes):
-        own = queue[k : k + lanes]
-        longest = len(own[0])
-        target = np.zeros((longest, len(own)), dtype=np.int64)
-        real = np.zeros((longest, len(own)), dtype=bool)
-        for j, s in enumerate(own):
-            target[: len(s), j], real[: len(s), j] = s, True
-        inputs = np.concatenate([np.full((1, len(own)), end), target[:-1]])
-        h = np.zeros((len(own), HIDDEN), dtype=np.float32)
-        for t in range(0, longest, WINDOW):
-            live = max(1, int(real[t].sum()))
-            part = (slice(t, t + WINDOW), slice(0, live))
-            g, h, _ = gradients(w, inputs[part], target[part], real[part], h[:live])
-            n = int(real[part].sum())
-            seen += n
-            for name, d in g.items():
-                d = d / n
-                square[name] = 0.98 * square[name] + 0.02 * d * d
-                w[name] -= rate * d / (np.sqrt(square[name]) + 1e-4)
+    mean, square = {k: np.zeros_like(v) for k, v in w.items()}, {k: np.zeros_like(v) for k, v in w.items()}
+    end, total = int(net.entry(np.array([END]))[0]), sum(map(len, streams))
+    own = [i for i in lanes_of(streams, lanes) if i]
+    if not own:
+        return w, 0
+    sizes = [sum(len(streams[i]) for i in lane) for lane in own]
+    target = np.zeros((sizes[0], len(own)), dtype=np.int32)
+    fresh, real = np.zeros(target.shape, dtype=bool), np.zeros(target.shape, dtype=bool)
+    for j, lane in enumerate(own):
+        at = 0
+        for i in lane:
+            fresh[at, j] = True
+            target[at : at + len(streams[i]), j] = streams[i]
+            at += len(streams[i])
+        real[:at, j] = True
+    inputs = np.concatenate([np.full((1, len(own)), end, dtype=np.int32), target[:-1]])
+    inputs[fresh] = end
+    h, seen = np.zeros((len(own), w["u"].shape[0]), dtype=np.float32), 0
+    for step, t in enumerate(range(0, sizes[0], WINDOW), 1):
+        live = max(1, int(real[t].sum()))
+        part = (slice(t, t + WINDOW), slice(0, live))
+        g, h, _ = gradients(w, inputs[part], target[part], real[part], h[:live], fresh[part])
+        n = int(real[part].sum())
+        size = rate * min(1, step / 10) * (1 - 0.9 * seen / total)
+        seen += n
+        for name, d in g.items():
+            d /= n
+            mean[name] += (1 - momentum) * (d - mean[name])
+            square[name] += (1 - memory) * (d * d - square[name])
+            w[name] -= size / (1 - momentum**step) * mean[name] / (np.sqrt(square[name] / (1 - memory**step)) + 1e-5)
     return w, seen
 
 
@@ -294,6 +376,30 @@ def _mean(key: tuple, table: pa.Table) -> pa.Table:
     return pa.table({"slot": pa.array([key[0].as_py() // 32], pa.int32()), "weights": pa.array([_packed({k: (v / max(1, all_seen)).astype(np.float32) for k, v in total.items()}, all_seen)], pa.binary())})
 
 
+def _dealt(rows: DataFrame, key: str, n: int, *order: str) -> DataFrame:
+    """Rows by a key 0..n-1, each key's in one partition of its own (or, past ``PARTS``, one after another in as many keys each as the rest)."""
+    parts = min(n, PARTS)
+    return rows.repartitionById(parts, F.pmod(F.col(key), F.lit(parts)).cast("int")).sortWithinPartitions(key, *order)
+
+
+def _groups(batches: Iterator[pa.RecordBatch], key: str) -> Iterator[tuple[int, pa.Table]]:
+    """Runs of rows of one key, from batches sorted by it."""
+    now, held = None, []
+    for batch in batches:
+        keys = batch.column(key).to_numpy()
+        if not len(keys):
+            continue
+        cuts = [0, *(np.flatnonzero(keys[1:] != keys[:-1]) + 1).tolist(), len(keys)]
+        for a, b in zip(cuts[:-1], cuts[1:], strict=True):
+            if held and keys[a] != now:
+                yield int(now), pa.Table.from_batches(held)
+                held = []
+            now = keys[a]
+            held.append(batch.slice(a, b - a))
+    if held:
+        yield int(now), pa.Table.from_batches(held)
+
+
 def train(docs: DataFrame, net: Net, size: int, rounds: int = 2) -> Net:
     """Rounds of learning in parallel tasks, each document in one round, then the mean of their weights, by tokens seen."""
     tasks = max(1, -(-size // (rounds * LEARN_BYTES)))
@@ -301,14 +407,15 @@ def train(docs: DataFrame, net: Net, size: int, rounds: int = 2) -> Net:
         part = docs.where(~held_out(F.col("doc_id")) & (F.pmod(F.xxhash64(F.lit("learn"), "doc_id", "text"), F.lit(rounds)) == turn))
         own = part.withColumn("slot", F.pmod(F.xxhash64(F.lit("task"), "doc_id", "text"), F.lit(tasks)).cast("int"))
 
-        def task(key: tuple, table: pa.Table) -> pa.Table:
-            h, at = tokens(table.sort_by("doc_id").column("text").to_pylist())
-            e = net.entry(h)
-            w, seen = learn(net, [e[a:b] for a, b in zip(at[:-1], at[1:], strict=True)])
-            return pa.table({"slot": pa.array([key[0].as_py() // 32], pa.int32()), "weights": pa.array([_packed(w, seen)], pa.binary())})
+        def task(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            for slot, table in _groups(batches, "slot"):
+                h, at = tokens(table.sort_by("doc_id").column("text").to_pylist())
+                e = net.entry(h)
+                w, seen = learn(net, [e[a:b] for a, b in zip(at[:-1], at[1:], strict=True)])
+                yield pa.RecordBatch.from_arrays([pa.array([slot // 32], pa.int32()), pa.array([_packed(w, seen)], pa.binary())], names=["slot", "weights"])
 
         # Serialised when the plan is made, so each round keeps the network it started from.
-        found, left = own.groupBy("slot").applyInArrow(task, "slot int, weights binary"), -(-tasks // 32)
+        found, left = _dealt(own, "slot", tasks).mapInArrow(task, "slot int, weights binary"), -(-tasks // 32)
         while True:
             found = found.groupBy("slot").applyInArrow(_mean, "slot int, weights binary")
             if left == 1:
@@ -328,7 +435,7 @@ def score_entries(net: Net, entries: np.ndarray, at: np.ndarray) -> np.ndarray:
     order = np.argsort(-sizes, kind="stable")
     starts, sizes = at[:-1][order], sizes[order]
     live_at = len(sizes) - np.searchsorted(sizes[::-1], np.arange(sizes.max(initial=0)), side="right")
-    h = np.zeros((len(order), HIDDEN), dtype=np.float32)
+    h = np.zeros((len(order), net.weights["u"].shape[0]), dtype=np.float32)
     before = np.full(len(order), int(net.entry(np.array([END]))[0]))
     states, places, held = [], [], 0
 
@@ -353,23 +460,26 @@ def score_entries(net: Net, entries: np.ndarray, at: np.ndarray) -> np.ndarray:
 # -- scoring -----------------------------------------------------------------------------------------------------
 
 
-def score_documents(docs: DataFrame, rounds: int = 2) -> DataFrame:
+def score_documents(docs: DataFrame, rounds: int = 2, vocabulary: int = VOCAB, width: int = CLASS, hidden: int = HIDDEN) -> DataFrame:
     """doc_id, held_out, n_tokens, n_known, train_tokens, base_score and score of every row."""
     own = texts_of(docs)
     size = own.agg(F.sum(F.octet_length("text"))).first()[0] or 0
-    chunks = max(8, -(-size // CHUNK_BYTES))
-    buckets = max(4, chunks // 4)
+    chunks, buckets = max(8, -(-size // CHUNK_BYTES)), max(4, -(-size // BUCKET_BYTES))
     counts = materialize(corpus_counts(own, buckets), "counts")
     n, v = (x or 0 for x in counts.agg(F.sum("n"), F.sum("v")).first())
-    net = train(own, start_net(*most_frequent(counts, VOCAB - 1), n, v), size, rounds)
+    net = train(own, start_net(*most_frequent(counts, vocabulary - 1), n, v, hidden, width), size, rounds)
 
     chunked = own.withColumn("chunk", F.pmod(F.xxhash64(F.lit("chunk"), "doc_id", "text"), F.lit(chunks)).cast("int"))
-    chunked = chunked.withColumn("held_out", held_out(F.col("doc_id"))).repartition(chunks, "chunk")
-
-    def ask(key: tuple, table: pa.Table) -> pa.Table:
-        h = np.unique(tokens(table.column("text").to_pylist())[0])
-        cut = _split(h, buckets)
-        return pa.table({"chunk": pa.array([key[0].as_py()] * len(cut), pa.int32()), "bucket": pa.array([b for b, _ in cut], pa.int32()), "hashes": pa.array([h[s].tobytes() for _, s in cut], pa.binary())})
+    chunked = chunked.withColumn("held_out", held_out(F.col("doc_id")))
+
+    def ask(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for chunk, table in _groups(batches, "chunk"):
+            h = np.unique(tokens(table.column("text").to_pylist())[0])
+            cut = _split(h, buckets)
+            yield pa.RecordBatch.from_arrays(
+                [pa.array([chunk] * len(cut), pa.int32()), pa.array([b for b, _ in cut], pa.int32()), pa.array([h[s].tobytes() for _, s in cut], pa.binary())],
+                names=["chunk", "bucket", "hashes"],
+            )
 
     def answer(key: tuple, asked: pa.Table, known: pa.Table) -> pa.Table:
         k, c = np.empty(0, np.uint64), np.empty(0, np.int64)
@@ -382,35 +492,39 @@ def score_documents(docs: DataFrame, rounds: int = 2) -> DataFrame:
             said.append((np.where(k[at] == h, c[at], 0) if len(k) else np.zeros(len(h), np.int64)).tobytes())
         return pa.table({"chunk": asked.column("chunk"), "bucket": asked.column("bucket"), "counts": pa.array(said, pa.binary())})
 
-    asked = chunked.groupBy("chunk").applyInArrow(ask, "chunk int, bucket int, hashes binary")
+    asked = _dealt(chunked.select("chunk", "text"), "chunk", chunks).mapInArrow(ask, "chunk int, bucket int, hashes binary")
     known = counts.select("bucket", "hashes", "counts")
     answers = asked.groupBy("bucket").cogroup(known.groupBy("bucket")).applyInArrow(answer, "chunk int, bucket int, counts binary")
 
-    def rate(key: tuple, table: pa.Table, said: pa.Table) -> pa.Table:
+    def rate(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for _, rows in _groups(batches, "chunk"):
+            is_text = rows.column("kind").to_numpy() == 1
+            table, said = rows.filter(pa.array(is_text)), rows.filter(pa.array(~is_text)).sort_by("bucket")
+            if table.num_rows:
+                yield rated(table, said)
+
+    def rated(table: pa.Table, said: pa.Table) -> pa.RecordBatch:
         h, at = tokens(table.column("text").to_pylist())
         distinct, inverse = np.unique(h, return_inverse=True)
-        said = said.sort_by("bucket")
         c = np.concatenate([np.frombuffer(x, np.int64) for x in said.column("counts").to_pylist()] or [np.zeros(len(distinct), np.int64)])
         word_base = np.log10((c + 1) / (n + v + 1))
         rare_n, rare_v = net.rare
         word_rare = np.log10((c + 1) / (rare_n + rare_v + 1))
-        entry = net.entry(distinct)
-        e = entry[inverse]
+        e = net.entry(distinct)[inverse]
         lp = score_entries(net, e, at) / np.log(10) + np.where(e == 0, word_rare[inverse], 0)
-        add = lambda x: np.add.reduceat(x, at[:-1]) if len(x) else np.zeros(0)
-        size = table.num_rows
-        return pa.table(
-            {
-                "doc_id": table.column("doc_id"), "held_out": table.column("held_out"), "n_tokens": pa.array(np.diff(at)), "n_known": pa.array(add((c > 0).astype(np.int64)[inverse]), pa.int64()),
-                "train_tokens": pa.array(np.full(size, n, dtype=np.int64)), "base_score": pa.array(add(word_base[inverse])), "score": pa.array(add(lp)),
-            }
-        )
-
-    return (
-        chunked.groupBy("chunk")
-        .cogroup(answers.groupBy("chunk"))
-        .applyInArrow(rate, "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double")
-    )
+        add = lambda x: np.add.reduceat(x, at[:-1])
+        values = {
+            "doc_id": table.column("doc_id").combine_chunks(), "held_out": table.column("held_out").combine_chunks(), "n_tokens": pa.array(np.diff(at)),
+            "n_known": pa.array(add((c > 0).astype(np.int64)[inverse]), pa.int64()), "train_tokens": pa.array(np.full(table.num_rows, n, dtype=np.int64)),
+            "base_score": pa.array(add(word_base[inverse])), "score": pa.array(add(lp)),
+        }
+        return pa.RecordBatch.from_arrays(list(values.values()), names=list(values))
+
+    nothing = lambda name, kind: F.lit(None).cast(kind).alias(name)
+    texts = chunked.select("chunk", F.lit(1).alias("kind"), "doc_id", "held_out", "text", nothing("bucket", "int"), nothing("counts", "binary"))
+    said = answers.select("chunk", F.lit(0).alias("kind"), nothing("doc_id", "long"), nothing("held_out", "boolean"), nothing("text", "string"), "bucket", "counts")
+    schema = "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double"
+    return _dealt(texts.unionByName(said), "chunk", chunks, "kind").mapInArrow(rate, schema)
 
 
 def is_held_out(doc_id: int) -> bool:
