@@ -16,52 +16,60 @@ from pyspark.sql import functions as F
 
 from .common import word_key
 
-SALTS = 16
 STRIPPED = " \t\n\x0b\x0c\r"
+#: A line is hot if more than one document in HOT holds it: there are at most HOT times as many hot lines as a document has long lines on average.
+HOT = 200
 
 
 def _lines(text: Column) -> Column:
     return F.split(F.coalesce(text, F.lit("")), "\n", -1)
 
 
+def _prefix(columns: list[str]) -> str:
+    """What no column's name begins with."""
+    prefix = "_"
+    while any(c.lower().startswith(prefix) for c in columns):
+        prefix += "_"
+    return prefix
+
+
 def line_dedup(
     docs: DataFrame, min_chars: int = 40, min_docs: int = 5, id_col: str = "doc_id", text_col: str = "text"
 ) -> DataFrame:
     """All columns of ``docs``, its text deduplicated, with ``n_lines`` (before) and ``n_dropped`` added.
 
-    Columns of ``docs`` named like the added ones are replaced.
+    Columns of ``docs`` named like the added ones are replaced; inner columns have names that none of ``docs`` can have.
     """
-    base = docs.select(F.col(id_col).cast("long").alias("_id"), F.col(text_col).alias("_text"))
-    exploded = base.where(F.col("_id").isNotNull()).select("_id", F.posexplode(_lines(F.col("_text"))).alias("_pos", "_line"))
-    trimmed = exploded.select("_id", "_pos", F.btrim("_line", F.lit(STRIPPED)).alias("_line"))
-    long_ones = trimmed.where(F.char_length("_line") >= min_chars).select("_id", "_pos", word_key(F.col("_line")).alias("_key"))
-    hashed = long_ones.select("_id", "_pos", F.xxhash64(F.lit(17), "_key").alias("_h"), F.xxhash64(F.lit(91), "_key").alias("_g"))
+    kept_columns = [c for c in docs.columns if c.lower() not in ("n_lines", "n_dropped")]
+    x = _prefix(docs.columns)
+    key, at, line, h, g, salt, keeper, n, gone = (x + c for c in ("id", "pos", "line", "h", "g", "salt", "keeper", "n", "gone"))
+    base = docs.select(F.col(id_col).cast("long").alias(key), F.col(text_col).alias(line))
+    exploded = base.where(F.col(key).isNotNull()).select(key, F.posexplode(_lines(F.col(line))).alias(at, line))
+    trimmed = exploded.select(key, at, F.btrim(line, F.lit(STRIPPED)).alias(line))
+    long_ones = trimmed.where(F.char_length(line) >= min_chars).select(key, at, word_key(F.col(line)).alias(line))
+    hashed = long_ones.select(key, at, F.xxhash64(F.lit(17), line).alias(h), F.xxhash64(F.lit(91), line).alias(g))
     # Two steps: the first is keyed by document too, so that a line of every document is no hot key.
-    repeated = (
-        hashed.groupBy("_h", "_g")
-        .agg(F.count_distinct("_id").alias("_n"), F.max("_id").alias("_keeper"))
-        .where(F.col("_n") >= min_docs)
-        .select("_h", "_g", "_keeper")
-    )
-    # A hot line would be one large key here, so documents are salted and the few repeated lines stand under every salt.
-    salted = hashed.withColumn("_salt", F.pmod(F.xxhash64("_id"), F.lit(SALTS)).cast("int"))
-    every = repeated.withColumn("_salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
-    dropped = (
-        salted.join(every.hint("merge"), ["_h", "_g", "_salt"])
-        .where(F.col("_id") < F.col("_keeper"))
-        .groupBy("_id")
-        .agg(F.collect_list("_pos").alias("_gone"))
-    )
-    joined = docs.drop("n_lines", "n_dropped").join(dropped.hint("shuffle_hash"), docs[id_col].cast("long") == dropped["_id"], "left")
+    repeated = hashed.groupBy(h, g).agg(F.count_distinct(key).alias(n), F.max(key).alias(keeper)).where(F.col(n) >= min_docs)
+    # A hot line would be one large key here, so its documents are salted. Hot lines are few (see HOT) and broadcast; the salts grow with the documents.
+    documents = docs.count()
+    salts = min(4096, max(16, documents // 1_000_000))
+    is_hot = F.col(n) > max(1, documents // HOT)
+    hot = repeated.where(is_hot).select(F.col(h).alias(h + "0"), F.col(g).alias(g + "0"))
+    marked = hashed.join(F.broadcast(hot), (F.col(h) == F.col(h + "0")) & (F.col(g) == F.col(g + "0")), "left")
+    own_salt = F.when(F.col(h + "0").isNull(), F.lit(0)).otherwise(F.pmod(F.xxhash64(key), F.lit(salts)).cast("int"))
+    salted = marked.select(key, at, h, g, own_salt.alias(salt))
+    spread = F.when(is_hot, F.sequence(F.lit(0), F.lit(salts - 1))).otherwise(F.array(F.lit(0)))
+    every = repeated.select(h, g, keeper, F.explode(spread).alias(salt))
+    dropped = salted.join(every.hint("merge"), [h, g, salt]).where(F.col(key) < F.col(keeper)).groupBy(key).agg(F.collect_list(at).alias(gone))
+    joined = docs.drop("n_lines", "n_dropped").join(dropped.hint("shuffle_hash"), docs[id_col].cast("long") == dropped[key], "left")
     lines = _lines(F.col(text_col))
-    left = F.array_except(F.sequence(F.lit(0), F.size(lines) - 1), F.col("_gone"))
+    left = F.array_except(F.sequence(F.lit(0), F.size(lines) - 1), F.col(gone))
     kept = F.array_join(F.transform(left, lambda i: F.get(lines, i)), "\n")
-    return (
-        joined.withColumn("n_lines", F.size(lines).cast("long"))
-        .withColumn("n_dropped", F.coalesce(F.size("_gone"), F.lit(0)).cast("long"))
-        .withColumn(text_col, F.when(F.col("_gone").isNull(), F.col(text_col)).otherwise(kept))
-        .drop("_id", "_gone")
-    )
+    new_text = F.when(F.col(gone).isNull(), F.col(text_col)).otherwise(kept).alias(text_col)
+    return joined.select(
+        *(new_text if c == text_col else F.col(f"`{c}`") for c in kept_columns),
+        F.size(lines).cast("long").alias("n_lines"), F.coalesce(F.size(gone), F.lit(0)).cast("long").alias("n_dropped"),
+    )
 
 
 def line_digest(docs: DataFrame, min_chars: int = 40, min_docs: int = 5) -> DataFrame:
