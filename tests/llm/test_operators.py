@@ -94,6 +94,15 @@ def test_line_dedup(odd, given, empty):
     assert whole.where("doc_id = 1").first()["text"] is None
 
 
+def test_line_dedup_keeps_columns_of_any_name(spark):
+    line = "a line that is long enough to be looked at, that is forty characters"
+    rows = [(k, f"own {k}\n{line}", 1, "g", 2, 3.0, 4) for k in range(8)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, _id int, _gone string, __h int, `a.b` double, N_Lines int")
+    out = line_dedup.line_dedup(df)
+    assert out.columns == ["doc_id", "text", "_id", "_gone", "__h", "a.b", "n_lines", "n_dropped"]
+    assert {tuple(r) for r in out.collect()} == {(k, f"own {k}\n{line}" if k == 7 else f"own {k}", 1, "g", 2, 3.0, 2, int(k < 7)) for k in range(8)}
+
+
 def test_line_dedup_is_native(odd):
     plan = line_dedup.line_digest(odd)._jdf.queryExecution().executedPlan().toString()
     assert "Python" not in plan and "Arrow" not in plan
@@ -232,7 +241,7 @@ def brute_sets(rows):
     return out
 
 
-def brute_components(rows):
+def brute_components(rows, percent=85):
     sets = brute_sets([r for r in rows if r[0] is not None])
     ids = sorted(sets)
     up = {i: i for i in ids}
@@ -245,7 +254,7 @@ def brute_components(rows):
     for k, a in enumerate(ids):
         for b in ids[k + 1 :]:
             x, y = sets[a], sets[b]
-            if x and y and 100 * len(x & y) >= 85 * len(x | y):
+            if x and y and 100 * len(x & y) >= percent * len(x | y):
                 p, q = sorted((root(a), root(b)))
                 up[q] = p
     return {i: (len(sets[i]), root(i)) for i in ids}
@@ -554,7 +563,8 @@ def test_pipeline_matches_brute_force(spark, sf_dir):
             want = {i: sha for i, _, _, sha in brute_lines(list(before.items()))}
             assert {i: hashlib.sha256(t.encode()).hexdigest() for i, t in after.items()} == want
         if name == "near_dup":
-            assert set(after) == {i for i, (_, c) in brute_components(list(before.items())).items() if i == c}
+            # A stage on word shingles links from a similarity of 0.8.
+            assert set(after) == {i for i, (_, c) in brute_components(list(before.items()), 80).items() if i == c}
         if name == "pii":
             assert after == {i: pii.redact(t, pii.find_spans(t)) for i, t in before.items()}
         docs = spark.createDataFrame(out.collect(), out.schema)

@@ -7,8 +7,9 @@ threshold is confirmed on the full sets.
 
 No bucket is expanded into all its pairs. First each member meets the smallest class of its bucket; confirmed links
 give components. Then, only in buckets that still hold several components, the members outside the largest one are compared
-with the rest, by blocks of bounded size: packed signatures rule pairs out, full sets decide within the block, and one link for
-each member and other component leaves it. A link inside a component changes nothing and is not asked for.
+with the rest, by blocks of bounded size. Packed signatures go through the blocks first, and only members of some pair that they don't rule out
+come back to their blocks with their texts; there full sets decide, and one link for each member and other component leaves the block. A
+link inside a component changes nothing and is not asked for.
 
 Defined cases: no words or null text: an empty set, linked with nothing. One to four words: the whole sequence
 is the one shingle. Rows of one doc_id count as one document; if their texts differ, the least one is
@@ -19,7 +20,7 @@ An empty table gives an empty result.
 from __future__ import annotations
 
 import functools
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -35,6 +36,8 @@ BANDS = MINIMA // ROWS
 CHUNK = 1 << 20
 #: Members of a bucket compared in one block.
 BLOCK = 512
+#: A class of more than one row in HOT is broadcast when rows meet their class: there are fewer than HOT of these.
+HOT = 1000
 
 _rng = np.random.Generator(np.random.PCG64(7))
 _A = (_rng.integers(0, 1 << 32, MINIMA, dtype=np.uint32) | np.uint32(1))[:, None]
@@ -214,7 +217,7 @@ def near_duplicates(docs: DataFrame, percent: int = 85) -> DataFrame:
     base = texts_of(docs)
     signed = materialize(base.mapInArrow(signatures, "doc_id long, n_shingles long, digest binary, packed binary, bands array<long>"), "signatures")
     usable = signed.where(F.col("doc_id").isNotNull() & (F.col("n_shingles") > 0))
-    classes = usable.groupBy("digest").agg(F.min("doc_id").alias("rep"), F.first("packed").alias("packed"), F.first("bands").alias("bands"))
+    classes = usable.groupBy("digest").agg(F.min("doc_id").alias("rep"), F.first("packed").alias("packed"), F.first("bands").alias("bands"), F.count(F.lit(1)).alias("rows"))
     classes = materialize(classes, "classes")
     slots = classes.select("rep", F.explode("bands").alias("key"))
     multi = slots.groupBy("key").agg(F.count(F.lit(1)).alias("n"), F.min("rep").alias("least")).where("n > 1")
@@ -249,7 +252,7 @@ def near_duplicates(docs: DataFrame, percent: int = 85) -> DataFrame:
         .where("kinds > 1")
         .select("key", F.col("top.component").alias("main"), F.ceil(F.col("top.n") / BLOCK).cast("int").alias("mains"), F.ceil((F.col("total") - F.col("top.n")) / BLOCK).cast("int").alias("others"))
     )
-    rest = held.join(opened.hint("merge"), "key").join(classes.select("rep", "packed", "bands").hint("merge"), "rep").join(texts.hint("merge"), "rep")
+    rest = held.join(opened.hint("merge"), "key").join(classes.select("rep", "packed", "bands").hint("merge"), "rep")
     rest = rest.withColumn("outside", F.col("component") != F.col("main")).withColumn("h", F.xxhash64("rep"))
     # A member outside meets every block; a member of the main component meets the blocks of those outside.
     i = F.when(F.col("outside"), F.pmod("h", "others")).cast("int")
@@ -261,17 +264,28 @@ def near_duplicates(docs: DataFrame, percent: int = 85) -> DataFrame:
             F.transform(F.sequence(F.lit(0), F.col("others") - 1), lambda j: F.struct(j.alias("i"), (-1 - i).alias("j"), F.lit(False).alias("query"))),
         ),
     ).otherwise(F.transform(F.sequence(F.lit(0), F.col("others") - 1), lambda j: F.struct(j.alias("i"), F.pmod("h", "mains").cast("int").alias("j"), F.lit(False).alias("query"))))
-    columns = ["rep", "component", "packed", "bands", "text"]
+    columns = ["rep", "component", "packed", "bands"]
     dealt = rest.select("key", *columns, F.explode(to).alias("to")).select("key", "to.i", "to.j", "to.query", *columns)
-    work = functools.partial(_blocks, bound, percent)
-    more = dealt.repartition("key", "i", "j").sortWithinPartitions("key", "i", "j").mapInArrow(work, "a long, b long")
+    by_block = lambda df: df.repartition("key", "i", "j").sortWithinPartitions("key", "i", "j")
+    schema = "key long, i int, j int, query boolean, rep long, component long, packed binary, bands array<long>"
+    likely_ones = materialize(by_block(dealt).mapInArrow(functools.partial(_blocks, functools.partial(_survivors, bound)), schema), "survivors")
+    with_texts = likely_ones.join(texts.hint("merge"), "rep").select("key", "i", "j", "query", *columns, "text")
+    more = by_block(with_texts).mapInArrow(functools.partial(_blocks, functools.partial(_linked, bound, percent)), "a long, b long")
     label = components(links.unionByName(more))
 
-    of_digest = classes.select("digest", "rep").join(label.withColumnRenamed("id", "rep"), "rep", "left").select("digest", F.coalesce("component", "rep").alias("component"))
-    mine = signed.select("doc_id", "n_shingles", "digest").join(of_digest.hint("merge"), "digest", "left")
+    of_class = classes.select("digest", "rep", "rows").join(label.withColumnRenamed("id", "rep"), "rep", "left")
+    of_class = of_class.select(F.col("digest").alias("own"), F.coalesce("component", "rep").alias("component"), "rows")
+    mine = signed.select("doc_id", "n_shingles", "digest")
+    # Rows without a class keep to themselves; rows of large classes meet them by broadcast, so that no class is a hot key.
+    large = F.col("rows") > max(1, signed.count() // HOT)
+    hot = mine.join(F.broadcast(of_class.where(large).select("own", F.col("component").alias("of_hot"))), F.col("digest") == F.col("own"), "left").drop("own")
+    settled = hot.where(F.col("of_hot").isNotNull() | F.col("digest").isNull()).select("doc_id", "n_shingles", F.col("of_hot").alias("component"))
+    others = hot.where(F.col("of_hot").isNull() & F.col("digest").isNotNull()).drop("of_hot")
+    met = others.join(of_class.where(~large).hint("merge"), F.col("digest") == F.col("own"), "left").select("doc_id", "n_shingles", "component")
     # Rows of one doc_id are one document: it is reached by whatever one of them reaches.
     component = F.when(F.col("component").isNull(), F.col("doc_id")).otherwise(F.least("component", "doc_id")).alias("component_id")
-    return mine.select("doc_id", "n_shingles", component).withColumn("kept", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(True)))
+    every = settled.unionByName(met).select("doc_id", "n_shingles", component)
+    return every.withColumn("kept", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(True)))
 
 
 def shared_counts(left: list[np.ndarray], right: list[np.ndarray], width: int = 4096) -> np.ndarray:
@@ -290,13 +304,16 @@ def shared_counts(left: list[np.ndarray], right: list[np.ndarray], width: int =
     return out.astype(np.int64)
 
 
-def _linked(batches: list[pa.RecordBatch], bound: float, percent: int) -> pa.RecordBatch | None:
-    """One confirmed link, if there is any, for each query and each other component of a block."""
+def _block(batches: list[pa.RecordBatch]) -> pa.RecordBatch | None:
+    """A block as one batch, unless it has queries only or none."""
     t = pa.Table.from_batches(batches)
     query = t.column("query").to_numpy()
-    if query.all() or not query.any():
-        return None
-    t = t.combine_chunks().to_batches()[0]
+    return None if query.all() or not query.any() else t.combine_chunks().to_batches()[0]
+
+
+def _pairs(t: pa.RecordBatch, bound: float) -> tuple[np.ndarray, np.ndarray]:
+    """Queries of a block and what each may be linked with: of another component, by signature, and met here first."""
+    query = t.column("query").to_numpy(zero_copy_only=False)
     key, j = t.column("key")[0].as_py(), t.column("j")[0].as_py()
     sigs, rep, comp = _words_of(t, "packed"), t.column("rep").to_numpy(), t.column("component").to_numpy()
     bands = t.column("bands").flatten().to_numpy().reshape(len(rep), BANDS)
@@ -308,7 +325,25 @@ def _linked(batches: list[pa.RecordBatch], bound: float, percent: int) -> pa.Rec
         # A pair is looked at in the first bucket that it shares.
         near = near[bands[k][(bands[near] == bands[k]).argmax(axis=1)] == key]
         asks.append(np.full(len(near), k)), meets.append(near)
-    asks, meets = np.concatenate(asks), np.concatenate(meets)
+    return np.concatenate(asks), np.concatenate(meets)
+
+
+def _survivors(bound: float, batches: list[pa.RecordBatch]) -> pa.RecordBatch | None:
+    """The rows of a block that are in some pair."""
+    t = _block(batches)
+    if t is None:
+        return None
+    asks, meets = _pairs(t, bound)
+    return t.take(pa.array(np.union1d(asks, meets))) if len(asks) else None
+
+
+def _linked(bound: float, percent: int, batches: list[pa.RecordBatch]) -> pa.RecordBatch | None:
+    """One confirmed link, if there is any, for each query and each other component of a block."""
+    t = _block(batches)
+    if t is None:
+        return None
+    asks, meets = _pairs(t, bound)
+    rep, comp = t.column("rep").to_numpy(), t.column("component").to_numpy()
     if not len(asks):
         return None
     left, lk = np.unique(asks, return_inverse=True)
@@ -327,8 +362,8 @@ def _linked(batches: list[pa.RecordBatch], bound: float, percent: int) -> pa.Rec
     return pa.RecordBatch.from_arrays([pa.array(rep[asks[once]] if len(asks) else [], pa.int64()), pa.array(rep[meets[once]] if len(asks) else [], pa.int64())], names=["a", "b"])
 
 
-def _blocks(bound: float, percent: int, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Rows sorted by block; confirmed links between a query and another row of the block, in different components."""
+def _blocks(work: Callable, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """What ``work`` makes of each block, from rows sorted by block."""
     held: list[pa.RecordBatch] = []
     now = None
 
@@ -340,12 +375,12 @@ def _blocks(bound: float, percent: int, batches: Iterator[pa.RecordBatch]) -> It
         for a, b in zip(cuts[:-1], cuts[1:], strict=True):
             key = tuple(keys[a])
             if key != now and held:
-                if (found := _linked(held, bound, percent)) is not None:
+                if (found := work(held)) is not None:
                     yield found
                 held = []
             now = key
             held.append(batch.slice(a, b - a))
-    if held and (found := _linked(held, bound, percent)) is not None:
+    if held and (found := work(held)) is not None:
         yield found
 
 
