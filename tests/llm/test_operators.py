@@ -497,8 +497,7 @@ def test_score_is_the_network_s(spark, given):
     docs = recurrent_lm.texts_of(given)
     counts = recurrent_lm.corpus_counts(docs, 4)
     n, v = counts.agg(F.sum("n"), F.sum("v")).first()
-    size = docs.agg(F.sum(F.octet_length("text"))).first()[0]
-    net = recurrent_lm.train(docs, recurrent_lm.start_net(*recurrent_lm.most_frequent(counts, 99), n, v, 8, 16), size, 1)
+    net = recurrent_lm.train(docs, recurrent_lm.start_net(*recurrent_lm.most_frequent(counts, 99), n, v, 8, 16), 1)
     known = {}
     for r in counts.collect():
         known |= dict(zip(np.frombuffer(r["hashes"], np.uint64).tolist(), np.frombuffer(r["counts"], np.int64).tolist(), strict=True))
@@ -534,7 +533,7 @@ def test_every_training_document_is_learned_once(spark, odd, given):
         counts = recurrent_lm.corpus_counts(docs, 4)
         n, v = counts.agg(F.sum("n"), F.sum("v")).first()
         start = recurrent_lm.start_net(*recurrent_lm.most_frequent(counts, 63), n, v)
-        assert recurrent_lm.train(docs, start, 3 << 20).learned == n
+        assert recurrent_lm.train(docs, start).learned == n
 
 
 # -- registry and pipeline

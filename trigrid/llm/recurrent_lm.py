@@ -221,9 +221,11 @@ def cell(w: dict[str, np.ndarray], entry: np.ndarray, h: np.ndarray, gx: np.ndar
     return new + z * (h - new), (h, r, z, new, far)
 
 
-def _log_softmax(x: np.ndarray) -> np.ndarray:
-    x = x - x.max(axis=1, keepdims=True)
-    return x - np.log(np.exp(x).sum(axis=1, keepdims=True))
+def _softmax(x: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Unnormalised probabilities of logits and their sums. Logits over 60 count as 60, so no exponential passes its type's range."""
+    np.minimum(x, 60, out=x)
+    z = np.exp(x)
+    return z, z @ np.ones(x.shape[1], dtype=x.dtype)
 
 
 def _runs(group: np.ndarray) -> list[tuple[int, np.ndarray]]:
@@ -237,9 +239,13 @@ def log_probs(w: dict[str, np.ndarray], states: np.ndarray, target: np.ndarray)
     """Natural log probability of each target entry: its class, then the entry in its class."""
     width = w["wb"].shape[1]
     group, inside = target // width, target % width
-    out = _log_softmax(states @ w["c"] + w["cb"])[np.arange(len(target)), group]
+    x = states @ w["c"] + w["cb"]
+    _, total = _softmax(x)
+    out = x[np.arange(len(target)), group] - np.log(total)
     for g, own in _runs(group):
-        out[own] += _log_softmax(states[own] @ w["w"][g] + w["wb"][g])[np.arange(len(own)), inside[own]]
+        x = states[own] @ w["w"][g] + w["wb"][g]
+        _, total = _softmax(x)
+        out[own] += x[np.arange(len(own)), inside[own]] - np.log(total)
     return out
 
 
@@ -270,17 +276,19 @@ def gradients(w: dict[str, np.ndarray], inputs: np.ndarray, targets: np.ndarray,
     own, target = flat[live], target[live]
     group, inside = target // width, target % width
     rows = np.arange(len(live))
-    lp = _log_softmax(own @ w["c"] + w["cb"])
-    loss = -float(lp[rows, group].sum())
-    d = np.exp(lp)
+    x = own @ w["c"] + w["cb"]
+    d, total = _softmax(x)
+    loss = float((np.log(total) - x[rows, group]).sum())
+    d /= total[:, None]
     d[rows, group] -= 1
     g = {"w": np.zeros_like(w["w"]), "wb": np.zeros_like(w["wb"]), "c": own.T @ d, "cb": d.sum(0)}
     back = d @ w["c"].T
     for k, at in _runs(group):
-        lp = _log_softmax(own[at] @ w["w"][k] + w["wb"][k])
+        x = own[at] @ w["w"][k] + w["wb"][k]
         some = np.arange(len(at))
-        loss -= float(lp[some, inside[at]].sum())
-        d = np.exp(lp)
+        d, total = _softmax(x)
+        loss += float((np.log(total) - x[some, inside[at]]).sum())
+        d /= total[:, None]
         d[some, inside[at]] -= 1
         g["w"][k], g["wb"][k] = own[at].T @ d, d.sum(0)
         back[at] += d @ w["w"][k].T
@@ -290,17 +298,22 @@ def gradients(w: dict[str, np.ndarray], inputs: np.ndarray, targets: np.ndarray,
     dh = np.zeros((lanes, hidden), dtype=flat.dtype)
     dx, du = np.empty((steps, lanes, 3 * hidden), dtype=flat.dtype), np.empty((steps, lanes, 3 * hidden), dtype=flat.dtype)
     ut = w["u"].T.copy()
+    # What doesn't depend on the gradient from the right is made for all steps at once.
+    before, r, z, new, far = (np.stack([k[c] for k in kept]) for c in range(5))
+    of_new, of_z, of_r = (1 - z) * (1 - new * new), (before - new) * z * (1 - z), far * r * (1 - r)
     for t in range(steps - 1, -1, -1):
-        before, r, z, new, far = kept[t]
         dh = dh + ds[t]
-        dnew = dh * (1 - z) * (1 - new * new)
-        dr = dnew * far * r * (1 - r)
-        dx[t, :, :hidden], dx[t, :, hidden : 2 * hidden], dx[t, :, 2 * hidden :] = dr, dh * (before - new) * z * (1 - z), dnew
-        du[t], du[t, :, 2 * hidden :] = dx[t], dnew * r
-        dh = dh * z + du[t] @ ut
+        dnew = dh * of_new[t]
+        now = du[t]
+        np.multiply(dnew, of_r[t], out=now[:, :hidden])
+        np.multiply(dh, of_z[t], out=now[:, hidden : 2 * hidden])
+        np.multiply(dnew, r[t], out=now[:, 2 * hidden :])
+        dx[t, :, 2 * hidden :] = dnew
+        dh = dh * z[t] + now @ ut
         if keep is not None:
             dh = dh * keep[t]
-    g["u"] = np.concatenate([k[0] for k in kept]).T @ du.reshape(-1, 3 * hidden)
+    dx[:, :, : 2 * hidden] = du[:, :, : 2 * hidden]
+    g["u"] = before.reshape(-1, hidden).T @ du.reshape(-1, 3 * hidden)
     g["x"] = _sums(inputs.reshape(-1), dx.reshape(-1, 3 * hidden), len(w["x"]))
     return g, h, loss
 
@@ -400,12 +413,27 @@ def _groups(batches: Iterator[pa.RecordBatch], key: str) -> Iterator[tuple[int,
         yield int(now), pa.Table.from_batches(held)
 
 
-def train(docs: DataFrame, net: Net, size: int, rounds: int = 2) -> Net:
+def by_size(docs: DataFrame, salt: str, each: int) -> tuple[DataFrame, int]:
+    """Rows with a ``chunk``: by hash among chunks of ``each`` bytes of texts of like length (of one, four, sixteen... times 8192 bytes at most), as
+    documents that are scored or learned in step should end together; and the number of chunks."""
+    length = F.coalesce(F.octet_length("text"), F.lit(0))
+    kind = F.when(length <= 8192, F.lit(0)).otherwise(F.least(F.lit(8), F.ceil(F.log2(length / 8192) / 2).cast("int")))
+    sizes = {r["kind"]: r["n"] for r in docs.groupBy(kind.alias("kind")).agg(F.sum(length).alias("n")).collect()}  # nine rows
+    base, counts, total = [], [], 0
+    for k in range(9):
+        base.append(total), counts.append(max(1, -(-sizes.get(k, 0) // each)))
+        total += counts[-1] if k in sizes else 0
+    pick = lambda values: F.get(F.array(*(F.lit(v) for v in values)), kind)
+    chunk = pick(base) + F.pmod(F.xxhash64(F.lit(salt), "doc_id", "text"), pick(counts)).cast("int")
+    return docs.withColumn("chunk", chunk.cast("int")), max(1, total)
+
+
+def train(docs: DataFrame, net: Net, rounds: int = 2) -> Net:
     """Rounds of learning in parallel tasks, each document in one round, then the mean of their weights, by tokens seen."""
-    tasks = max(1, -(-size // (rounds * LEARN_BYTES)))
+    turns = docs.where(~held_out(F.col("doc_id"))).withColumn("turn", F.pmod(F.xxhash64(F.lit("learn"), "doc_id", "text"), F.lit(rounds)))
+    dealt, tasks = by_size(turns, "task", rounds * LEARN_BYTES)
     for turn in range(rounds):
-        part = docs.where(~held_out(F.col("doc_id")) & (F.pmod(F.xxhash64(F.lit("learn"), "doc_id", "text"), F.lit(rounds)) == turn))
-        own = part.withColumn("slot", F.pmod(F.xxhash64(F.lit("task"), "doc_id", "text"), F.lit(tasks)).cast("int"))
+        own = dealt.where(F.col("turn") == turn).select("doc_id", "text", F.col("chunk").alias("slot"))
 
         def task(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             for slot, table in _groups(batches, "slot"):
@@ -463,14 +491,11 @@ def score_entries(net: Net, entries: np.ndarray, at: np.ndarray) -> np.ndarray:
 def score_documents(docs: DataFrame, rounds: int = 2, vocabulary: int = VOCAB, width: int = CLASS, hidden: int = HIDDEN) -> DataFrame:
     """doc_id, held_out, n_tokens, n_known, train_tokens, base_score and score of every row."""
     own = texts_of(docs)
-    size = own.agg(F.sum(F.octet_length("text"))).first()[0] or 0
-    chunks, buckets = max(8, -(-size // CHUNK_BYTES)), max(4, -(-size // BUCKET_BYTES))
+    chunked, chunks = by_size(own.withColumn("held_out", held_out(F.col("doc_id"))), "chunk", CHUNK_BYTES)
+    buckets = max(4, -(-chunks * CHUNK_BYTES // BUCKET_BYTES))
     counts = materialize(corpus_counts(own, buckets), "counts")
     n, v = (x or 0 for x in counts.agg(F.sum("n"), F.sum("v")).first())
-    net = train(own, start_net(*most_frequent(counts, vocabulary - 1), n, v, hidden, width), size, rounds)
-
-    chunked = own.withColumn("chunk", F.pmod(F.xxhash64(F.lit("chunk"), "doc_id", "text"), F.lit(chunks)).cast("int"))
-    chunked = chunked.withColumn("held_out", held_out(F.col("doc_id")))
+    net = train(own, start_net(*most_frequent(counts, vocabulary - 1), n, v, hidden, width), rounds)
 
     def ask(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for chunk, table in _groups(batches, "chunk"):
