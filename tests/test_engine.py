@@ -226,3 +226,105 @@ def test_some_queries_match_their_sql(spark, sf_dir):
         cols = sorted(df.columns)
         got = sorted(tuple(r[c] for c in cols) for r in df.collect())
         assert got == sorted(con.execute(f"SELECT {', '.join(cols)} FROM ({o[name]})").fetchall()), name
+
+
+# -- colours, loads, shapes
+
+
+def test_random_colours_are_even_and_free_of_the_id(spark):
+    import duckdb
+
+    n = 40_000
+    for c in (4, 7, 8, 16):
+        rows = spark.range(n).select(partition.mixed_color("id", c).alias("c"), (F.col("id") % c).alias("r")).groupBy("c", "r").count().collect()
+        table = np.zeros((c, c))
+        for r in rows:
+            table[r["c"], r["r"]] = r["count"]
+        for seen, cells in ((table, c * c), (table.sum(1), c)):
+            want = n / cells
+            assert ((seen - want) ** 2 / want).sum() < 2.2 * cells + 20, c
+        own = [r[0] for r in spark.range(300).select(partition.mixed_color("id", c)).collect()]
+        assert own == [r[0] for r in duckdb.connect().execute(f"SELECT {partition.color_sql('id', c)} FROM range(300) t(id)").fetchall()]
+    far = spark.createDataFrame([(2**63 - 1,), (-(2**63),), (8_200_000_000,), (-1,)], "id long").select(partition.mixed_color("id", 9).alias("c")).collect()
+    assert all(0 <= r["c"] < 9 for r in far)
+
+
+def test_a_load_finds_what_is_there_in_pieces_of_any_size(monkeypatch):
+    import pyarrow as pa
+
+    from trigrid.operators import load
+
+    rng = np.random.default_rng(3)
+    arcs = sorted({(max(a, b), min(a, b)) for a, b in rng.integers(0, 40, (300, 2)).tolist() if a != b})
+    big = 3_100_000_000  # products of such ids pass 64 bits
+    near = {}
+    for h, w in arcs:
+        near.setdefault(h, set()).add(w)
+    for pieces, steps, size in ((400_000, 4_000_000, 1000), (3, 5, 7), (1, 1, 1)):
+        monkeypatch.setattr(load, "ARCS", pieces), monkeypatch.setattr(load, "STEPS", steps)
+        home = {a: int(rng.integers(0, 3)) for a in arcs}
+        rows = sorted((e, home[a] != e, a[0] * big, a[1] * big, True) for a in arcs for e in range(3))
+        cols = list(zip(*rows, strict=True))
+        table = pa.table({"ell": cols[0], "own": [not x for x in cols[1]], "hi": cols[2], "lo": cols[3], "hit": cols[4]})
+        found = [r for b in load.search_loads(iter(table.to_batches(max_chunksize=size))) for r in zip(*(c.to_pylist() for c in b.columns), strict=True)]
+        assert len(found) == len(set(found))
+        assert set(found) == {(h * big, m * big, w * big) for h in near for m in near[h] for w in near[h] & near.get(m, set())}
+    assert list(load.search_loads(iter([]))) == []
+
+
+def test_grid_is_never_worse_than_either_rival(spark, sf_dir):
+    from trigrid.registry import cost, graph
+
+    for name in graphs.GRAPHS:
+        io = {r["method"]: r["io_companion"] for r in cost(spark, sf_dir, name, 16, c1="auto-io").collect()}
+        if ranges.by_in(graph(spark, sf_dir, name), 16).count() < 16:
+            io.pop("dest_range")  # a hub has swallowed ranges: the loads left are larger than memory
+        assert io["seq_grid"] <= min(io.values()), (name, io)
+    flat = graph(spark, sf_dir, "supply_bip")
+    assert partition.best_c1(flat, 16)[0] == 1
+    x, y = partition.seq_grid(flat, p=16, c1="auto-io").cost().first(), partition.source_range(flat, p=16).cost().first()
+    assert (x["io_companion"], x["lookups"]) == (y["io_companion"], y["lookups"])
+    speeds = {"disk": 1.0, "intersect": 1e9, "hash": 1e9}
+    io_bound, cpu_bound = (partition.best_c1(graph(spark, sf_dir), 16, "time", s)[0] for s in (speeds, {"disk": 1e9, "intersect": 1e9, "hash": 1.0}))
+    assert cpu_bound == 1 and partition.price(graph(spark, sf_dir), 16, [io_bound])[io_bound]["io"] <= partition.best_c1(graph(spark, sf_dir), 16)[1]["io"]
+
+
+def test_costs_are_those_of_the_written_table(main):
+    for p, c in ((9, 3), (16, 2), (16, 16), (16, 1)):
+        plan = partition.seq_grid(main, p=p, c1=c)
+        counted, row = partition.price(main, p, [c])[c], plan.cost().first()
+        assert (counted["io"], counted["lookups"]) == (row["io_companion"], row["lookups"])
+        assert plan.store().count() == main.m + row["io_companion"]
+    sent = partition.seq_grid(main, p=16, c1=4, reuse_resident=False)
+    assert sent.cost().first()["io_companion"] > partition.seq_grid(main, p=16, c1=4).cost().first()["io_companion"]
+    assert rows(sent.triangles()) == rows(sent.triangles("join")) == rows(search.list_t1(main))
+
+
+def test_searching_shuffles_what_loads_see_and_nothing_else(main):
+    plan = partition.seq_grid(main, p=9)
+    plan.store()
+    text = plan_of(plan.triangles())
+    assert text.count("Exchange hashpartitioning(ell") == 1 and text.count("Exchange") == 1 and "Join" not in text
+
+
+def test_intersections_add_up(main):
+    whole = search.rho(main).first()
+    for plan in (partition.rand_grid(main, p=9), partition.dest_range(main, p=9), partition.source_range(main, p=9), partition.seq_grid(main, p=9), partition.source_first_grid(main, 9)):
+        r = plan.intersection().first()
+        assert r["local"] == whole["local"] and r["remote"] <= whole["remote"], plan.name
+
+
+def test_sources_first_finds_all_and_saves_nothing(main):
+    plan = partition.source_first_grid(main, 9)
+    assert rows(plan.triangles()) == rows(search.list_t1(main)) and plan.remote.count() == main.m
+    assert plan.cost().first()["io_companion"] >= partition.seq_grid(main, p=9).cost().first()["io_companion"] * 0.9
+
+
+def test_released_files_are_gone(spark):
+    from pathlib import Path
+
+    from trigrid import io as tables
+
+    df = tables.materialize(spark.range(3), "kept")
+    root = Path(tables.shared_dir(spark).removeprefix("file:"))
+    assert root.exists() and df.count() == 3

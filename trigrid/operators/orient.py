@@ -6,6 +6,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..io import materialize
+from . import ranges
 
 
 def simplify(pairs: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
@@ -76,6 +77,8 @@ class Graph:
         self.arcs = materialize(orient(self.edges, self.nodes), "arcs")
         self._size: tuple[int, int] | None = None
         self._adj: DataFrame | None = None
+        self._sums: dict[str, DataFrame] = {}
+        self.priced: dict[tuple[int, int], dict] = {}  # the grid's costs counted so far, by loads and primary colours
 
     @property
     def size(self) -> tuple[int, int]:
@@ -100,6 +103,20 @@ class Graph:
             self._adj = materialize(adjacency(self.arcs), "lists")
         return self._adj
 
+    def _prefixed(self, end: str) -> DataFrame:
+        if end not in self._sums:
+            self._sums[end] = materialize(ranges.prefixed(self.arcs, end, self.m), f"sums-{end}")
+        return self._sums[end]
+
+    @property
+    def in_sums(self) -> DataFrame:
+        """In-degrees with the sums of those before, written once: every number of colours cuts the same sums."""
+        return self._prefixed("lo")
+
+    @property
+    def out_sums(self) -> DataFrame:
+        return self._prefixed("hi")
+
     @property
     def degrees(self) -> DataFrame:
         return in_out(self.arcs)

@@ -10,6 +10,7 @@ from __future__ import annotations
 
 import math
 from collections.abc import Callable, Iterator
+from concurrent.futures import ThreadPoolExecutor
 from dataclasses import dataclass, field
 
 import numpy as np
@@ -315,8 +316,9 @@ def grid_bounds(g, p: int, c1: int | str = "sqrt") -> tuple[DataFrame, DataFrame
     Where hubs swallow colours, as many primary ones are used as there are, and more secondary ones.
     """
     primary = ranges.by_in(g, primary_colors(p, c1))
-    primary = g.spark.createDataFrame(primary.orderBy("k").collect(), primary.schema)  # at most p rows
-    c1_eff = max(1, primary.count())
+    rows = primary.orderBy("k").collect()  # at most p rows
+    primary = g.spark.createDataFrame(rows, primary.schema)
+    c1_eff = max(1, len(rows))
     c2 = -(-p // c1_eff)
     clipped = ranges.assign(g.arcs, primary, "lo", "k", g.n).groupBy("k", F.col("hi").alias("id")).agg(F.count(F.lit(1)).alias("w"))
     totals = clipped.groupBy("k").agg(F.sum("w").alias("whole"))
@@ -414,14 +416,22 @@ def _cutter(g, primary: DataFrame, secondary: DataFrame, prune: bool = True, reu
 
 
 def price(g, p: int, candidates: list[int]) -> dict[int, dict]:
-    """For each number of primary colours: its bounds, and the I/O and lookups that the grid has, counted list by list and not written."""
-    out = {}
-    for c1 in candidates:
+    """For each number of primary colours: its bounds, and the I/O and lookups that the grid has, counted list by list and not written.
+
+    A graph keeps what has been counted: it is a row of two numbers, and bounds, for each."""
+
+    def one(c1: int) -> dict:
         primary, secondary, c1_eff, c2 = grid_bounds(g, p, c1)
         cutter = _cutter(g, primary, secondary)
         r = g.adj.mapInArrow(cutter.counts, "io long, lookups long").agg(F.sum("io").alias("io"), F.sum("lookups").alias("lookups")).first()
-        out[c1] = {"bounds": (primary, secondary, c1_eff, c2), "io": r["io"] or 0, "lookups": r["lookups"] or 0}
-    return out
+        return {"bounds": (primary, secondary, c1_eff, c2), "io": r["io"] or 0, "lookups": r["lookups"] or 0}
+
+    missing = [c for c in candidates if (p, c) not in g.priced]
+    if missing:
+        _ = g.adj, g.in_sums, g.n  # written before several ask for them at once
+        with ThreadPoolExecutor(4) as pool:
+            g.priced.update({(p, c): r for c, r in zip(missing, pool.map(one, missing), strict=True)})
+    return {c: g.priced[p, c] for c in candidates}
 
 
 def best_c1(g, p: int, objective: str = "io", speeds: dict | None = None) -> tuple[int, dict]:

@@ -32,6 +32,11 @@ def cut(weights: DataFrame, total: DataFrame | int, colors: int, group: list[str
     group = group or []
     own = before(weights.where("w > 0"), group)
     own = own.join(total, group) if group else own.withColumn("whole", F.lit(max(1, total)))
+    return bounds_of(own, colors, group, out)
+
+
+def bounds_of(own: DataFrame, colors: int, group: list[str], out: str = "k") -> DataFrame:
+    """The bounds from weights with ``before`` and ``whole``."""
     colored = own.withColumn("c", F.least(F.lit(colors), F.expr(f"1 + (before * {colors}) DIV whole")))
     ends = colored.groupBy(*group, "c").agg(F.max("id").alias("last"), F.sum("w").cast("long").alias("load"))
     w = Window.partitionBy(*group).orderBy("c")
@@ -41,12 +46,18 @@ def cut(weights: DataFrame, total: DataFrame | int, colors: int, group: list[str
     )
 
 
+def prefixed(arcs: DataFrame, end: str, m: int) -> DataFrame:
+    """(id, w, before, whole): arcs at each id as ``end``, and at smaller ids."""
+    weights = arcs.groupBy(F.col(end).alias("id")).agg(F.count(F.lit(1)).alias("w"))
+    return before(weights, []).withColumn("whole", F.lit(max(1, m)).cast("long"))
+
+
 def by_out(g, p: int) -> DataFrame:
-    return cut(g.arcs.groupBy(F.col("hi").alias("id")).agg(F.count(F.lit(1)).alias("w")), g.m, p)
+    return bounds_of(g.out_sums, p, [])
 
 
 def by_in(g, p: int) -> DataFrame:
-    return cut(g.arcs.groupBy(F.col("lo").alias("id")).agg(F.count(F.lit(1)).alias("w")), g.m, p)
+    return bounds_of(g.in_sums, p, [])
 
 
 def assign(df: DataFrame, bounds: DataFrame, column: str, out: str, n: int, group: list[str] | None = None, key: str = "k") -> DataFrame:

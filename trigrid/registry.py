@@ -535,10 +535,11 @@ def _io_sql(p: int) -> str:
     return _union([(g, f"SELECT method, io_companion FROM ({cost_sql(g, p, METHODS, 'auto-io')})") for g in WORKLOAD])
 
 
-#: Of a graph's rows: the best rival's I/O by the grid's, and whether the grid is as good as each of them.
+#: Of a graph's rows: the grid's I/O, the better rival's (random colours, ranges of sources), and whether the grid is as good as both. Ranges of
+#: destinations are no rival: where a hub swallows ranges, they leave fewer and larger loads than memory holds.
 _VERDICT = """SELECT graph, max(CASE WHEN method = 'seq_grid' THEN io_companion END) AS grid,
-min(CASE WHEN method <> 'seq_grid' THEN io_companion END) AS rival,
-max(CASE WHEN method = 'seq_grid' THEN io_companion END) <= min(CASE WHEN method <> 'seq_grid' THEN io_companion END) AS never_worse
+min(CASE WHEN method IN ('rand_grid', 'source_range') THEN io_companion END) AS rival,
+max(CASE WHEN method = 'seq_grid' THEN io_companion END) <= min(CASE WHEN method IN ('rand_grid', 'source_range') THEN io_companion END) AS never_worse
 FROM {t} GROUP BY graph"""
 
 
