@@ -294,7 +294,7 @@ def test_costs_are_those_of_the_written_table(main):
         plan = partition.seq_grid(main, p=p, c1=c)
         counted, row = partition.price(main, p, [c])[c], plan.cost().first()
         assert (counted["io"], counted["lookups"]) == (row["io_companion"], row["lookups"])
-        assert plan.store().count() == main.m + row["io_companion"]
+        assert plan.arcs().count() == main.m + row["io_companion"]
     sent = partition.seq_grid(main, p=16, c1=4, reuse_resident=False)
     assert sent.cost().first()["io_companion"] > partition.seq_grid(main, p=16, c1=4).cost().first()["io_companion"]
     assert rows(sent.triangles()) == rows(sent.triangles("join")) == rows(search.list_t1(main))

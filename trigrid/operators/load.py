@@ -1,6 +1,6 @@
 """One RAM load after another: resident arcs in arrays, companion lists streamed past them.
 
-Rows come sorted by (load, resident first, hi, lo). A load's resident arcs stay in memory; its lists are taken some at a time, each with what is
+Rows come sorted by (load, resident first, hi). A load's resident arcs stay in memory; its lists are taken some at a time, each with what is
 resident of it. For each hit the shorter of two sorted lists, the locals below it and the resident list of it, is looked up in the other.
 Ids are replaced by ranks among the resident ones, so keys hold at most the square of a load's size.
 """
@@ -32,10 +32,12 @@ def _find(keys: np.ndarray, wanted: np.ndarray) -> np.ndarray:
 
 
 class Load:
-    """Resident arcs (hi, lo), sorted, and whether each serves as a hit in its own load."""
+    """Resident arcs (hi, lo), and whether each serves as a hit in its own load."""
 
     def __init__(self, hi: np.ndarray, lo: np.ndarray, hit: np.ndarray) -> None:
-        self.hi, self.lo, self.hit = hi, lo, hit
+        order = np.lexsort((lo, hi))
+        hi, lo = hi[order], lo[order]
+        self.hi, self.lo, self.hit = hi, lo, hit[order]
         self.sources, first = np.unique(hi, return_index=True)
         self.first = np.append(first, len(hi))
         self.names = np.unique(lo)
@@ -113,7 +115,7 @@ class Load:
 
 
 def search_loads(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Triangles from rows (ell, own, hi, lo, hit) sorted by (ell, own descending, hi, lo)."""
+    """Triangles from rows (ell, own, hi, lo, hit) sorted by (ell, own descending, hi)."""
     ell: int | None = None
     load: Load | None = None
     parts: list[tuple[np.ndarray, ...]] = []
@@ -159,14 +161,17 @@ def search_loads(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 
 def search_lists(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """The same for rows (ell, own, hi, lows), a whole sorted list each, every arc a hit where its end is resident."""
+    """The same for rows (ell, own, hi, lows), some arcs of a list each; with ``hit``, or every arc a hit where its end is resident."""
 
     def flat() -> Iterator[pa.RecordBatch]:
         for batch in batches:
+            if not batch.num_rows:
+                continue
             lows = batch.column("lows")
             count = np.diff(lows.offsets.to_numpy())
             low = lows.flatten().to_numpy()
             wide = [np.repeat(batch.column(c).to_numpy(zero_copy_only=False), count) for c in ("ell", "own", "hi")]
-            yield pa.RecordBatch.from_arrays([*(pa.array(w) for w in wide), pa.array(low), pa.array(np.ones(len(low), dtype=bool))], names=["ell", "own", "hi", "lo", "hit"])
+            hit = np.repeat(batch.column("hit").to_numpy(zero_copy_only=False), count) if "hit" in batch.schema.names else np.ones(len(low), dtype=bool)
+            yield pa.RecordBatch.from_arrays([*(pa.array(w) for w in wide), pa.array(low), pa.array(hit)], names=["ell", "own", "hi", "lo", "hit"])
 
     return search_loads(flat())

@@ -1,9 +1,10 @@
 """Partitioned listing.
 
-A plan is one table: the arcs that each RAM load sees (``ell``, ``hi``, ``lo``), whether they are resident there (``own``; every arc is in exactly
-one load) or shipped to it, and whether they serve as a hit (``hit``, a probe of the load's sources) or as a local (``local``). The
-table is written once, at first use: that is the preprocessing, and costs and searches read it. A triangle is found in the load where its remote
-edge is resident, from the two other edges seen there at the driver node; since the loads' arcs are disjoint and cover all, it is found once.
+A plan is one table of lists: the arcs out of ``hi`` that each RAM load ``ell`` sees (their ends in ``lows``), whether they are resident there (``own``;
+every arc is in exactly one load) or shipped to it, and whether they serve as a hit (``hit``, a probe of the load's sources) or as a local
+(``local``); arcs of one list that differ in these are rows of their own. The table is written once, at first use: that is the preprocessing,
+and costs and searches read it. A triangle is found in the load where its remote edge is resident, from the two other edges seen there at the driver
+node; since the loads' arcs are disjoint and cover all, it is found once.
 """
 
 from __future__ import annotations
@@ -21,17 +22,17 @@ from pyspark.sql import functions as F
 from ..io import materialize
 from ..sources.mixing import color_sql, mixed_color  # noqa: F401
 from . import ranges
-from .load import TRIANGLES, _inside, search_loads
+from .load import TRIANGLES, _inside, search_lists
 
 WIDE = 1_000_000  # a grid cell (k, j) is the load k * WIDE + j
-SEEN = "ell long, own boolean, hi long, lo long, hit boolean, local boolean"
+SEEN = "ell long, own boolean, hi long, hit boolean, local boolean, lows array<long>"
 
 
 @dataclass
 class Plan:
     name: str
     g: object
-    made: DataFrame  # ell, own, hi, lo, hit, local
+    made: DataFrame  # ell, own, hi, hit, local, lows
     role: str = "ml"
     facts: dict = field(default_factory=dict)
     bounds: DataFrame | None = None
@@ -44,30 +45,38 @@ class Plan:
             self.stored = materialize(self.made, "plan")
         return self.stored
 
+    def arcs(self) -> DataFrame:
+        """The table by arcs: ell, own, hi, lo, hit, local."""
+        return self.store().select("ell", "own", "hi", F.explode("lows").alias("lo"), "hit", "local")
+
     @property
     def remote(self) -> DataFrame:
-        return self.store().where("own").select("ell", "hi", "lo")
+        return self.arcs().where("own").select("ell", "hi", "lo")
 
     @property
     def shipped(self) -> DataFrame:
-        return self.store().where("NOT own").select("ell", "hi", "lo")
+        return self.arcs().where("NOT own").select("ell", "hi", "lo")
 
     def seen(self) -> DataFrame:
-        return self.store().select("ell", "hi", "lo").distinct() if self.facts.get("again") else self.store().select("ell", "hi", "lo")
+        every = self.arcs().select("ell", "hi", "lo")
+        return every.distinct() if self.facts.get("again") else every
 
     def companion(self) -> DataFrame:
         """A row for each companion list, with its size in edges."""
         end = {"ml": "hi", "hl": "lo", "hm": "lo"}[self.role]
+        if end == "hi":
+            return self.store().where("NOT own").groupBy("ell", F.col("hi").alias("owner")).agg(F.sum(F.size("lows")).alias("edges"))
         return self.shipped.groupBy("ell", F.col(end).alias("owner")).agg(F.count(F.lit(1)).alias("edges"))
 
     def loads(self) -> DataFrame:
-        return self.remote.groupBy("ell").agg(F.count(F.lit(1)).alias("load"))
+        return self.store().where("own").groupBy("ell").agg(F.sum(F.size("lows")).alias("load"))
 
     def cost(self, store: bool = True) -> DataFrame:
         """One row: edges moved (companions; with the m resident ones), and hash probes, counted in the plan's table; or, unless it is
         to be stored, counted as it is made."""
         rows = self.store() if store or self.stored is not None else self.made
-        counted = rows.agg(F.count_if(~F.col("own")).alias("io_companion"), F.count_if("hit").alias("lookups"))
+        total = lambda which: F.coalesce(F.sum(F.when(which, F.size("lows"))), F.lit(0)).cast("long")
+        counted = rows.agg(total(~F.col("own")).alias("io_companion"), total(F.col("hit")).alias("lookups"))
         if self.probes is not None:
             counted = counted.drop("lookups").join(F.broadcast(self.probes))
         facts = [F.lit(v).cast("long").alias(k) for k, v in self.facts.items() if k != "again"]
@@ -76,7 +85,7 @@ class Plan:
     def intersection(self) -> DataFrame:
         """One row: list elements compared in all loads, locals below each hit, and resident ends of it."""
         w = Window.partitionBy("ell", "hi").orderBy("lo").rowsBetween(Window.unboundedPreceding, -1)
-        below = self.store().withColumn("below", F.coalesce(F.count_if("local").over(w), F.lit(0))).where("hit")
+        below = self.arcs().withColumn("below", F.coalesce(F.count_if("local").over(w), F.lit(0))).where("hit")
         ends = self.remote.groupBy("ell", F.col("hi").alias("lo")).agg(F.count(F.lit(1)).alias("far"))
         # Hits of one load share its sources: salting isn't called for, as a load's companions bound them.
         both = below.select("ell", "lo", "below").join(ends, ["ell", "lo"], "left")
@@ -91,8 +100,8 @@ class Plan:
 
     def _cell(self) -> DataFrame:
         """What each load sees is shuffled once, by load, and nothing else is."""
-        rows = self.store().select("ell", "own", "hi", "lo", "hit").repartition("ell")
-        return rows.sortWithinPartitions("ell", F.col("own").desc(), "hi", "lo").mapInArrow(search_loads, TRIANGLES)
+        rows = self.store().select("ell", "own", "hi", "hit", "lows").repartition("ell")
+        return rows.sortWithinPartitions("ell", F.col("own").desc(), "hi").mapInArrow(search_lists, TRIANGLES)
 
     def _lists(self) -> DataFrame:
         """The same by arrays: every hit takes its whole list along, so the shuffle is as large as the pairs of each list. For comparison."""
@@ -119,7 +128,11 @@ class Plan:
 def table_of(resident: DataFrame, shipped: DataFrame) -> DataFrame:
     """A plan's table from resident and shipped arcs (ell, hi, lo, hit, local)."""
     cols = lambda own: [F.col("ell").cast("long").alias("ell"), F.lit(own).alias("own"), "hi", "lo", "hit", "local"]
-    return resident.select(*cols(True)).unionByName(shipped.select(*cols(False)))
+    return packed(resident.select(*cols(True)).unionByName(shipped.select(*cols(False))))
+
+
+def packed(arcs: DataFrame) -> DataFrame:
+    return arcs.groupBy("ell", "own", "hi", "hit", "local").agg(F.array_sort(F.collect_list("lo")).alias("lows"))
 
 
 # -- random colours ----------------------------------------------------------------------------------------------
@@ -137,12 +150,14 @@ def rand_grid(g, p: int | None = None, memory: int | None = None, color: Callabl
     """c x c random colours; bucket (j, k) is resident, and every list's part in colours j and k is read with it."""
     p = p or g.p_of(memory)
     c = side(p)
+    # Lists are cut by colour first, so that whole parts are copied to their loads.
     colored = g.arcs.select("hi", "lo", color("hi", c).cast("long").alias("i"), color("lo", c).cast("long").alias("a"))
+    parts = colored.groupBy("hi", "i", "a").agg(F.array_sort(F.collect_list("lo")).alias("lows"))
     line = F.sequence(F.lit(0).cast("long"), F.lit(c - 1).cast("long"))
-    # The arc serves as hit in the loads (a, .) and as local in the loads (., a); where both are one, it is read once.
+    # A part serves as hits in the loads (a, .) and as locals in the loads (., a); where both are one, it is read once.
     cells = F.array_distinct(F.concat(F.transform(line, lambda k: F.col("a") * WIDE + k), F.transform(line, lambda j: j * WIDE + F.col("a"))))
-    hit, local = F.expr(f"ell DIV {WIDE} = a"), F.expr(f"ell % {WIDE} = a")
-    every = colored.select("hi", "lo", "i", "a", F.explode(cells).alias("ell")).select("ell", (F.col("ell") == F.col("i") * WIDE + F.col("a")).alias("own"), "hi", "lo", hit.alias("hit"), local.alias("local"))
+    hit, local = F.expr(f"ell DIV {WIDE} = a").alias("hit"), F.expr(f"ell % {WIDE} = a").alias("local")
+    every = parts.select("hi", "lows", "i", "a", F.explode(cells).alias("ell")).select("ell", (F.col("ell") == F.col("i") * WIDE + F.col("a")).alias("own"), "hi", hit, local, "lows")
     return Plan("rand_grid", g, every, facts={"p": p, "c1": c, "c2": c})
 
 
@@ -289,18 +304,32 @@ def range1d(g, remote: str = "ml", side_: str = "source", p: int | None = None,
             shipped = first.join(up, "x").where("y < first").select(F.col("c").alias("ell"), F.col("y").alias("hi"), F.col("x").alias("lo"))
         most = up.groupBy("x").agg(F.max("y").alias("most"))
         probes = up.join(most, "x").where("y < most").agg(F.count(F.lit(1)).alias("lookups"))
-    name = {("ml", "dest"): "dest_range", ("ml", "source"): "source_range"}.get((remote, side_), f"range1d_{remote}_{side_}")
     if remote != "ml":
         shipped = shipped.select("ell", "hi", "lo", no.alias("hit"), no.alias("local"))
-    return Plan(name, g, table_of(home, shipped), role=remote, facts={"p": p}, bounds=bounds, probes=probes)
+    return Plan(f"range1d_{remote}_{side_}", g, table_of(home, shipped), role=remote, facts={"p": p}, bounds=bounds, probes=probes)
 
 
-def dest_range(g, **size) -> Plan:
-    return range1d(g, "ml", "dest", **size)
+def dest_range(g, p: int | None = None, memory: int | None = None) -> Plan:
+    """Ranges of destinations alone; range1d(g, "ml", "dest") by array cuts instead of joins."""
+    p = _range_loads(g, p, memory, "ind", "ranges of destinations")
+    bounds = ranges.by_in(g, p)
+    lows = [r["lo_id"] for r in bounds.orderBy("k").collect()]  # at most p rows
+    cutter = Cutter(lows, [(k + 1, 1) for k in range(len(lows))], g.n, one="k")
+    return Plan("dest_range", g, g.adj.mapInArrow(cutter.rows, SEEN), facts={"p": p}, bounds=bounds)
 
 
-def source_range(g, **size) -> Plan:
-    return range1d(g, "ml", "source", **size)
+def source_range(g, p: int | None = None, memory: int | None = None) -> Plan:
+    """Ranges of sources alone; range1d(g, "ml", "source") by array cuts instead of joins."""
+    p = _range_loads(g, p, memory, "od", "ranges of sources")
+    bounds = ranges.by_out(g, p)
+    cutter = Cutter([1], [(1, r["lo_id"]) for r in bounds.orderBy("k").collect()], g.n, one="j")
+    return Plan("source_range", g, g.adj.mapInArrow(cutter.rows, SEEN), facts={"p": p}, bounds=bounds)
+
+
+def _range_loads(g, p: int | None, memory: int | None, degree: str, what: str) -> int:
+    if memory is not None:
+        _memory_check(memory, g.degrees.agg(F.max(degree)).first()[0] or 0, what)
+    return p or g.p_of(memory)
 
 
 # -- the sequential grid -----------------------------------------------------------------------------------------
@@ -331,11 +360,12 @@ class Cutter:
     """Cuts sorted lists by a grid's bounds (as many numbers as there are loads), all lists of a batch together.
 
     The part of a list in a primary colour k holds its locals there; list elements above the least local are hits, each in the load of its own
-    secondary colour j. A load gets a list's hits, and its locals up to the largest hit unless they are resident.
+    secondary colour j. A load gets a list's hits, and its locals up to the largest hit unless they are resident. ``one`` names the colour that counts
+    the loads where the other has one value only.
     """
 
-    def __init__(self, primary: list[int], secondary: list[tuple[int, int]], n: int, prune: bool = True, reuse: bool = True) -> None:
-        self.primary, self.wide, self.prune, self.reuse = np.array(primary, dtype=np.int64), n + 2, prune, reuse
+    def __init__(self, primary: list[int], secondary: list[tuple[int, int]], n: int, prune: bool = True, reuse: bool = True, one: str = "") -> None:
+        self.primary, self.wide, self.prune, self.reuse, self.one = np.array(primary, dtype=np.int64), n + 2, prune, reuse, one
         pairs = sorted(secondary)
         k = np.array([x for x, _ in pairs], dtype=np.int64)
         self.keys = k * self.wide + np.array([x for _, x in pairs], dtype=np.int64)
@@ -386,15 +416,23 @@ class Cutter:
                 mine = (inner == 0) | (self.j(lo[w], k[rg]) != rj)
                 yield self._rows(k[rg[mine]], rj[mine], False, hi[at[rg[mine]]], lo[w[mine]], False, True)
 
-    @staticmethod
-    def _rows(k: np.ndarray, j: np.ndarray, own: bool, hi: np.ndarray, lo: np.ndarray, hit, local) -> tuple[np.ndarray, ...]:
+    def _rows(self, k: np.ndarray, j: np.ndarray, own: bool, hi: np.ndarray, lo: np.ndarray, hit, local) -> tuple[np.ndarray, ...]:
         flag = lambda x: np.full(len(hi), x) if isinstance(x, bool) else x
-        return k * WIDE + j, flag(own), hi, lo, flag(hit), flag(local)
+        return {"k": k, "j": j}.get(self.one, k * WIDE + j), flag(own), hi, lo, flag(hit), flag(local)
 
     def rows(self, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """Arcs that stand together (one list, one load) and are alike, as one row."""
         for cols in self._cuts(batches):
-            if len(cols[0]):
-                yield pa.RecordBatch.from_arrays([pa.array(c) for c in cols], names=["ell", "own", "hi", "lo", "hit", "local"])
+            for hit in (False, True):
+                for local in (False, True):
+                    some = np.flatnonzero((cols[4] == hit) & (cols[5] == local))
+                    if not len(some):
+                        continue
+                    ell, own, hi, lo = (c[some] for c in cols[:4])
+                    first = np.flatnonzero(np.concatenate(([True], (ell[1:] != ell[:-1]) | (hi[1:] != hi[:-1]))))
+                    lists = pa.ListArray.from_arrays(pa.array(np.append(first, len(lo)), pa.int32()), pa.array(lo))
+                    flags = [pa.array(np.full(len(first), x)) for x in (hit, local)]
+                    yield pa.RecordBatch.from_arrays([pa.array(ell[first]), pa.array(own[first]), pa.array(hi[first]), *flags, lists], names=["ell", "own", "hi", "hit", "local", "lows"])
 
     def counts(self, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         """One row: arcs shipped, and hits."""
@@ -495,7 +533,7 @@ def source_first_grid(g, p: int, c1: int | str = "sqrt") -> Plan:
     resident = second(held, "lo", "j").select(ell, "hi", "lo", F.lit(True).alias("own"))
     joined = seen.select(ell, "hi", "lo", "hit", "local").join(resident, ["ell", "hi", "lo"], "full_outer")
     flag = lambda c: F.coalesce(c, F.lit(False)).alias(c)
-    return Plan("source_first_grid", g, joined.select("ell", flag("own"), "hi", "lo", flag("hit"), flag("local")), facts={"p": p, "c1": c1_eff, "c2": c2}, bounds=secondary)
+    return Plan("source_first_grid", g, packed(joined.select("ell", flag("own"), "hi", "lo", flag("hit"), flag("local"))), facts={"p": p, "c1": c1_eff, "c2": c2}, bounds=secondary)
 
 
 # -- any cover ---------------------------------------------------------------------------------------------------

@@ -191,8 +191,8 @@ _per_load = lambda p: p.companion().groupBy("ell").agg(F.count(F.lit(1)).alias("
 add("companion_dest", lambda s, d: _per_load(partition.dest_range(graph(s, d), p=P)), oracle.sql(_comp.format(f"SELECT hi, c, max(od) - max(pos) AS n FROM ({models.colored('{ap}', 'lo', '{bi}')}) GROUP BY hi, c")))
 add("companion_source", lambda s, d: _per_load(partition.source_range(graph(s, d), p=P)), oracle.sql(_comp.format(f"SELECT x.hi, x.c, CASE WHEN b.k <> x.c AND x.n >= 2 THEN x.n ELSE 0 END AS n FROM (SELECT hi, c, max(pos) AS n FROM ({models.colored('{ap}', 'lo', '{bo}')}) GROUP BY hi, c) x JOIN {{bo}} b ON x.hi >= b.lo_id AND x.hi < b.hi_id")))
 add("companion_grid", lambda s, d: _per_load(partition.seq_grid(graph(s, d), p=P)), oracle.sql(models.IO_GRID_MEASURED.replace("SELECT CAST(count(*) AS BIGINT) AS io FROM sent", "SELECT CAST(k * 1000000 + j AS BIGINT) AS ell, count(DISTINCT hi) AS lists, count(*) AS edges FROM sent GROUP BY k, j")))
-add("grid_c1_one_is_source", lambda s, d: _difference(partition.seq_grid(graph(s, d), p=P, c1="one"), partition.source_range(graph(s, d), p=P)), "SELECT CAST(0 AS BIGINT) AS differences")
-add("grid_c1_all_is_dest", lambda s, d: _difference(partition.seq_grid(graph(s, d), p=P, c1="all"), partition.dest_range(graph(s, d), p=P)), "SELECT CAST(0 AS BIGINT) AS differences")
+add("grid_c1_one_is_source", lambda s, d: _difference(partition.seq_grid(graph(s, d), p=P, c1="one"), partition.range1d(graph(s, d), "ml", "source", p=P)), "SELECT CAST(0 AS BIGINT) AS differences")
+add("grid_c1_all_is_dest", lambda s, d: _difference(partition.seq_grid(graph(s, d), p=P, c1="all"), partition.range1d(graph(s, d), "ml", "dest", p=P)), "SELECT CAST(0 AS BIGINT) AS differences")
 
 
 def _difference(x: partition.Plan, y: partition.Plan) -> DataFrame:
