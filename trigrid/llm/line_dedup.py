@@ -14,7 +14,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import word_key
+from .common import materialize, word_key
 
 STRIPPED = " \t\n\x0b\x0c\r"
 #: A line is hot if more than one document in HOT holds it: there are at most HOT times as many hot lines as a document has long lines on average.
@@ -49,7 +49,8 @@ def line_dedup(
     long_ones = trimmed.where(F.char_length(line) >= min_chars).select(key, at, word_key(F.col(line)).alias(line))
     hashed = long_ones.select(key, at, F.xxhash64(F.lit(17), line).alias(h), F.xxhash64(F.lit(91), line).alias(g))
     # Two steps: the first is keyed by document too, so that a line of every document is no hot key.
-    repeated = hashed.groupBy(h, g).agg(F.count_distinct(key).alias(n), F.max(key).alias(keeper)).where(F.col(n) >= min_docs)
+    counted = hashed.groupBy(h, g).agg(F.count_distinct(key).alias(n), F.max(key).alias(keeper)).where(F.col(n) >= min_docs)
+    repeated = materialize(counted, "repeated-lines")  # written, as it is read for hot lines and for all
     # A hot line would be one large key here, so its documents are salted. Hot lines are few (see HOT) and broadcast; the salts grow with the documents.
     documents = docs.count()
     salts = min(4096, max(16, documents // 1_000_000))

@@ -26,7 +26,7 @@ from pyspark.sql import functions as F
 from .common import materialize
 
 #: Vectors in a block, at least (when there are enough) and at most.
-LEAST, ROWS = 4_096, 65_536
+LEAST, ROWS = 8_192, 65_536
 
 
 def usable(vectors: DataFrame, id_col: str = "vec_id", vector_col: str = "embedding") -> DataFrame:
