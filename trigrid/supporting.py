@@ -149,7 +149,26 @@ add("cost_gsets", lambda s, d: s.sql("SELECT coalesce(method, 'all') AS method,
 add("cost_pivot", lambda s, d: _both_p(s, d).groupBy("p").pivot("method", list(_M)).agg(F.sum("io_companion")), "SELECT p, " + ", ".join(f"CAST(sum(io_companion) FILTER (WHERE method = '{m}') AS BIGINT) AS {m}" for m in _M) + f" FROM ({_COST}) GROUP BY p")
 add("best_c1", lambda s, d: QUERIES["w09_c1_sweep"](s, d).agg(F.min_by("c1", "io_companion").alias("c1"), F.min("io_companion").alias("io")), f"SELECT arg_min(c1, io_companion) AS c1, min(io_companion) AS io FROM ({ORACLES['w09_c1_sweep']})")
 simple("deg_moments", lambda s, d: _deg(s, d).agg(F.sum(F.col("od") * F.col("od")).alias("pi"), F.round(F.avg("od"), 6).alias("mean"), F.round(F.stddev_pop("od"), 6).alias("sd")), "SELECT CAST(sum(od * od) AS BIGINT) AS pi, round(avg(od), 6) AS mean, round(stddev_pop(od), 6) AS sd FROM {d}")
-simple("fit_rate", lambda s, d: _nodes(s, d).agg(F.round(F.regr_slope(F.log(F.col("deg").cast("double")), F.log(F.col("id").cast("double"))), 6).alias("rate")), "SELECT round(regr_slope(ln(deg), ln(id)), 6) AS rate FROM {nodes}")
+RATE_SIZES = (256, 512, 1024)
+
+
+def _fit_rate(s: SparkSession, d: str) -> DataFrame:
+    """The slope of the logarithm of each method's companion I/O on that of n, over regular graphs at 16 loads."""
+    rows = []
+    for n in RATE_SIZES:
+        g = orient.Graph(graphs.regular(s, n, 10))
+        io = s.sql(models.IO_SOURCE, ap=g.placed, bo=ranges.by_out(g, P)).first()["io"]
+        rows += [("rand_grid", n, (2 * partition.side(P) - 2) * g.m), ("source_range", n, io)]
+    costs = s.createDataFrame(rows, "method string, n long, io long")
+    return costs.groupBy("method").agg(F.round(F.regr_slope(F.log("io"), F.log("n")), 4).alias("rate"))
+
+
+_RATE = " UNION ALL ".join(
+    f"SELECT '{m}' AS method, {n} AS n, io FROM ({oracle.sql(q, MAIN, P, None, graphs.regular_sql(n, 10))})"
+    for n in RATE_SIZES
+    for m, q in (("rand_grid", f"SELECT {2 * partition.side(P) - 2} * count(*) AS io FROM {{a}}"), ("source_range", models.IO_SOURCE))
+)
+add("fit_rate", _fit_rate, f"SELECT method, round(regr_slope(ln(io), ln(n)), 4) AS rate FROM ({_RATE}) GROUP BY method")
 simple("deg_quantiles", lambda s, d: _nodes(s, d).agg(*[F.round(F.percentile("deg", F.lit(q)), 6).alias(f"q{int(100 * q)}") for q in (0.5, 0.9, 0.99)]), "SELECT round(quantile_cont(deg, 0.5), 6) AS q50, round(quantile_cont(deg, 0.9), 6) AS q90, round(quantile_cont(deg, 0.99), 6) AS q99 FROM {nodes}")
 simple("deg_ccdf", lambda s, d: _nodes(s, d).groupBy("deg").agg(F.count(F.lit(1)).alias("n")).withColumn("at_least", F.sum("n").over(Window.partitionBy(F.lit(1)).orderBy(F.col("deg").desc()))), "SELECT deg, n, CAST(sum(n) OVER (ORDER BY deg DESC) AS BIGINT) AS at_least FROM (SELECT deg, count(*) AS n FROM {nodes} GROUP BY deg)")
 # -- windows: by nation of the customer, so that no window holds all rows
