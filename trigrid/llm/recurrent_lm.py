@@ -31,8 +31,8 @@ from .near_dup import word_hashes
 
 END = np.uint64(0x5851F42D4C957F2D)
 FOLDS, HELD = 7, 2
-VOCAB, CLASS = 2048, 48  # entries of the softmax, and entries in a class
-HIDDEN, WINDOW, LANES = 16, 32, 128
+VOCAB, CLASS = 1024, 32  # entries of the softmax, and entries in a class
+HIDDEN, WINDOW, LANES = 16, 32, 192
 CHUNK_BYTES = 8 << 20  # text in one scoring chunk
 BUCKET_BYTES = 64 << 20  # text whose words' counts stand in one bucket
 LEARN_BYTES = 8 << 20  # text for one training task
