@@ -419,6 +419,13 @@ def test_pii(odd, given, empty):
     assert cleaned[1] is None and "a.b+c@" not in cleaned[17] and "<EMAIL>" in cleaned[17] and "<ACCOUNT>" in cleaned[18] and "<SECRET>" in cleaned[18]
 
 
+def test_cues_of_any_case_are_anchors():
+    for text in ("İ PassWord = abcdefgh12", "see HTTPs://a.example/x", "PASSWORD: zyxwvuts", "Account No: 1234567890"):
+        assert any(k in ("secret", "url", "account") for k, _, _ in pii.find_spans(text)), text
+    k, s, e = pii.find_spans("İİ ghp_" + "a1" * 18)[0]
+    assert (k, s, e) == ("secret", 3, 43)
+
+
 def test_pii_random_texts():
     rng = np.random.default_rng(9)
     parts = ["a@b.c", "@", ".", "1", "255", "256", " ", "-", "+", "(", ")", "x", "4111111111111111", "+49 30 1234567", "10.1.2.3", "%", "é", "5500-0000-0000-0004"]

@@ -54,8 +54,7 @@ def anchors():
     auto = ahocorasick.Automaton()
     for kind, cues in CUES.items():
         for cue in cues:
-            for form in {cue, cue.upper(), cue.capitalize(), cue.title()}:
-                auto.add_word(form, (kind, len(form)))
+            auto.add_word(cue, (kind, len(cue)))
     auto.make_automaton()
     return auto
 
@@ -73,12 +72,21 @@ def _mod97(iban: str) -> bool:
     return int("".join(str(int(c, 36)) for c in moved)) % 97 == 1
 
 
+_LOWER = {c: c + 32 for c in range(65, 91)}
+
+
+def _lowered(text: str) -> str:
+    """The text in lower case, each character in its place."""
+    low = text.lower()
+    return low if len(low) == len(text) else text.translate(_LOWER)
+
+
 def find_spans(text: str) -> list[tuple[str, int, int]]:
     """All spans of a text, by kind in the order of KINDS, then by start."""
     found: dict[str, list[tuple[int, int]]] = {k: [] for k in KINDS}
     done = dict.fromkeys(KINDS, 0)  # the end of the last match of each kind
     hit = {"email": _email, "phone": _phone, "url": _url, "account": _account, "secret": _secret}
-    for end, (kind, size) in anchors().iter(text):
+    for end, (kind, size) in anchors().iter(_lowered(text)):
         span, done[kind] = hit[kind](text, end + 1 - size, end + 1, done[kind])
         if span:
             found[kind].append(span)
