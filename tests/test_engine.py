@@ -328,3 +328,15 @@ def test_released_files_are_gone(spark):
     df = tables.materialize(spark.range(3), "kept")
     root = Path(tables.shared_dir(spark).removeprefix("file:"))
     assert root.exists() and df.count() == 3
+
+
+def test_costs_grow_as_the_exponents_say(spark):
+    import math
+
+    from trigrid.registry import scaling
+
+    rates = lambda *a: {r["method"]: r["rate"] for r in scaling(spark, *a).collect()}
+    core = rates(lambda n: graphs.dense_core(spark, n), [512, 1024, 2048], lambda n: int(n**0.75))
+    assert abs(core["source_range"] - core["rand_grid"] - 3 / 8) < 0.06 and abs(core["rand_grid"] - 1.875) < 0.1
+    tail = rates(lambda n: graphs.pareto(spark, n), [1024, 4096], lambda n: math.isqrt(n))
+    assert abs(tail["rand_grid"] - tail["source_range"] - 1 / 4) < 0.08 and tail["seq_grid"] <= tail["source_range"] + 0.01
