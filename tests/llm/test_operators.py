@@ -420,7 +420,7 @@ def test_pii(odd, given, empty):
 
 
 def test_cues_of_any_case_are_anchors():
-    for text in ("İ PassWord = abcdefgh12", "see HTTPs://a.example/x", "PASSWORD: zyxwvuts", "Account No: 1234567890"):
+    for text in ("İ PassWord = abcdefgh12", "see HTTPs://a.example/x", "PASSWORD: zyxwvut9", "Account No: 1234567890"):
         assert any(k in ("secret", "url", "account") for k, _, _ in pii.find_spans(text)), text
     k, s, e = pii.find_spans("İİ ghp_" + "a1" * 18)[0]
     assert (k, s, e) == ("secret", 3, 43)
