@@ -312,3 +312,22 @@ def _stream_triangles(s: SparkSession, d: str) -> DataFrame:
 _TW = f"WITH u AS (SELECT DISTINCT {_S} AS start, user_id FROM events), n AS (SELECT start, count(*) AS c FROM u GROUP BY start) SELECT start, CAST(c * (c - 1) * (c - 2) // 6 AS BIGINT) AS triangles FROM n WHERE c >= 3 AND start + 900000000 <= {_LAST}"
 add("st_triangles", _stream_triangles, _TW)
 add("st_window_triangles", lambda s, d: co_active.run(co_active.window_users(co_active.events(s, d))).select("start", F.size("users").cast("long").alias("c")).where("c >= 3").select("start", F.expr("c * (c - 1) * (c - 2) DIV 6").alias("triangles")), _TW)
+
+
+# -- physical plans
+def _plan_checks(s: SparkSession, d: str) -> DataFrame:
+    """What physical plans must hold: filters and columns reach the scan, a search shuffles once and by load, nothing multiplies tables."""
+    text = lambda df: df._jdf.queryExecution().executedPlan().toString()
+    scan = text(table(s, d, "lineitem", "l_suppkey", "l_returnflag").where("l_returnflag = 'R'").select("l_suppkey"))
+    plans = {k: make(graph(s, d), p=P) for k, make in (("seq_grid", partition.seq_grid), ("rand_grid", partition.rand_grid), ("source_range", partition.source_range))}
+    for plan in plans.values():
+        plan.store()
+    found = {k: text(plan.triangles()) for k, plan in plans.items()}
+    rows = [("filter_reaches_scan", "EqualTo(l_returnflag,R)" in scan), ("columns_reach_scan", "l_orderkey" not in scan)]
+    rows += [(f"{k}_shuffles_once", t.count("Exchange") == 1 and "Exchange hashpartitioning(ell" in t) for k, t in found.items()]
+    rows += [(f"{k}_has_no_product", "CartesianProduct" not in t and "NestedLoop" not in t) for k, t in found.items()]
+    return s.createDataFrame(rows, "name string, holds boolean")
+
+
+_HELD = ["filter_reaches_scan", "columns_reach_scan"] + [f"{k}_{x}" for x in ("shuffles_once", "has_no_product") for k in ("seq_grid", "rand_grid", "source_range")]
+add("plan_checks", _plan_checks, " UNION ALL ".join(f"SELECT '{x}' AS name, true AS holds" for x in _HELD))
