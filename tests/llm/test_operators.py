@@ -379,6 +379,23 @@ def test_quality_learns_and_keeps_clean(spark, sf_dir, empty):
     assert quality.score(empty, model).count() == 0 and quality.keep_good(empty, model).count() == 0
 
 
+def test_quality_scores_are_the_model_s(spark, sf_dir):
+    """Each row's scores, one by one from the text and its metadata."""
+    docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
+    model = quality.train(docs, spark.read.parquet(f"{sf_dir}/labels.parquet"))
+    given = {r["doc_id"]: r for r in docs.collect()}
+    found = quality.score(docs, model).collect()
+    assert len(found) == len(given)
+    for r in found:
+        own = given[r["doc_id"]]
+        c, m = quality.content(own["text"] or "")[None, :], quality.meta(own["text"] or "", own["source"], own["lang"])[None, :]
+        a, b, both = (float(x[0]) for x in model.scores(c, m))
+        assert abs(r["text_score"] - a) < 1e-5 and abs(r["meta_score"] - b) < 1e-5 and abs(r["score"] - both) < 1e-5
+        assert r["keep"] == (r["score"] >= model.threshold)
+    kept = {r["doc_id"] for r in quality.keep_good(docs, model).collect()}
+    assert kept == {r["doc_id"] for r in found if r["keep"]}
+
+
 def test_quality_odd_rows(odd):
     labels = odd.select("doc_id", F.lit(1).alias("quality"))
     assert quality.train(odd, labels) is None and quality.keep_good(odd, None).count() == odd.count()
