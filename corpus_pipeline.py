@@ -2,6 +2,12 @@
 
 Each stage takes (spark, docs, sf_dir) and works on all rows its predecessor kept; all but the last return the columns of
 documents.
+
+Defined cases. Null text: scored like an empty one, one empty line, near nothing, without personal data, the end id alone; it stays null up to
+the packing. Null id: scored and kept like others, its lines neither counted nor dropped, never a copy, packed. Repeated rows of one id: scored
+each; they lose the same lines; they are one document to the near-duplicate stage, so all of them stay or go; redacted and packed each. Null
+metadata is a value of its own. Without labels of both classes nothing is rejected. Columns beyond those of documents pass through all stages
+but the last. An empty table gives an empty result.
 """
 
 from __future__ import annotations
