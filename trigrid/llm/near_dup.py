@@ -27,13 +27,13 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialize, texts_of
+from .common import materialize, slices, texts_of
 
 WORDS = 5
 MINIMA, ROWS, BITS = 128, 4, 4
 BANDS = MINIMA // ROWS
 #: Texts hashed together, in bytes, so that the arrays stay small.
-CHUNK = 1 << 20
+CHUNK = 1 << 18
 #: Members of a bucket compared in one block.
 BLOCK = 512
 #: A class of more than one row in HOT is broadcast when rows meet their class: there are fewer than HOT of these.
@@ -71,7 +71,7 @@ def word_hashes(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
     space = _SPACE[data]
     edge = np.flatnonzero(np.diff(np.concatenate(([True], space)).astype(np.int8)))
     starts, ends = edge[0::2], edge[1::2]
-    up, down = _powers(1 << max(21, int(len(data)).bit_length()))
+    up, down = _powers(1 << max(19, int(len(data)).bit_length()))
     total = np.zeros(len(data) + 1, dtype=np.uint64)
     np.cumsum((data.astype(np.uint64) + np.uint64(1)) * up[: len(data)], out=total[1:])
     hashes = mix((total[ends] - total[starts]) * down[starts])
@@ -125,7 +125,7 @@ def minima(shingles: np.ndarray) -> np.ndarray:
 
 def signatures(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     salt = mix(np.arange(1, BANDS + 1, dtype=np.uint64) * _BASE)
-    for batch in batches:
+    for batch in slices(batches):
         sizes, digests, packed, bands = [], [], [], []
         for texts in in_chunks(batch.column("text").to_pylist()):
             for s in shingle_sets(texts):
@@ -198,7 +198,7 @@ def _confirmed(pairs: DataFrame, texts: DataFrame, percent: int) -> DataFrame:
 
     def confirm(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         last: tuple = (None, None)
-        for batch in batches:
+        for batch in slices(batches, 128):
             keep = []
             for a, s, t in zip(batch.column("a").to_pylist(), batch.column("_s").to_pylist(), batch.column("_t").to_pylist(), strict=True):
                 if last[0] != a:

@@ -21,7 +21,7 @@ from functools import lru_cache
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from .common import strings, texts_of
+from .common import slices, strings, texts_of
 
 KINDS = ("email", "ip", "card", "phone", "url", "account", "secret")
 BASE = KINDS[:4]
@@ -195,7 +195,7 @@ def pii_spans(docs: DataFrame) -> DataFrame:
     """doc_id, a count for each base kind, the hash of the base spans, and all spans as text."""
 
     def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in slices(batches):
             rows = []
             for text in strings(batch):
                 spans = find_spans(text)
@@ -218,7 +218,7 @@ def redact_documents(docs: DataFrame, text_col: str = "text") -> DataFrame:
     at = docs.columns.index(text_col)
 
     def clean(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in slices(batches):
             texts = [x and redact(x, find_spans(x)) for x in batch.column(at).to_pylist()]
             cols = [pa.array(texts, pa.string()) if k == at else c for k, c in enumerate(batch.columns)]
             yield pa.RecordBatch.from_arrays(cols, names=batch.schema.names)

@@ -25,6 +25,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .common import slices
+
 PAIRS, SOURCES, LANGS = 192, 48, 8
 CONTENT, META = PAIRS + 14, SOURCES + LANGS + 8
 
@@ -169,7 +171,7 @@ def train(docs: DataFrame, labels: DataFrame, sample: int = 12_000, rounds: int
     rows = own.join(F.broadcast(chosen), "doc_id")
 
     def describe(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in slices(batches):
             c, m = _features(batch)
             yield pa.RecordBatch.from_arrays(
                 [batch.column("doc_id"), batch.column("y"), pa.array([r.tobytes() for r in c], pa.binary()), pa.array([r.tobytes() for r in m], pa.binary())],
@@ -190,7 +192,7 @@ def score(docs: DataFrame, model: Model | None) -> DataFrame:
     """doc_id, text_score, meta_score, score and keep for every row."""
 
     def rate(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in slices(batches):
             n = batch.num_rows
             a = b = both = np.full(n, 0.5)
             if model and n:
@@ -210,7 +212,7 @@ def keep_good(docs: DataFrame, model: Model | None) -> DataFrame:
     names = docs.columns
 
     def pick(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in slices(batches):
             if not batch.num_rows:
                 continue
             none = pa.nulls(batch.num_rows, pa.string())

@@ -60,7 +60,7 @@ def tokens(texts: list[str | None]) -> tuple[np.ndarray, np.ndarray]:
     for t in texts:
         own.append((t or "").encode())
         held += len(own[-1])
-        if held > 1 << 21:
+        if held > 1 << 19:
             flush()
             own, held = [], 0
     if own:
