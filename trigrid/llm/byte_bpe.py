@@ -36,7 +36,7 @@ SLOTS = 1 << 17
 #: A pair without a rank, and the edge of a word: greater than every id's mark.
 NONE, EDGE = chr(0x10FFFF), chr(0x10FFFE)
 #: Characters of text whose new words are encoded together, and distinct words after which a task starts anew.
-CHUNK, WORDS = 4 << 20, 400_000
+CHUNK, WORDS = 2 << 20, 400_000
 #: Documents (about; chosen by hash) whose words are encoded beforehand, and the most words kept of them.
 SEED_DOCS, SEED_WORDS = 25_000, 500_000
 
