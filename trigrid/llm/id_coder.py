@@ -24,7 +24,8 @@ _FIRST = np.array([0] + [(1 << k) - 1 for k in range(SIZES)], dtype=np.uint64)
 
 
 def _sizes(ids: np.ndarray) -> np.ndarray:
-    return np.frexp((ids + np.uint64(1)).astype(np.float64))[1]
+    """The exponent of id + 1 as a 64-bit float, which is its number of bits."""
+    return ((ids + np.uint64(1)).astype(np.float64).view(np.int64) >> 52) - 1022
 
 
 class _Model:
@@ -44,70 +45,83 @@ class _Model:
         self.pbase = (lane * 48)[None, :] + np.array([[0], [16], [32]])
         self.last1 = np.zeros(n, dtype=np.uint64)
         self.last2 = np.zeros(n, dtype=np.uint64)
-        self.count = np.tile(2.0 ** np.arange(self.classes) * 0.02 + 1, (n, 1))
+        self.count = np.tile((2.0 ** np.arange(self.classes) * 0.02 + 1)[:, None], (1, n))  # of each size, by lane
         self.renew()
 
     def renew(self) -> None:
         """The share of each id size, spread evenly over its ids."""
-        width = (1 << np.arange(self.classes)).astype(np.uint64)
-        share = self.count / self.count.sum(axis=1, keepdims=True)
+        width = (1 << np.arange(self.classes)).astype(np.uint64)[:, None]
+        share = self.count / self.count.sum(axis=0)
         self.each = np.maximum(1, (share * UNIT)).astype(np.uint64) // width + np.uint64(1)
-        self.cum = np.zeros((self.lanes, self.classes + 1), dtype=np.uint64)
-        np.cumsum(self.each * width, axis=1, out=self.cum[:, 1:])
+        self.cum = np.zeros((self.classes + 1, self.lanes), dtype=np.uint64)
+        np.cumsum(self.each * width, axis=0, out=self.cum[1:])
 
     def predict(self, n: int) -> None:
         a, b = self.last1[:n], self.last2[:n]
         k = np.uint64(0x9E3779B97F4A7C15)
         self.i1 = self.base1[:n] + ((a * k) >> np.uint64(64 - SLOTS_1)).astype(np.int64)
         self.i2 = self.base2[:n] + (((a * np.uint64(0xD1B54A32D192ED03)) ^ b) * k >> np.uint64(64 - SLOTS_2)).astype(np.int64)
-        self.e = np.stack([self.t0[:n], self.t1[self.i1], self.t2[self.i2]])
+        self.e = np.empty((3, n), dtype=np.uint64)
+        self.e[0] = self.t0[:n]
+        self.t1.take(self.i1, out=self.e[1], mode="clip")
+        self.t2.take(self.i2, out=self.e[2], mode="clip")
         self.guess = self.e >> np.uint64(4)
         self.conf = (self.e & np.uint64(15)).astype(np.int64)
         self.pi = self.pbase[:, :n] + self.conf
-        self.mass = _ODDS[self.p[self.pi] >> 8]
-        self.total = self.cum[:n, -1] + self.mass.sum(axis=0)
+        self.seen = self.p.take(self.pi, mode="clip")
+        self.mass = _ODDS.take(self.seen >> 8, mode="clip")
+        self.total = self.cum[-1, :n] + self.mass.sum(axis=0)
 
     def place(self, ids: np.ndarray, n: int, size: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Where each id starts in the mixed distribution, and its share."""
-        lane, own = self.lane[:n], self.each[self.lane[:n], size - 1]
-        start = self.cum[lane, size - 1] + (ids - _FIRST[size]) * own
-        zero = np.uint64(0)
-        return start + np.where(self.guess < ids, self.mass, zero).sum(axis=0), own + np.where(self.guess == ids, self.mass, zero).sum(axis=0)
+        at = (size - 1) * self.lanes + self.lane[:n]
+        own = self.each.reshape(-1).take(at, mode="clip")
+        start = self.cum.reshape(-1).take(at, mode="clip") + (ids - _FIRST.take(size)) * own
+        self.at = at
+        self.hit = self.guess == ids
+        return start + (self.mass * (self.guess < ids)).sum(axis=0), own + (self.mass * self.hit).sum(axis=0)
 
     def find(self, v: np.ndarray, n: int) -> np.ndarray:
         """The id whose share holds ``v``."""
-        order = np.argsort(self.guess, axis=0, kind="stable")
-        guess, mass = np.take_along_axis(self.guess, order, 0), np.take_along_axis(self.mass, order, 0)
+        # Guesses in order, each with its mass below it in one number: three exchanges sort them.
+        half, low = np.uint64(32), np.uint64((1 << 32) - 1)
+        a, b, c = self.guess << half | self.mass
+        a, b = np.minimum(a, b), np.maximum(a, b)
+        b, c = np.minimum(b, c), np.maximum(b, c)
+        a, b = np.minimum(a, b), np.maximum(a, b)
+        both = np.stack([a, b, c])
+        guess, mass = both >> half, both & low
         size = np.minimum(_sizes(guess), self.classes)
-        lane = np.broadcast_to(self.lane[:n], guess.shape)
-        own = self.each[lane, size - 1]
-        start = self.cum[lane, size - 1] + (guess - _FIRST[size]) * own
-        passed = np.zeros(n, dtype=np.uint64)
-        out = np.full(n, -1, dtype=np.int64)
-        stop = np.zeros(n, dtype=bool)
+        at = (size - 1) * self.lanes + self.lane[:n]
+        own = self.each.reshape(-1).take(at, mode="clip")
+        start = self.cum.reshape(-1).take(at, mode="clip") + (guess - _FIRST.take(size)) * own
+        passed, out = np.zeros(n, dtype=np.uint64), np.zeros(n, dtype=np.uint64)
+        stop, found = np.zeros(n, dtype=bool), np.zeros(n, dtype=bool)
         for k in range(3):
             begin = start[k] + passed
             stop |= v < begin
             inside = ~stop & (v < begin + own[k] + mass[k])
-            out[inside] = guess[k][inside].astype(np.int64)
+            np.copyto(out, guess[k], where=inside)
+            found |= inside
             stop |= inside
-            passed += np.where(stop, np.uint64(0), mass[k])
+            passed += mass[k] * ~stop
         x = v - passed
-        size = (self.cum[:n, 1:] <= x[:, None]).sum(axis=1).clip(0, self.classes - 1)
-        plain = _FIRST[size + 1] + (x - self.cum[self.lane[:n], size]) // self.each[self.lane[:n], size]
-        return np.where(out >= 0, out.astype(np.uint64), plain)
+        size = (self.cum[1:, :n] <= x).sum(axis=0).clip(0, self.classes - 1)
+        at = size * self.lanes + self.lane[:n]
+        plain = _FIRST.take(size + 1) + (x - self.cum.reshape(-1).take(at, mode="clip")) // self.each.reshape(-1).take(at, mode="clip")
+        return np.where(found, out, plain)
 
     def learn(self, ids: np.ndarray, n: int, size: np.ndarray, step: int) -> None:
-        hit = self.guess == ids
-        p = self.p[self.pi]
-        self.p[self.pi] = p + np.where(hit, (65535 - p) >> 5, -(p >> 5))
-        one = np.uint64(1)
-        kept = np.where(hit, self.e + (self.conf < 15), (self.e & ~np.uint64(15)) | (self.conf >> 1).astype(np.uint64))
-        new = np.where(~hit & (self.conf == 0), ids << np.uint64(4) | one, kept)
+        hit, p = self.hit, self.seen
+        self.p[self.pi] = np.where(hit, p + ((65535 - p) >> 5), p - (p >> 5))
+        # A confidence under a miss is halved; at nought the id gives way to the new one.
+        new = np.where(hit, self.e + (self.conf < 15), self.e - (self.conf - (self.conf >> 1)).astype(np.uint64))
+        lost = ~hit & (self.conf == 0)
+        np.copyto(new, (ids << np.uint64(4) | np.uint64(1))[None, :], where=lost)
         self.t0[:n], self.t1[self.i1], self.t2[self.i2] = new
         self.last2[:n] = self.last1[:n]
         self.last1[:n] = ids
-        self.count[self.lane[:n], size - 1] += 2
+        self.count.reshape(-1)[self.at] += 2
         if step % REFRESH == REFRESH - 1:
             self.renew()
 
