@@ -178,6 +178,40 @@ def test_segment_damage_is_found():
             token_files.read_segment(bytes(broken))
 
 
+def test_segments_are_coded_on_the_jvm(spark, odd):
+    files = token_files.write_files(odd)
+    plan = token_files.read_files(files)._jdf.queryExecution().executedPlan().toString()
+    assert "Python" not in plan and "Arrow" not in plan and plan.count("trigrid_read_segment") == 1
+    by_file = {(r.part, r.segment): token_files.read_segment(bytes(r.content)) for r in files.collect()}
+    got = defaultdict(list)
+    for r in token_files.read_files(files).orderBy("part", "segment", "place").collect():
+        assert r.first == sum(len(x) // 4 for _, x in got[r.part, r.segment])
+        got[r.part, r.segment].append((r.doc_id, bytes(r.ids)))
+        assert (r.n_tokens, r.ids_crc32) == (len(r.ids) // 4, zlib.crc32(r.ids))
+    assert {k: ([d for d, _ in v], [x for _, x in v]) for k, v in got.items()} == by_file
+
+
+def test_both_coders_give_the_same_bytes(spark):
+    from trigrid.llm import jvm
+
+    rng = np.random.default_rng(11)
+    zipf = np.minimum(rng.zipf(1.2, 70_001), 50_256)
+    wide, long = rng.integers(0, 2**32, 5_000), rng.integers(0, 40, id_coder.BLOCK * id_coder.LANES + 3)
+    segments = [([5, None], [zipf[:60_000], zipf[60_000:]]), ([1, 2, 3], [wide, wide[:0], wide[:1]]), ([-7], [np.zeros(2_048)]), ([9], [long])]
+    segments = [(d, [x.astype("<u4").tobytes() for x in ids]) for d, ids in segments]
+    jvm.register(spark)
+    rows = [(k, *map(bytearray, token_files._index(d, x)), bytearray(b"".join(x))) for k, (d, x) in enumerate(segments)]
+    df = spark.createDataFrame(rows, "k int, d binary, s binary, ids binary")
+    coded = {r.k: bytes(r.c) for r in df.select("k", F.call_udf("trigrid_write_segment", "d", "s", "ids").alias("c")).collect()}
+    assert [coded[k] for k in range(len(segments))] == [token_files.write_segment(d, x) for d, x in segments]
+    whole = coded[0]
+    for at in (0, 30, len(whole) // 2, len(whole) - 40):
+        broken = bytearray(whole)
+        broken[at] ^= 4
+        with pytest.raises(Exception, match="damaged"):
+            token_files.read_files(spark.createDataFrame([(0, 0, broken)], "part int, segment int, content binary")).collect()
+
+
 def test_coder_round_trip_and_gain():
     rng = np.random.default_rng(3)
     zipf = np.minimum(rng.zipf(1.3, (64, 2048)), 50256).astype("<u4")

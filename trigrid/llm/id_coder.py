@@ -45,14 +45,14 @@ class _Model:
         self.pbase = (lane * 48)[None, :] + np.array([[0], [16], [32]])
         self.last1 = np.zeros(n, dtype=np.uint64)
         self.last2 = np.zeros(n, dtype=np.uint64)
-        self.count = np.tile((2.0 ** np.arange(self.classes) * 0.02 + 1)[:, None], (1, n))  # of each size, by lane
+        self.count = np.tile((1 << np.arange(self.classes))[:, None] + 50, (1, n))  # of each size, by lane; whole numbers, so sums are exact
         self.renew()
 
     def renew(self) -> None:
         """The share of each id size, spread evenly over its ids."""
         width = (1 << np.arange(self.classes)).astype(np.uint64)[:, None]
-        share = self.count / self.count.sum(axis=0)
-        self.each = np.maximum(1, (share * UNIT)).astype(np.uint64) // width + np.uint64(1)
+        share = self.count * UNIT // self.count.sum(axis=0)
+        self.each = np.maximum(1, share).astype(np.uint64) // width + np.uint64(1)
         self.cum = np.zeros((self.classes + 1, self.lanes), dtype=np.uint64)
         np.cumsum(self.each * width, axis=0, out=self.cum[1:])
 
@@ -121,7 +121,7 @@ class _Model:
         self.t0[:n], self.t1[self.i1], self.t2[self.i2] = new
         self.last2[:n] = self.last1[:n]
         self.last1[:n] = ids
-        self.count.reshape(-1)[self.at] += 2
+        self.count.reshape(-1)[self.at] += 100
         if step % REFRESH == REFRESH - 1:
             self.renew()
 

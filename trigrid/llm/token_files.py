@@ -3,7 +3,8 @@
 Documents are ordered by id over range partitions. Each partition writes segments of whole documents; a segment's bytes
 hold a header, the documents' ids and lengths, a directory of blocks (coded bytes, checksum of the ids), and the blocks. Spark's
 writer carries the segments, so that any shared store and the commit protocol serve: a row is one segment file with its
-name. Reading back decodes blocks, checks their checksums and gives every document its ids.
+name. Reading back decodes blocks, checks their checksums and gives every document its ids. Both go through functions on the JVM
+(``SegmentCoder.java``); write_segment() and read_segment() give the same bytes by numpy, several times slower.
 
 Format, little-endian: magic "TGI1", u32 documents, u64 ids, u32 block length, u32 blocks, u32 crc32 of what follows
 up to the blocks; documents' ids (i64) and lengths (u64); blocks' sizes (u32) and crc32 of their ids (u32); the blocks.
@@ -23,6 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from . import jvm
 from .common import materialize, slices, strings, texts_of
 from .id_coder import BLOCK, LANES, decode, encode
 from .tokens import words
@@ -32,6 +34,11 @@ HEADER = struct.Struct("<4sIQIII")
 NONE = -(1 << 63)
 
 
+def _index(docs: list[int | None], ids: list[bytes]) -> tuple[bytes, bytes]:
+    """Documents' ids and lengths as a segment holds them."""
+    return np.array([NONE if d is None else d for d in docs], dtype="<i8").tobytes(), np.array([len(x) // 4 for x in ids], dtype="<u8").tobytes()
+
+
 def write_segment(docs: list[int | None], ids: list[bytes]) -> bytes:
     """A segment of documents and their ids (little-endian uint32)."""
     flat = np.frombuffer(b"".join(ids), dtype="<u4")
@@ -46,12 +53,7 @@ def write_segment(docs: list[int | None], ids: list[bytes]) -> bytes:
     for k in range(0, count, LANES):
         coded += encode(lanes[k : k + LANES, : int(lengths[k])], lengths[k : k + LANES])
     crcs = [zlib.crc32(flat[k : k + BLOCK].tobytes()) for k in range(0, n, BLOCK)]
-    index = b"".join(
-        (
-            np.array([NONE if d is None else d for d in docs], dtype="<i8").tobytes(), np.array([len(x) // 4 for x in ids], dtype="<u8").tobytes(),
-            np.array([len(c) for c in coded], dtype="<u4").tobytes(), np.array(crcs, dtype="<u4").tobytes(),
-        )
-    )
+    index = b"".join((*_index(docs, ids), np.array([len(c) for c in coded], dtype="<u4").tobytes(), np.array(crcs, dtype="<u4").tobytes()))
     return HEADER.pack(MAGIC, len(docs), n, BLOCK, count, zlib.crc32(index)) + index + b"".join(coded)
 
 
@@ -94,9 +96,10 @@ def write_files(docs: DataFrame, path: str | None = None, tokenizer: str = "byte
 
         def row() -> pa.RecordBatch:
             name = f"ids-{part:06d}-{number:06d}.tgi"
-            values = (name, part, number, len(held), size, write_segment(held, ids))
-            kinds = (pa.string(), pa.int32(), pa.int32(), pa.int64(), pa.int64(), pa.binary())
-            return pa.RecordBatch.from_arrays([pa.array([v], t) for v, t in zip(values, kinds, strict=True)], names=["file", "part", "segment", "n_docs", "n_ids", "content"])
+            values = (name, part, number, len(held), size, *_index(held, ids), b"".join(ids))
+            kinds = (pa.string(), pa.int32(), pa.int32(), pa.int64(), pa.int64(), pa.binary(), pa.binary(), pa.binary())
+            names = ["file", "part", "segment", "n_docs", "n_ids", "docs", "lengths", "ids"]
+            return pa.RecordBatch.from_arrays([pa.array([v], t) for v, t in zip(values, kinds, strict=True)], names=names)
 
         for batch in slices(batches):
             for doc, own in zip(batch.column("doc_id").to_pylist(), tok.ids(strings(batch)), strict=True):
@@ -110,7 +113,9 @@ def write_files(docs: DataFrame, path: str | None = None, tokenizer: str = "byte
             yield row()
 
     ordered = texts_of(docs).repartitionByRange(F.col("doc_id").asc_nulls_first()).sortWithinPartitions(F.col("doc_id").asc_nulls_first(), "text")
-    files = ordered.mapInArrow(segments, "file string, part int, segment int, n_docs long, n_ids long, content binary")
+    plain = ordered.mapInArrow(segments, "file string, part int, segment int, n_docs long, n_ids long, docs binary, lengths binary, ids binary")
+    jvm.register(docs.sparkSession)
+    files = plain.select("file", "part", "segment", "n_docs", "n_ids", F.call_udf("trigrid_write_segment", "docs", "lengths", "ids").alias("content"))
     if path is None:
         return materialize(files, "token-files")
     files.write.parquet(path)
@@ -120,24 +125,11 @@ def write_files(docs: DataFrame, path: str | None = None, tokenizer: str = "byte
 def read_files(files: DataFrame, with_ids: bool = True) -> DataFrame:
     """doc_id, part, segment, place (in the segment), first (ids before it in the segment), n_tokens, ids_crc32 and, unless
     left out, ids (binary) of every document."""
-
-    def read(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for k in range(batch.num_rows):
-                docs, ids = read_segment(batch.column("content")[k].as_py())
-                sizes = np.array([len(x) // 4 for x in ids], dtype=np.int64)
-                n = len(docs)
-                yield pa.RecordBatch.from_arrays(
-                    [
-                        pa.array(docs, pa.int64()), pa.array([batch.column("part")[k].as_py()] * n, pa.int32()), pa.array([batch.column("segment")[k].as_py()] * n, pa.int32()),
-                        pa.array(range(n), pa.int32()), pa.array(np.cumsum(sizes) - sizes), pa.array(sizes),
-                        pa.array([zlib.crc32(x) for x in ids], pa.int64()), *([pa.array(ids, pa.binary())] if with_ids else []),
-                    ],
-                    names=["doc_id", "part", "segment", "place", "first", "n_tokens", "ids_crc32", *(["ids"] if with_ids else [])],
-                )
-
-    schema = "doc_id long, part int, segment int, place int, first long, n_tokens long, ids_crc32 long" + (", ids binary" if with_ids else "")
-    return files.select("part", "segment", "content").mapInArrow(read, schema)
+    jvm.register(files.sparkSession)
+    # Outer, as Spark would else decode once more to leave out rows without documents; no segment is without.
+    read = files.select("part", "segment", F.inline_outer(F.call_udf("trigrid_read_segment", "content", F.lit(with_ids))))
+    columns = ["doc_id", "part", "segment", "place", "first", "n_tokens", "ids_crc32"]
+    return read.select(*columns, *(["ids"] if with_ids else []))
 
 
 def starts(files: DataFrame) -> DataFrame:
