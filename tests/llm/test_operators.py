@@ -2,6 +2,7 @@
 
 import hashlib
 import re
+import time
 import zlib
 from collections import Counter, defaultdict
 
@@ -533,6 +534,99 @@ def test_network_is_a_distribution_with_right_gradients():
             assert abs((up - loss) / 1e-5 - g[name].reshape(-1)[k]) < 1e-2 * (1 + abs(g[name].reshape(-1)[k]))
 
 
+def plain_gradients(w, inputs, targets, h, fresh):
+    """Backpropagation written out class by class and step by step; inputs and targets are (steps, lanes), all real."""
+    (steps, lanes), hidden, width = inputs.shape, len(w["u"]), w["wb"].shape[1]
+    sigmoid = lambda x: 0.5 * np.tanh(0.5 * x) + 0.5
+    g, kept, states, gx = {k: np.zeros_like(v) for k, v in w.items()}, [], [], w["x"][inputs]
+    for t in range(steps):
+        h = np.where(fresh[t][:, None], 0, h)
+        gh = h @ w["u"]
+        r, z = np.split(sigmoid(gx[t][:, : 2 * hidden] + gh[:, : 2 * hidden]), 2, axis=1)
+        new = np.tanh(gx[t][:, 2 * hidden :] + r * gh[:, 2 * hidden :])
+        kept.append((h, r, z, new, gh[:, 2 * hidden :]))
+        h = new + z * (h - new)
+        states.append(h)
+    own, target = np.concatenate(states), targets.reshape(-1)
+    group, inside = target // width, target % width
+    d = np.exp(own @ w["c"] + w["cb"])
+    d /= d.sum(1)[:, None]
+    loss = -np.log(d[np.arange(len(d)), group]).sum()
+    d[np.arange(len(d)), group] -= 1
+    g["c"], g["cb"], back = own.T @ d, d.sum(0), d @ w["c"].T
+    for k in np.unique(group):
+        at = np.flatnonzero(group == k)
+        d = np.exp(own[at] @ w["w"][k] + w["wb"][k])
+        d /= d.sum(1)[:, None]
+        loss -= np.log(d[np.arange(len(d)), inside[at]]).sum()
+        d[np.arange(len(d)), inside[at]] -= 1
+        g["w"][k], g["wb"][k] = own[at].T @ d, d.sum(0)
+        back[at] += d @ w["w"][k].T
+    back, dh, dx = back.reshape(steps, lanes, hidden), 0, []
+    for t in range(steps - 1, -1, -1):
+        before, r, z, new, far = kept[t]
+        dh = dh + back[t]
+        dnew, dz = dh * (1 - z) * (1 - new * new), dh * (before - new) * z * (1 - z)
+        dr = dnew * far * r * (1 - r)
+        du = np.concatenate([dr, dz, dnew * r], axis=1)
+        g["u"] += before.T @ du
+        dx.append(np.concatenate([dr, dz, dnew], axis=1))
+        dh = np.where(fresh[t][:, None], 0, dh * z + du @ w["u"].T)
+    order = np.argsort(inputs.reshape(-1), kind="stable")
+    entry, first = np.unique(inputs.reshape(-1)[order], return_index=True)
+    g["x"][entry] = np.add.reduceat(np.concatenate(dx[::-1])[order], first, axis=0)
+    return g, h, loss
+
+
+def window(entries, steps, lanes, kind):
+    rng, share = np.random.default_rng(5), 1 / np.arange(1, entries)
+    net = recurrent_lm.start_net(np.arange(1, entries, dtype=np.uint64), (1e6 * share).astype(np.int64), 10**8, 10**6)
+    p = np.concatenate(([share.sum()], share)) / (2 * share.sum())
+    inputs, targets = (rng.choice(entries, (steps, lanes), p=p) for _ in range(2))
+    h = 0.5 * rng.standard_normal((lanes, recurrent_lm.HIDDEN))
+    return {k: v.astype(kind) for k, v in net.weights.items()}, inputs, targets, h.astype(kind), rng.random((steps, lanes)) < 0.01
+
+
+def test_gradients_are_the_plain_ones():
+    room = recurrent_lm._Room()
+    for entries, steps, lanes in ((300, 12, 40), (1024, 32, 64), (71, 5, 3), (2, 1, 1)):
+        w, inputs, targets, h, fresh = window(entries, steps, lanes, np.float64)
+        want, got = plain_gradients(w, inputs, targets, h, fresh), recurrent_lm.gradients(w, inputs, targets, np.ones(inputs.shape, bool), h, fresh, room)
+        assert got[0].keys() == want[0].keys() and abs(got[2] - want[2]) < 1e-9 * want[2]
+        assert np.allclose(got[1], want[1], atol=1e-12) and all(np.allclose(got[0][k], v, atol=1e-10) for k, v in want[0].items())
+
+
+def test_a_window_takes_less_than_the_plain_one():
+    """A window of the operator's own size; before its logits, states and gradients were kept by gate and class it took as long as the plain way."""
+    w, inputs, targets, h, fresh = window(recurrent_lm.VOCAB, recurrent_lm.WINDOW, recurrent_lm.LANES, np.float32)
+    real, room = np.ones(inputs.shape, bool), recurrent_lm._Room()
+    took = {"plain": [], "own": []}
+    for _ in range(9):
+        for name in took:
+            at = time.thread_time()
+            if name == "plain":
+                plain_gradients(w, inputs, targets, h, fresh)
+            else:
+                recurrent_lm.gradients(w, inputs, targets, real, h, fresh, room)
+            took[name].append(time.thread_time() - at)
+    assert min(took["own"]) < 0.75 * min(took["plain"]), {k: min(v) for k, v in took.items()}
+
+
+def test_large_logits_and_states_stay_numbers():
+    """Weights that pass the exponential's range: the gates end at 0 and 1, logits count as 60 at most."""
+    w, inputs, targets, h, fresh = window(71, 6, 9, np.float32)
+    for scale in (1, 3000):
+        w = {k: v * np.float32(scale) for k, v in w.items()}
+        with np.errstate(all="ignore"):
+            g, last, _ = recurrent_lm.gradients(w, inputs, targets, np.ones(inputs.shape, bool), h, fresh)
+        assert np.isfinite(last).all() and np.abs(last).max() <= max(1, np.abs(h).max())
+        assert np.isfinite(recurrent_lm.cell(w, inputs[0], h)[0]).all()
+        if scale == 1:
+            assert all(np.isfinite(v).all() for v in g.values())
+    w["w"][:], w["wb"][:] = 0, 200
+    assert np.allclose(recurrent_lm.log_probs(w | {"c": 0 * w["c"], "cb": 0 * w["cb"] + 200}, last, targets[-1]), -np.log(len(w["cb"]) * w["wb"].shape[1]), atol=1e-3)
+
+
 def test_windows_carry_the_state():
     net = small_net()
     e = np.random.default_rng(4).integers(0, net.size, 500)

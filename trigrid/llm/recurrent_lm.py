@@ -17,6 +17,7 @@ from __future__ import annotations
 
 import heapq
 import io
+import math
 import zlib
 from collections.abc import Iterator
 from dataclasses import dataclass
@@ -33,6 +34,8 @@ END = np.uint64(0x5851F42D4C957F2D)
 FOLDS, HELD = 7, 2
 VOCAB, CLASS = 1024, 32  # entries of the softmax, and entries in a class
 HIDDEN, WINDOW, LANES = 16, 32, 192
+RUN = 32  # entries whose gradients are added up by one product
+STEP_LANES, STATES, BLOCK = 512, 1 << 15, 2048  # in scoring: documents in step, states kept at once, logits made at once
 CHUNK_BYTES = 8 << 20  # text in one scoring chunk
 BUCKET_BYTES = 64 << 20  # text whose words' counts stand in one bucket
 LEARN_BYTES = 8 << 20  # text for one training task
@@ -206,115 +209,205 @@ def start_net(hashes: np.ndarray, counts: np.ndarray, n: int, v: int, hidden: in
     return Net(hashes[order], order + 1, weights, (rare, v - len(hashes)))
 
 
-def _sigmoid(x: np.ndarray) -> np.ndarray:
-    return 0.5 * np.tanh(0.5 * x) + 0.5
+def by_gate(m: np.ndarray) -> np.ndarray:
+    """Rows of three gates' values as (3, rows, hidden), each gate's own contiguous."""
+    return np.ascontiguousarray(m.reshape(len(m), 3, -1).transpose(1, 0, 2))
+
+
+def _scaled(m: np.ndarray) -> np.ndarray:
+    """``by_gate``, times what makes each gate a reciprocal of 1 + exp: -1 for the sigmoids, -2 for tanh(a) = 2 / (1 + exp(-2a)) - 1."""
+    return by_gate(m) * np.array([-1, -1, -2], dtype=m.dtype)[:, None, None]
+
+
+def _advance(gx: np.ndarray, u: np.ndarray, h: np.ndarray, gates: np.ndarray, far: np.ndarray, new: np.ndarray, out: np.ndarray) -> np.ndarray:
+    """One step of the gated unit from scaled (3, lanes, hidden) inputs and weights: fills gates (reset and update), far (scaled), new and the next state."""
+    np.matmul(h, u[:2], out=gates)
+    np.matmul(h, u[2], out=far)
+    gates += gx[:2]
+    np.exp(gates, out=gates)
+    gates += 1
+    np.reciprocal(gates, out=gates)
+    np.multiply(gates[0], far, out=new)
+    new += gx[2]
+    np.exp(new, out=new)
+    new += 1
+    np.divide(2, new, out=new)
+    new -= 1
+    np.subtract(h, new, out=out)
+    out *= gates[1]
+    out += new
+    return out
 
 
-def cell(w: dict[str, np.ndarray], entry: np.ndarray, h: np.ndarray, gx: np.ndarray | None = None) -> tuple[np.ndarray, tuple]:
-    """One step of the gated unit; the new state and what backpropagation needs."""
-    n = h.shape[1]
-    gx, gh = w["x"][entry] if gx is None else gx, h @ w["u"]
-    gates = _sigmoid(gx[:, : 2 * n] + gh[:, : 2 * n])
-    r, z = gates[:, :n], gates[:, n:]
-    far = gh[:, 2 * n :]
-    new = np.tanh(gx[:, 2 * n :] + r * far)
-    return new + z * (h - new), (h, r, z, new, far)
+def cell(w: dict[str, np.ndarray], entry: np.ndarray, h: np.ndarray) -> tuple[np.ndarray, tuple]:
+    """One step of the gated unit; the new state, and the gates and the new part it was made of."""
+    gates, new = np.empty((2, *h.shape), dtype=h.dtype), np.empty_like(h)
+    with np.errstate(over="ignore"):
+        return _advance(_scaled(w["x"][entry]), _scaled(w["u"]), h, gates, np.empty_like(h), new, np.empty_like(h)), (gates, new)
 
 
-def _softmax(x: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Unnormalised probabilities of logits and their sums. Logits over 60 count as 60, so no exponential passes its type's range."""
-    np.minimum(x, 60, out=x)
-    z = np.exp(x)
-    return z, z @ np.ones(x.shape[1], dtype=x.dtype)
+class _Room(dict):
+    """Arrays by name that are made once and used again at the same size or less; what they hold is left over."""
 
+    def take(self, name: str, shape: tuple[int, ...], dtype: np.dtype) -> np.ndarray:
+        size = math.prod(shape)
+        if name not in self or self[name].size < size or self[name].dtype != dtype:
+            self[name] = np.empty(size, dtype=dtype)
+        return self[name][:size].reshape(shape)
 
-def _runs(group: np.ndarray) -> list[tuple[int, np.ndarray]]:
-    """The places of each value, by one sort."""
-    order = np.argsort(group, kind="stable")
-    cuts = np.flatnonzero(np.diff(group[order])) + 1
-    return [(int(group[own[0]]), own) for own in np.split(order, cuts) if len(own)]
 
+def _sorted_by(values: np.ndarray, size: int) -> np.ndarray:
+    """The stable order of values under ``size``. Sixteen bits sort by radix."""
+    return np.argsort(values.astype(np.int16 if size <= 1 << 15 else np.int64), kind="stable")
 
-def log_probs(w: dict[str, np.ndarray], states: np.ndarray, target: np.ndarray) -> np.ndarray:
-    """Natural log probability of each target entry: its class, then the entry in its class."""
-    width = w["wb"].shape[1]
-    group, inside = target // width, target % width
-    x = states @ w["c"] + w["cb"]
-    _, total = _softmax(x)
-    out = x[np.arange(len(target)), group] - np.log(total)
-    for g, own in _runs(group):
-        x = states[own] @ w["w"][g] + w["wb"][g]
-        _, total = _softmax(x)
-        out[own] += x[np.arange(len(own)), inside[own]] - np.log(total)
+
+def _both(w: dict[str, np.ndarray]) -> np.ndarray:
+    """For each class the weights of the logits of all classes and of its own entries, side by side, the biases as a last row."""
+    classes, hidden, width = w["w"].shape
+    out = np.empty((classes, hidden + 1, classes + width), dtype=w["w"].dtype)
+    out[:, :hidden, :classes], out[:, hidden, :classes] = w["c"], w["cb"]
+    out[:, :hidden, classes:], out[:, hidden, classes:] = w["w"], w["wb"]
     return out
 
 
-def _sums(index: np.ndarray, values: np.ndarray, size: int) -> np.ndarray:
-    """The sum of the rows of ``values`` that have each index."""
-    order = np.argsort(index, kind="stable")
-    own = index[order]
-    first = np.flatnonzero(np.concatenate(([True], own[1:] != own[:-1])))
-    out = np.zeros((size, values.shape[1]), dtype=values.dtype)
-    out[own[first]] = np.add.reduceat(values[order], first, axis=0)
+def _with_one(states: np.ndarray, out: np.ndarray) -> np.ndarray:
+    """States with a one behind each, which meets the biases."""
+    out[:, :-1] = states
+    out[:, -1] = 1
     return out
 
 
-def gradients(w: dict[str, np.ndarray], inputs: np.ndarray, targets: np.ndarray, real: np.ndarray, h: np.ndarray, fresh: np.ndarray | None = None) -> tuple[dict[str, np.ndarray], np.ndarray, float]:
+def _exp_sums(x: np.ndarray, classes: int, both: np.ndarray, own: np.ndarray) -> np.ndarray:
+    """Logits become unnormalised probabilities in place; the sums over classes and over the class's entries. Logits over 60 count as 60, so no
+    exponential passes its type's range; they are looked at only where the weights let one be so large."""
+    highest = (np.abs(both[:, :-1]).sum(1) * max(1, float(np.abs(own).max(initial=0))) + both[:, -1]).max()
+    if not highest <= 60:
+        np.minimum(x, 60, out=x)
+    np.exp(x, out=x)
+    part = np.zeros((x.shape[1], 2), dtype=x.dtype)
+    part[:classes, 0], part[classes:, 1] = 1, 1
+    return x @ part
+
+
+def log_probs(w: dict[str, np.ndarray], states: np.ndarray, target: np.ndarray) -> np.ndarray:
+    """Natural log probability of each target entry: its class, then the entry in its class."""
+    classes, hidden, width = w["w"].shape
+    both, group = _both(w), target // width
+    order = _sorted_by(group, classes)
+    cuts = np.searchsorted(group[order], np.arange(classes + 1)).tolist()
+    out, room = np.empty(len(target), dtype=states.dtype), _Room()
+    for k, (first, last) in enumerate(zip(cuts[:-1], cuts[1:], strict=True)):
+        for a in range(first, last, BLOCK):
+            at = order[a : min(last, a + BLOCK)]
+            own = _with_one(states[at], room.take("own", (len(at), hidden + 1), states.dtype))
+            x = np.matmul(own, both[k], out=room.take("x", (len(at), classes + width), states.dtype))
+            found = np.minimum(x[:, k], 60) + np.minimum(x[np.arange(len(at)), classes + target[at] % width], 60)
+            out[at] = found - np.log(_exp_sums(x, classes, both[k : k + 1], own)).sum(1)
+    return out
+
+
+def _sums(index: np.ndarray, values: np.ndarray, size: int, room: _Room) -> np.ndarray:
+    """The sum of the rows of ``values`` (gates, rows, hidden) that have each index: runs of ``RUN`` indices, as products with a 0/1 matrix."""
+    order = _sorted_by(index, size)
+    own, kind = index[order], values.dtype
+    cuts = np.searchsorted(own, np.arange(0, size + RUN, RUN)).tolist()
+    rows = room.take("rows", values.shape, kind)
+    for k, v in enumerate(values):
+        np.take(v, order, axis=0, out=rows[k], mode="clip")
+    hot = room.take("hot", (len(own), RUN), kind)
+    hot[:] = 0
+    hot.reshape(-1)[np.arange(len(own)) * RUN + own % RUN] = 1
+    out = np.zeros((len(values), (len(cuts) - 1) * RUN, values.shape[2]), dtype=kind)
+    for k, (a, b) in enumerate(zip(cuts[:-1], cuts[1:], strict=True)):
+        if a < b:
+            np.matmul(hot[a:b].T, rows[:, a:b], out=out[:, k * RUN : (k + 1) * RUN])
+    return out[:, :size].transpose(1, 0, 2).reshape(size, -1)
+
+
+def gradients(
+    w: dict[str, np.ndarray], inputs: np.ndarray, targets: np.ndarray, real: np.ndarray, h: np.ndarray, fresh: np.ndarray | None = None, room: _Room | None = None
+) -> tuple[dict[str, np.ndarray], np.ndarray, float]:
     """Backpropagation through one window; inputs, targets, real and fresh (a document begins) are (steps, lanes). Gradients, last state, loss."""
     steps, lanes = inputs.shape
-    hidden, width = w["u"].shape[0], w["wb"].shape[1]
-    keep = None if fresh is None or not fresh.any() else (~fresh)[:, :, None].astype(w["u"].dtype)
-    gx = w["x"][inputs]
-    kept, states = [], []
-    for t in range(steps):
-        if keep is not None:
-            h = h * keep[t]
-        h, k = cell(w, inputs[t], h, gx[t])
-        kept.append(k), states.append(h)
-    flat, target = np.concatenate(states), targets.reshape(-1)
-    live = np.flatnonzero(real.reshape(-1))
-    own, target = flat[live], target[live]
-    group, inside = target // width, target % width
-    rows = np.arange(len(live))
-    x = own @ w["c"] + w["cb"]
-    d, total = _softmax(x)
-    loss = float((np.log(total) - x[rows, group]).sum())
-    d /= total[:, None]
-    d[rows, group] -= 1
-    g = {"w": np.zeros_like(w["w"]), "wb": np.zeros_like(w["wb"]), "c": own.T @ d, "cb": d.sum(0)}
-    back = d @ w["c"].T
-    for k, at in _runs(group):
-        x = own[at] @ w["w"][k] + w["wb"][k]
-        some = np.arange(len(at))
-        d, total = _softmax(x)
-        loss += float((np.log(total) - x[some, inside[at]]).sum())
-        d /= total[:, None]
-        d[some, inside[at]] -= 1
-        g["w"][k], g["wb"][k] = own[at].T @ d, d.sum(0)
-        back[at] += d @ w["w"][k].T
-    ds = np.zeros_like(flat)
+    classes, hidden, width = w["w"].shape
+    kind, room = w["u"].dtype, _Room() if room is None else room
+    cuts_in = [np.flatnonzero(f) for f in fresh] if fresh is not None and fresh.any() else [()] * steps
+    x, u = _scaled(w["x"]), _scaled(w["u"])
+    gx = room.take("gx", (3, steps, lanes, hidden), kind)
+    for k in range(3):
+        np.take(x[k], inputs, axis=0, out=gx[k], mode="clip")
+    gates, (before, far, new, states) = room.take("gates", (2, steps, lanes, hidden), kind), room.take("kept", (4, steps, lanes, hidden), kind)
+    with np.errstate(over="ignore"):
+        for t in range(steps):
+            before[t] = h
+            if len(cuts_in[t]):
+                before[t, cuts_in[t]] = 0
+            h = _advance(gx[:, t], u, before[t], gates[:, t], far[t], new[t], states[t])
+    h = h.copy()
+
+    # The output's logits and its gradient, rows in the order of their target's class.
+    both, live, target = _both(w), np.flatnonzero(real.reshape(-1)), targets.reshape(-1)
+    live = live[_sorted_by(target[live] // width, classes)]
+    target = target[live]
+    group, n, wide = target // width, len(live), classes + width
+    cuts = np.searchsorted(group, np.arange(classes + 1)).tolist()
+    runs = [(k, a, b) for k, (a, b) in enumerate(zip(cuts[:-1], cuts[1:], strict=True)) if a < b]
+    own = _with_one(states.reshape(-1, hidden)[live], room.take("own", (n, hidden + 1), kind))
+    d, back = room.take("d", (n, wide), kind), room.take("back", (n, hidden), kind)
+    for k, a, b in runs:
+        np.matmul(own[a:b], both[k], out=d[a:b])
+    flat, places = d.reshape(-1), np.arange(n) * wide
+    places = np.concatenate((places + group, places + classes + target % width))
+    loss = -float(np.minimum(flat[places], 60).sum())
+    total = _exp_sums(d, classes, both, own)
+    loss += float(np.log(total).sum())
+    d[:, :classes] /= total[:, :1]
+    d[:, classes:] /= total[:, 1:]
+    flat[places] -= 1
+    of_both = np.zeros_like(both)
+    for k, a, b in runs:
+        np.matmul(own[a:b].T, d[a:b], out=of_both[k])
+        np.matmul(d[a:b], both[k, :hidden].T, out=back[a:b])
+    of_c = of_both[:, :, :classes].sum(0)
+    g = {"w": of_both[:, :hidden, classes:], "wb": of_both[:, hidden, classes:], "c": of_c[:hidden], "cb": of_c[hidden]}
+    ds = room.take("ds", (steps * lanes, hidden), kind)
+    if n < len(ds):
+        ds[:] = 0
     ds[live] = back
     ds = ds.reshape(steps, lanes, hidden)
-    dh = np.zeros((lanes, hidden), dtype=flat.dtype)
-    dx, du = np.empty((steps, lanes, 3 * hidden), dtype=flat.dtype), np.empty((steps, lanes, 3 * hidden), dtype=flat.dtype)
-    ut = w["u"].T.copy()
-    # What doesn't depend on the gradient from the right is made for all steps at once.
-    before, r, z, new, far = (np.stack([k[c] for k in kept]) for c in range(5))
-    of_new, of_z, of_r = (1 - z) * (1 - new * new), (before - new) * z * (1 - z), far * r * (1 - r)
+
+    # All gradients at a step are that of its state times what doesn't depend on it, so those factors are made for all steps at once, and
+    # each step's products take their place: of reset, of update, of the new part by its state and by its input.
+    r, z = gates
+    of = room.take("of", (4, steps, lanes, hidden), kind)
+    np.multiply(new, new, out=of[3])
+    np.subtract(1, of[3], out=of[3])
+    np.subtract(1, z, out=of[1])
+    of[3] *= of[1]
+    of[1] *= z
+    np.subtract(before, new, out=of[2])
+    of[1] *= of[2]
+    np.multiply(of[3], r, out=of[2])
+    np.subtract(1, r, out=of[0])
+    of[0] *= of[2]
+    of[0] *= far
+    of[0] *= -0.5  # far is scaled
+    back_u, parts = np.ascontiguousarray(by_gate(w["u"]).transpose(0, 2, 1)), room.take("parts", (3, lanes, hidden), kind)
+    dh = np.zeros((lanes, hidden), dtype=kind)
     for t in range(steps - 1, -1, -1):
-        dh = dh + ds[t]
-        dnew = dh * of_new[t]
-        now = du[t]
-        np.multiply(dnew, of_r[t], out=now[:, :hidden])
-        np.multiply(dh, of_z[t], out=now[:, hidden : 2 * hidden])
-        np.multiply(dnew, r[t], out=now[:, 2 * hidden :])
-        dx[t, :, 2 * hidden :] = dnew
-        dh = dh * z[t] + now @ ut
-        if keep is not None:
-            dh = dh * keep[t]
-    dx[:, :, : 2 * hidden] = du[:, :, : 2 * hidden]
-    g["u"] = before.reshape(-1, hidden).T @ du.reshape(-1, 3 * hidden)
-    g["x"] = _sums(inputs.reshape(-1), dx.reshape(-1, 3 * hidden), len(w["x"]))
+        dh += ds[t]
+        now = of[:, t]
+        now *= dh
+        np.matmul(now[:3], back_u, out=parts)
+        dh *= z[t]
+        for k in range(3):
+            dh += parts[k]
+        if len(cuts_in[t]):
+            dh[cuts_in[t]] = 0
+    of = of.reshape(4, -1, hidden)
+    g["u"] = (before.reshape(-1, hidden).T @ of[:3]).transpose(1, 0, 2).reshape(hidden, -1)
+    of[2] = of[3]
+    g["x"] = _sums(inputs.reshape(-1), of[:3], len(w["x"]), room)
     return g, h, loss
 
 
@@ -334,8 +427,11 @@ def learn(net: Net, streams: list[np.ndarray], lanes: int = LANES, rate: float =
 
     Steps go by running means of gradients and of their squares, rise over the first ten windows and fall to a tenth at the end.
     """
-    w = {k: v.copy() for k, v in net.weights.items()}
-    mean, square = {k: np.zeros_like(v) for k, v in w.items()}, {k: np.zeros_like(v) for k, v in w.items()}
+    # All weights stand in one array, of which w holds views.
+    flat = np.concatenate([v.reshape(-1) for v in net.weights.values()])
+    cuts = np.cumsum([v.size for v in net.weights.values()])[:-1]
+    w = {k: part.reshape(v.shape) for (k, v), part in zip(net.weights.items(), np.split(flat, cuts), strict=True)}
+    mean, square, change, room = np.zeros_like(flat), np.zeros_like(flat), np.empty_like(flat), _Room()
     end, total = int(net.entry(np.array([END]))[0]), sum(map(len, streams))
     own = [i for i in lanes_of(streams, lanes) if i]
     if not own:
@@ -356,15 +452,25 @@ def learn(net: Net, streams: list[np.ndarray], lanes: int = LANES, rate: float =
     for step, t in enumerate(range(0, sizes[0], WINDOW), 1):
         live = max(1, int(real[t].sum()))
         part = (slice(t, t + WINDOW), slice(0, live))
-        g, h, _ = gradients(w, inputs[part], target[part], real[part], h[:live], fresh[part])
+        g, h, _ = gradients(w, inputs[part], target[part], real[part], h[:live], fresh[part], room)
         n = int(real[part].sum())
         size = rate * min(1, step / 10) * (1 - 0.9 * seen / total)
         seen += n
-        for name, d in g.items():
-            d /= n
-            mean[name] += (1 - momentum) * (d - mean[name])
-            square[name] += (1 - memory) * (d * d - square[name])
-            w[name] -= size / (1 - momentum**step) * mean[name] / (np.sqrt(square[name] / (1 - memory**step)) + 1e-5)
+        d = np.concatenate([g[k].reshape(-1) for k in w])
+        d /= n
+        np.subtract(d, mean, out=change)
+        change *= 1 - momentum
+        mean += change
+        np.multiply(d, d, out=d)
+        d -= square
+        d *= 1 - memory
+        square += d
+        np.divide(square, 1 - memory**step, out=d)
+        np.sqrt(d, out=d)
+        d += 1e-5
+        np.divide(mean, d, out=change)
+        change *= size / (1 - momentum**step)
+        flat -= change
     return w, seen
 
 
@@ -457,31 +563,33 @@ def train(docs: DataFrame, net: Net, rounds: int = 2) -> Net:
 
 
 def score_entries(net: Net, entries: np.ndarray, at: np.ndarray) -> np.ndarray:
-    """Natural log probability of each token's entry, documents in step, the state carried from window to window."""
+    """Natural log probability of each token's entry, documents of like length in step, the state carried from window to window."""
     out = np.zeros(len(entries), dtype=np.float64)
-    sizes = np.diff(at)
-    order = np.argsort(-sizes, kind="stable")
-    starts, sizes = at[:-1][order], sizes[order]
-    live_at = len(sizes) - np.searchsorted(sizes[::-1], np.arange(sizes.max(initial=0)), side="right")
-    h = np.zeros((len(order), net.weights["u"].shape[0]), dtype=np.float32)
-    before = np.full(len(order), int(net.entry(np.array([END]))[0]))
-    states, places, held = [], [], 0
-
-    def flush() -> None:
-        where = np.concatenate(places)
-        out[where] = log_probs(net.weights, np.concatenate(states), entries[where])
-
-    for t, live in enumerate(live_at.tolist()):
-        h, _ = cell(net.weights, before[:live], h[:live])
-        where = starts[:live] + t
-        states.append(h), places.append(where)
-        before = entries[where]
-        held += live
-        if held > 1 << 16:
-            flush()
-            states, places, held = [], [], 0
-    if held:
-        flush()
+    order = np.argsort(-np.diff(at), kind="stable")
+    x, u, end = _scaled(net.weights["x"]), _scaled(net.weights["u"]), int(net.entry(np.array([END]))[0])
+    hidden, kind = u.shape[1], u.dtype
+    gx, gates, (far, new) = (np.empty((k, STEP_LANES, hidden), dtype=kind) for k in (3, 2, 2))
+    states, places = np.empty((STATES + STEP_LANES, hidden), dtype=kind), np.empty(STATES + STEP_LANES, dtype=np.int64)
+    held = 0
+    for k in range(0, len(order), STEP_LANES):
+        own = order[k : k + STEP_LANES]
+        starts, sizes = at[own], at[own + 1] - at[own]
+        live_at = len(sizes) - np.searchsorted(sizes[::-1], np.arange(sizes[0]), side="right")
+        h, before = np.zeros((len(own), hidden), dtype=kind), np.full(len(own), end)
+        with np.errstate(over="ignore"):
+            for t, live in enumerate(live_at.tolist()):
+                for gate in range(3):
+                    x[gate].take(before[:live], axis=0, out=gx[gate, :live], mode="clip")
+                h = _advance(gx[:, :live], u, h[:live], gates[:, :live], far[:live], new[:live], states[held : held + live])
+                where = places[held : held + live]
+                np.add(starts[:live], t, out=where)
+                before = entries[where]
+                held += live
+                if held > STATES:
+                    h = h.copy()
+                    out[places[:held]] = log_probs(net.weights, states[:held], entries[places[:held]])
+                    held = 0
+    out[places[:held]] = log_probs(net.weights, states[:held], entries[places[:held]])
     return out
 
 
